@@ -33,3 +33,65 @@ def rule_counts(text):
 
 def crc(text):
     return zlib.crc32((text or "").encode())
+
+
+ALNUM = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
+
+
+def lower(text):
+    return re.sub("[A-Z]", lambda m: m[0].lower(), text or "")
+
+
+def contamination(text, items, size=13):
+    """items: (id, text) pairs; n_words, n_hit, n_items, digest, contaminated."""
+    words = ALNUM.findall(lower(text))
+    hit, named = set(), set()
+    for item, body in items:
+        own = ALNUM.findall(lower(body))
+        n = min(size, len(own))
+        windows = {tuple(own[i : i + n]) for i in range(len(own) - n + 1)} if n else set()
+        for i in range(len(words) - n + 1) if windows else ():
+            if tuple(words[i : i + n]) in windows:
+                hit |= set(range(i, i + n))
+                named.add(str(item))
+    digest = hashlib.sha256(",".join(sorted(named)).encode()).hexdigest()
+    return len(words), len(hit), len(named), digest, len(hit) > 0 and 20 * len(hit) >= len(words)
+
+
+KINDS = ("assign", "access", "hex")
+SECRETS = {
+    "assign": re.compile(r"""((?ai:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""),
+    "access": re.compile(r"AKIA[A-Z0-9]+"),
+    "hex": re.compile(r"[0-9a-f]+"),
+}
+
+
+def secret_spans(text):
+    spans = []
+    for kind, pattern in SECRETS.items():
+        for m in pattern.finditer(text or ""):
+            if {"assign": lambda m: len(m[2]) >= 12, "access": lambda m: len(m[0]) >= 18, "hex": lambda m: len(m[0]) >= 16}[kind](m):
+                spans.append((m.start(), KINDS.index(kind), f"{kind}:{m.start()}:{m.end()}"))
+    spans.sort()
+    count = lambda k: sum(s[1] == k for s in spans)
+    return count(0), count(1), count(2), hashlib.sha256(",".join(s[2] for s in spans).encode()).hexdigest()
+
+
+def targets(sizes, budget=1.5):
+    """sizes: source -> words; the iterative rule of shares, stops and resharing."""
+    names = sorted((s for s in sizes if s is not None)) + ([None] if None in sizes else [])
+    weight = {s: (3, 1, 2)[i % 3] for i, s in enumerate(names)}
+    share, full = dict.fromkeys(names, 0.0), set()
+    left = budget * sum(sizes.values())
+    while left > 1e-9 and len(full) < len(names):
+        total = sum(weight[s] for s in names if s not in full)
+        for s in names:
+            if s not in full:
+                share[s] += left * weight[s] / total
+        left = 0.0
+        for s in names:
+            if s not in full and share[s] >= 2 * sizes[s]:
+                left += share[s] - 2 * sizes[s]
+                share[s] = 2.0 * sizes[s]
+                full.add(s)
+    return share
