@@ -95,3 +95,38 @@ def targets(sizes, budget=1.5):
                 share[s] = 2.0 * sizes[s]
                 full.add(s)
     return share
+
+
+def shingle_set(text, size):
+    words = WORD.findall(lower(text))
+    if len(words) < size:
+        return {tuple(words)} if words else set()
+    return {tuple(words[i : i + size]) for i in range(len(words) - size + 1)}
+
+
+def near_groups(docs, size=4, percent=80):
+    """docs: (id, text); id -> (set size, least id reachable)."""
+    sets = {k: shingle_set(t, size) for k, t in docs}
+    parent = {k: k for k in sets}
+
+    def root(k):
+        while parent[k] != k:
+            parent[k] = parent[parent[k]]
+            k = parent[k]
+        return k
+
+    holders = {}
+    for k, s in sets.items():
+        for x in s:
+            holders.setdefault(x, []).append(k)
+    tried = set()
+    for own in holders.values():
+        for i, a in enumerate(own):
+            for b in own[i + 1 :]:
+                if (a, b) not in tried:
+                    tried.add((a, b))
+                    n = len(sets[a] & sets[b])
+                    if 100 * n >= percent * (len(sets[a]) + len(sets[b]) - n):
+                        x, y = sorted((root(a), root(b)))
+                        parent[y] = x
+    return {k: (len(s), root(k)) for k, s in sets.items()}
