@@ -26,6 +26,7 @@ from pyspark.sql.window import Window
 
 from snapdelta.llm.textscan import ALNUM, gram_rows, grams, slabs, word_hashes, words
 from snapdelta.scratch import materialise
+from snapdelta.ship import arrow_map
 
 SIZE = 13
 GRAM = 4
@@ -67,7 +68,7 @@ def benchmark_windows(items: DataFrame, size: int, gram: int) -> DataFrame:
                 )
 
     bare = items.select(F.coalesce(F.col("item_id").cast("string"), F.lit("")).alias("item_id"), "text")
-    return bare.mapInArrow(cut, "item_id string, window string, n int, shingles array<long>")
+    return bare.transform(arrow_map, cut, "item_id string, window string, n int, shingles array<long>")
 
 
 def bit_map(hashes: DataFrame, bits: int = MAP_BITS) -> bytes:
@@ -115,7 +116,7 @@ def document_frequency(docs: DataFrame, table, lengths: list[int]) -> DataFrame:
             hashes, n = np.unique(np.concatenate(got), return_counts=True) if got else (np.zeros(0, np.uint64), np.zeros(0, int))
             yield pa.RecordBatch.from_arrays([pa.array(hashes.view(np.int64)), pa.array(n, pa.int64())], names=["hash", "n"])
 
-    return docs.select("text").mapInArrow(count, "hash long, n long").groupBy("hash").agg(F.sum("n").alias("df"))
+    return docs.select("text").transform(arrow_map, count, "hash long, n long").groupBy("hash").agg(F.sum("n").alias("df"))
 
 
 def candidates(docs: DataFrame, table, lengths: list[int], size: int) -> DataFrame:
@@ -144,7 +145,7 @@ def candidates(docs: DataFrame, table, lengths: list[int], size: int) -> DataFra
             )
 
     schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, print long, n_words long, hits array<struct<hash:long,place:int,around:array<string>,before:int>>"
-    return docs.select("doc_id", F.xxhash64("text").alias("print"), "text").mapInArrow(emit, schema)
+    return docs.select("doc_id", F.xxhash64("text").alias("print"), "text").transform(arrow_map, emit, schema)
 
 
 def union_length(spans: DataFrame, key: str) -> DataFrame:

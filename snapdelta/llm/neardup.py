@@ -32,6 +32,7 @@ from pyspark.sql.window import Window
 from snapdelta.llm.components import connected_components
 from snapdelta.llm.textscan import SPACED, grams, mix, slabs, word_hashes, words
 from snapdelta.scratch import materialise
+from snapdelta.ship import arrow_map
 
 SHINGLE = 5
 PERCENT = 80
@@ -111,7 +112,7 @@ def describe(docs: DataFrame, size: int, bands: int, rows: int) -> DataFrame:
             )
 
     bare = docs.select(docs["doc_id"].cast("long").alias("doc_id"), F.xxhash64("text").alias("print"), "text")
-    return bare.mapInArrow(run, "doc_id long, print long, n_shingles long, digest binary, sign binary")
+    return bare.transform(arrow_map, run, "doc_id long, print long, n_shingles long, digest binary, sign binary")
 
 
 def band_keys(reps: DataFrame, bands: int, rows: int) -> DataFrame:
@@ -138,7 +139,7 @@ def estimate_passes(pairs: DataFrame, signs: DataFrame, n: int, least: int) -> D
     a = signs.select(F.col("rep").alias("a"), F.col("sign").alias("sign_a"), F.col("n_shingles").alias("n_a"))
     b = signs.select(F.col("rep").alias("b"), F.col("sign").alias("sign_b"), F.col("n_shingles").alias("n_b"))
     fits = 100 * F.least("n_a", "n_b") >= PERCENT * F.greatest("n_a", "n_b")
-    return pairs.join(a, "a").join(b, "b").filter(fits).select("a", "b", "sign_a", "sign_b").mapInArrow(run, "a long, b long")
+    return pairs.join(a, "a").join(b, "b").filter(fits).select("a", "b", "sign_a", "sign_b").transform(arrow_map, run, "a long, b long")
 
 
 def verified(pairs: DataFrame, texts: DataFrame, size: int, percent: int) -> DataFrame:
@@ -155,7 +156,7 @@ def verified(pairs: DataFrame, texts: DataFrame, size: int, percent: int) -> Dat
 
     a = texts.select(F.col("rep").alias("a"), F.col("text").alias("text_a"))
     b = texts.select(F.col("rep").alias("b"), F.col("text").alias("text_b"))
-    return pairs.join(a, "a").join(b, "b").select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long")
+    return pairs.join(a, "a").join(b, "b").select("a", "b", "text_a", "text_b").transform(arrow_map, run, "a long, b long")
 
 
 def across_components(members: DataFrame, n: int, least: int) -> DataFrame:
@@ -192,7 +193,7 @@ def across_components(members: DataFrame, n: int, least: int) -> DataFrame:
         yield from flush()
 
     dealt = members.select("key", "rep", "comp", "n_shingles", "sign").repartition("key").sortWithinPartitions("key")
-    return dealt.mapInArrow(run, "a long, b long").distinct()
+    return dealt.transform(arrow_map, run, "a long, b long").distinct()
 
 
 def rep_texts(docs: DataFrame, described: DataFrame, pairs: DataFrame) -> DataFrame:

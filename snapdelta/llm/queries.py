@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from snapdelta.llm import chat, decontam, mixing, neardup, rules, secrets, shards, tokens
+from snapdelta.llm import chat, decontam, mixing, neardup, quality, rules, secrets, shards, tokens, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -61,12 +61,20 @@ def op6_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan_secrets(_table(spark, sf_dir, "documents"))
 
 
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.score_toxicity(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels")).drop("spans")
+
+
 def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from snapdelta import _tokenizer_assets
 
     return tokens.count_tokens(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.score_quality(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
 QUERIES = {
     "op1_chat_format": op1_chat_format,
     "op2_decontaminate": op2_decontaminate,
@@ -75,6 +83,8 @@ QUERIES = {
     "op5_near_duplicates": op5_near_duplicates,
     "op6_secrets": op6_secrets,
     "op7_ring_shards": op7_ring_shards,
+    "op8_toxicity": op8_toxicity,
     "op9_token_counts": op9_token_counts,
+    "op10_quality": op10_quality,
 }
 ORACLES: dict[str, str] = {}

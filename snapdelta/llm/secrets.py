@@ -23,6 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from snapdelta.llm.textscan import slabs
+from snapdelta.ship import arrow_map
 
 BASE_KINDS = ("assign", "access", "hex")
 EXTRA_KINDS = ("hubtoken", "card", "iban")
@@ -160,6 +161,7 @@ def scan_secrets(docs: DataFrame) -> DataFrame:
                 names=["doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "spans"],
             )
 
-    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), "text").mapInArrow(
+    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), "text").transform(
+        arrow_map,
         run, "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string"
     )

@@ -24,6 +24,7 @@ import regex
 from pyspark.sql import DataFrame
 
 from snapdelta.llm.textscan import slabs
+from snapdelta.ship import arrow_map
 
 #: pre-tokens remembered by a worker at a time
 KNOWN = 1_000_000
@@ -169,6 +170,7 @@ def count_tokens(docs: DataFrame, path: str, limit: int = 2048) -> DataFrame:
                 names=["doc_id", "n_bytes", "n_tokens", "over_limit"],
             )
 
-    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), "text").mapInArrow(
+    return docs.select(docs["doc_id"].cast("long").alias("doc_id"), "text").transform(
+        arrow_map,
         count, "doc_id long, n_bytes long, n_tokens long, over_limit boolean"
     )
