@@ -6,9 +6,10 @@ band's minima name a bucket.  A bucket is never paired with itself as a whole:
 
 1. every member meets one pivot of its bucket (another one in each band), pairs pass the estimate of their
    signatures and then the exact comparison of both sets, and star rounds join them to components;
-2. buckets in which several components remain are searched for links across components only.  Large
-   ones are first split by the minima of further bands, which near copies share in most bands; then signatures of a bucket are
-   compared block by block in arrays, and only pairs that pass the estimate go to the exact comparison.
+2. buckets in which several components remain are searched exactly for links across components only.  Buckets with the
+   same least component form one group; groups of bounded size are searched in one task each through an
+   inverted index over the full sets, which returns only links that join what was not joined before.  Larger buckets are first split by
+   the minima of further bands, which near copies share in most bands, and at last compared chunk by chunk.
 
 With a similarity of 0.8 a pair misses all 32 bands of 4 minima, or the estimate's lower bound (six standard
 deviations below the threshold), with a probability under one in ten million.  The exact check has no false links.
@@ -25,7 +26,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -40,6 +41,10 @@ BANDS = 32
 ROWS = 4
 #: members of a bucket that are compared in one task; larger buckets are split by further bands
 BLOCK = 2048
+#: shingles of a bucket that are compared in one task
+MASS = 2_000_000
+#: how often large buckets are split by further bands before they are compared chunk by chunk
+SPLITS = 3
 _SLICE = 1 << 14
 
 
@@ -159,65 +164,113 @@ def verified(pairs: DataFrame, texts: DataFrame, size: int, percent: int) -> Dat
     return pairs.join(a, "a").join(b, "b").select("a", "b", "text_a", "text_b").transform(arrow_map, run, "a long, b long")
 
 
-def across_components(members: DataFrame, n: int, least: int) -> DataFrame:
-    """Pairs of one bucket, of different components, whose sizes and signatures pass; buckets have ``BLOCK`` members at most."""
-
-    def compare(rows: list[tuple]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-        rep, comp, size = (np.array(x, np.int64) for x in list(zip(*rows, strict=True))[:3])
-        sign = np.frombuffer(b"".join(r[3] for r in rows), np.uint32).reshape(-1, n)
-        for i in range(len(rows) - 1):
-            later = np.flatnonzero(
-                (comp[i + 1 :] != comp[i])
-                & (100 * np.minimum(size[i + 1 :], size[i]) >= PERCENT * np.maximum(size[i + 1 :], size[i]))
-            ) + i + 1
-            if len(later):
-                later = later[(sign[later] == sign[i]).sum(axis=1) >= least]
-                if len(later):
-                    yield np.minimum(rep[i], rep[later]), np.maximum(rep[i], rep[later])
+def spanning_links(sets: list[np.ndarray], comp: np.ndarray, percent: int) -> Iterator[tuple[int, int]]:
+    """Links between members of different components, each of which joins two groups not joined before.
+
+    Shared shingles are counted through an inverted index; members of the most frequent component need no search of their own.
+    """
+    m = len(sets)
+    _, root = np.unique(comp, return_inverse=True)
+    size = np.array([len(s) for s in sets])
+    flat = np.concatenate(sets)
+    owner = np.repeat(np.arange(m), size)
+    order = np.argsort(flat, kind="stable")
+    flat, owner = flat[order], owner[order]
+    names, begin = np.unique(flat, return_index=True)
+    begin = np.append(begin, len(flat))
+    for i in np.flatnonzero(root != np.bincount(root).argmax()).tolist():
+        at = np.searchsorted(names, sets[i])
+        a, n = begin[at], begin[at + 1] - begin[at]
+        a, n = a[n > 1], n[n > 1]
+        if not len(a):
+            continue
+        where = np.arange(n.sum()) + np.repeat(a - np.concatenate(([0], np.cumsum(n)[:-1])), n)
+        shared = np.bincount(owner[where], minlength=m)
+        near = np.flatnonzero((100 * shared >= percent * (size + size[i] - shared)) & (root != root[i]))
+        for j in near.tolist():
+            if root[j] != root[i]:
+                root[root == root[i]] = root[j]
+                yield i, j
+
+
+def across_components(members: DataFrame, texts: DataFrame, size: int, percent: int) -> DataFrame:
+    """Exact links across components within each group ``key`` of (key, rep, comp); at most members - 1 for each group."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, own = None, []
 
         def flush():
             if len(own) > 1:
-                for a, b in compare(own):
-                    yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+                rep, comp, held = zip(*own, strict=True)
+                links = [(rep[i], rep[j]) for i, j in spanning_links(list(held), np.array(comp), percent)]
+                if links:
+                    a, b = zip(*links, strict=True)
+                    yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
         for batch in batches:
-            columns = [batch.column(c).to_pylist() for c in ("key", "rep", "comp", "n_shingles", "sign")]
-            for k, *rest in zip(*columns, strict=True):
+            sets = (s for _, _, d, o in slabs(batch.column("text")) for s in shingle_sets(d, o, size))
+            columns = (batch.column(c).to_pylist() for c in ("key", "rep", "comp"))
+            for k, rep, comp, held in zip(*columns, sets, strict=True):
                 if k != key:
                     yield from flush()
                     key, own = k, []
-                own.append(rest)
+                own.append((rep, comp, held))
         yield from flush()
 
-    dealt = members.select("key", "rep", "comp", "n_shingles", "sign").repartition("key").sortWithinPartitions("key")
+    dealt = members.join(texts, "rep").select("key", "rep", "comp", "text").repartition("key").sortWithinPartitions("key")
     return dealt.transform(arrow_map, run, "a long, b long").distinct()
 
 
-def rep_texts(docs: DataFrame, described: DataFrame, pairs: DataFrame) -> DataFrame:
-    """rep, text of the representatives that occur in ``pairs``."""
-    reps = pairs.select(F.col("a").alias("rep")).unionByName(pairs.select(F.col("b").alias("rep"))).distinct()
-    wanted = described.join(reps, described["row"] == reps["rep"]).select("rep", F.col("doc_id").alias("id"), "print")
+def rep_texts(docs: DataFrame, described: DataFrame, reps: DataFrame) -> DataFrame:
+    """rep, text of the representatives in ``reps``."""
+    wanted = described.join(reps.distinct(), described["row"] == reps["rep"]).select("rep", F.col("doc_id").alias("id"), "print")
     wanted = materialise(wanted, "near-wanted")
     bare = docs.select(docs["doc_id"].cast("long").alias("doc_id"), F.xxhash64("text").alias("own"), "text")
     found = bare.join(wanted, bare["doc_id"].eqNullSafe(wanted["id"]) & (bare["own"] == wanted["print"])).select("rep", "text")
     return materialise(found.groupBy("rep").agg(F.first("text").alias("text")), "near-texts")  # repeated rows
 
 
-def unresolved(keys: DataFrame, comps: DataFrame, least: int) -> DataFrame:
-    """Rows of the buckets of ``least`` members or more in which two components or more remain, with component and size."""
+def unresolved(keys: DataFrame, comps: DataFrame, sizes: DataFrame, least: int) -> DataFrame:
+    """Rows of the buckets of ``least`` members or more in which two components or more remain.
+
+    key, band, rep, comp, n_shingles, n and mass (members and shingles of the bucket) and lo (its least component).
+    """
     labelled = keys.join(comps, keys["rep"] == comps["node"], "left").select("key", "band", "rep", F.coalesce("component", "rep").alias("comp"))
+    labelled = labelled.join(sizes, "rep")
     open_keys = (
         labelled.groupBy("key")
-        .agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("n"))
+        .agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("n"), F.sum("n_shingles").alias("mass"))
         .filter((F.col("lo") != F.col("hi")) & (F.col("n") >= least))
-        .select("key", "n")
+        .drop("hi")
     )
     return labelled.join(open_keys, "key")
 
 
+def fits_one_task() -> Column:
+    return (F.col("n") <= BLOCK) & ((F.col("mass") <= MASS) | (F.col("n") <= 64))
+
+
+def deal(rest: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(groups for one task each, rows of buckets too large for one task).
+
+    Buckets with the same least component hold mostly the same members and form one group where that fits.
+    """
+    clustered = rest.select(F.xxhash64(F.lit("cluster"), "lo").alias("cluster"), "rep", "comp", "n_shingles").distinct()
+    facts = clustered.groupBy("cluster").agg(F.count("*").alias("n"), F.sum("n_shingles").alias("mass"))
+    fit = materialise(facts.filter(fits_one_task()).select("cluster"), "near-fit")
+    groups = clustered.join(fit, "cluster").select(F.col("cluster").alias("key"), "rep", "comp")
+    alone = materialise(rest.join(fit, F.xxhash64(F.lit("cluster"), "lo") == fit["cluster"], "left_anti"), "near-alone")
+    return groups.unionByName(alone.filter(fits_one_task()).select("key", "rep", "comp")), alone.filter(~fits_one_task())
+
+
+def by_chunks(large: DataFrame) -> DataFrame:
+    """Groups that hold every pair of chunks of a bucket: the way for buckets that no further band splits."""
+    pieces = F.ceil(2 * F.greatest(F.col("n") / BLOCK, F.col("mass") / MASS)).cast("int")
+    own = F.pmod(F.xxhash64("rep"), F.col("pieces")).cast("int")
+    rows = large.withColumn("pieces", pieces).withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("pieces") - 1)))
+    return rows.select(F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other")).alias("key"), "rep", "comp")
+
+
 def split_further(members: DataFrame, keys: DataFrame) -> DataFrame:
     """Members of large buckets under (bucket, one later band's bucket): near copies share several bands."""
     own = keys.select(F.col("rep").alias("rep2"), F.col("band").alias("band2"), F.col("key").alias("key2"))
@@ -248,30 +301,25 @@ def link(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, bands: in
     shared = materialise(keys.join(shared, "key"), "near-shared")
     pairs = shared.filter("rep != pivot").select(F.least("rep", "pivot").alias("a"), F.greatest("rep", "pivot").alias("b")).distinct()
     pairs = materialise(estimate_passes(pairs, signs, n, least), "near-pairs")
-    texts = rep_texts(docs, described, pairs)
+    both = pairs.select(F.col("a").alias("rep")).unionByName(pairs.select(F.col("b").alias("rep")))
+    texts = rep_texts(docs, described, both)
     links = materialise(verified(pairs, texts, size, percent), "near-links")
     comps = materialise(connected_components(links), "near-comps")
 
-    # Links that no pivot saw.
-    # A bucket of two is done: its pivot has met the other one.
-    rest = materialise(unresolved(shared.select("key", "band", "rep"), comps, 3), "near-open")
-    band_of = shared.select("rep", "band", "key")
-    found = []
-    while True:
-        small = rest.filter(F.col("n") <= BLOCK).join(signs, "rep")
-        found.append(across_components(small, n, least))
-        large = rest.filter(F.col("n") > BLOCK)
+    # Links that no pivot saw.  A bucket of two is done: its pivot has met the other one.
+    sizes = reps.select("rep", "n_shingles")
+    rest = materialise(unresolved(shared.select("key", "band", "rep"), comps, sizes, 3), "near-open")
+    groups, large = deal(rest)
+    for _ in range(SPLITS):
         if large.isEmpty():
             break
-        rest = materialise(unresolved(split_further(large, band_of), comps, 2), "near-open")
-    more = found[0]
-    for f in found[1:]:
-        more = more.unionByName(f)
-    more = materialise(more.distinct().join(pairs, ["a", "b"], "left_anti"), "near-more")
-    if not more.isEmpty():
-        extra = verified(more, rep_texts(docs, described, more), size, percent)
-        links = materialise(links.unionByName(extra), "near-links")
-        comps = materialise(connected_components(links), "near-comps")
+        rest = materialise(unresolved(split_further(large, shared.select("rep", "band", "key")), comps, sizes, 2), "near-open")
+        more, large = deal(rest)
+        groups = groups.unionByName(more)
+    groups = materialise(groups.unionByName(by_chunks(large)).distinct(), "near-groups")
+    extra = materialise(across_components(groups, rep_texts(docs, described, groups.select("rep")), size, percent), "near-extra")
+    if not extra.isEmpty():
+        comps = materialise(connected_components(links.unionByName(extra)), "near-comps")
 
     labelled = reps.join(comps, reps["rep"] == comps["node"], "left").select("digest", "best", F.coalesce("component", "rep").alias("comp"))
     best = labelled.groupBy("comp").agg(F.min("best").alias("best"))

@@ -47,8 +47,9 @@ def test_large_families(spark, monkeypatch):
     rng.shuffle(rows)
     want = plain.near_groups(rows)
     df = spark.createDataFrame(rows, "doc_id long, text string")
-    for block in (2048, 20):
+    for block, mass in ((2048, 2_000_000), (20, 2_000)):
         monkeypatch.setattr(neardup, "BLOCK", block)
+        monkeypatch.setattr(neardup, "MASS", mass)
         got = {r.doc_id: (r.n_shingles, r.component_id) for r in neardup.link(df, size=4).collect()}
         assert got == want
 
