@@ -41,4 +41,5 @@ def train_in_one_task(sample: DataFrame, train: Callable[[Iterator[pa.RecordBatc
         yield pa.RecordBatch.from_arrays([pa.array([train(batches)], pa.binary())], names=["model"])
 
     dealt = sample.repartition(1).sortWithinPartitions(F.xxhash64("text"), "y", "weight")
-    return bytes(dealt.transform(arrow_map, run, "model binary").first()[0])
+    made = dealt.transform(arrow_map, run, "model binary").first()
+    return bytes(made[0]) if made else train(iter([]))  # no labels at all

@@ -88,7 +88,7 @@ def schedule(targets: DataFrame, block: int, n_slots: int = N_SLOTS, max_epochs:
 
 
 def mix(docs: DataFrame, budget: float = BUDGET, max_epochs: int = MAX_EPOCHS, n_slots: int = N_SLOTS) -> DataFrame:
-    """doc_id, source, size, source_size, target and taken of every row."""
+    """doc_id, print (hash of the text), source, size, source_size, target and taken of every row."""
     rows = docs.select("doc_id", "source", n_words(F.col("text")).alias("size"), F.xxhash64("text").alias("print"))
     rows = materialise(rows.withColumn("row", F.monotonically_increasing_id()), "mix-rows")
     targets = materialise(source_targets(rows, budget, max_epochs), "mix-targets")
@@ -99,7 +99,7 @@ def mix(docs: DataFrame, budget: float = BUDGET, max_epochs: int = MAX_EPOCHS, n
     parts = max(1, n // CELL_ROWS)
 
     keyed = rows.join(targets, rows["source"].eqNullSafe(targets["source"])).select(
-        "doc_id", rows["source"], "size", "row", "index", "source_size", "target", F.xxhash64(F.lit("mix"), "doc_id", "print").alias("order")
+        "doc_id", "print", rows["source"], "size", "row", "index", "source_size", "target", F.xxhash64(F.lit("mix"), "doc_id", "print").alias("order")
     )
     # Shuffled order in two steps, so that a hot source is sorted in parts: parts of a source, then rows of a part.
     keyed = keyed.withColumn("part", F.pmod(F.shiftright("order", 20), F.lit(parts)))
@@ -109,7 +109,7 @@ def mix(docs: DataFrame, budget: float = BUDGET, max_epochs: int = MAX_EPOCHS, n
     inside = Window.partitionBy("index", "part").orderBy("order", "size", "doc_id", "row").rowsBetween(Window.unboundedPreceding, 0)
     laid = keyed.withColumn("end", F.sum("size").over(inside)).join(sums, ["index", "part"])
     laid = laid.withColumn("end", F.col("base") + F.col("end")).withColumn("begin", F.col("end") - F.col("size"))
-    laid = materialise(laid.select("doc_id", "source", "size", "row", "index", "source_size", "target", "begin", "end"), "mix-laid")
+    laid = materialise(laid.select("doc_id", "print", "source", "size", "row", "index", "source_size", "target", "begin", "end"), "mix-laid")
 
     lot = F.lit(block).cast("long")
     pieces = laid.filter("size > 0").select(
@@ -122,5 +122,28 @@ def mix(docs: DataFrame, budget: float = BUDGET, max_epochs: int = MAX_EPOCHS, n
         .agg(F.sum(length * F.col("uses")).cast("long").alias("taken"))
     )
     return laid.join(taken, "row", "left").select(
-        "doc_id", "source", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken")
+        "doc_id", "print", "source", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken")
+    )
+
+
+def draw(docs: DataFrame, budget: float = BUDGET, max_epochs: int = MAX_EPOCHS) -> DataFrame:
+    """The rows of ``docs``, each as often as the mix takes its words, rounded to whole documents."""
+    mixed = mix(docs, budget, max_epochs)
+    copies = F.floor(F.col("taken") / F.col("size") + 0.5).cast("int")
+    drawn = mixed.filter("size > 0").select(F.col("doc_id").alias("__id"), F.col("print").alias("__print"), copies.alias("__copies"))
+    # Rows that share id and text are interchangeable: their copies are dealt out in equal parts, the remainder by one row each.
+    drawn = drawn.groupBy("__id", "__print").agg(F.sum("__copies").alias("__copies"), F.count("*").alias("__rows")).filter("__copies > 0")
+    drawn = materialise(drawn, "mix-drawn")
+    same = docs["doc_id"].eqNullSafe(drawn["__id"]) & (F.xxhash64(docs["text"]) == drawn["__print"])
+    joined = docs.join(drawn, same)
+    if drawn.filter("__rows > 1").isEmpty():
+        times = F.col("__copies")
+    else:
+        nth = F.row_number().over(Window.partitionBy("__id", "__print").orderBy(F.lit(0)))
+        times = F.floor(F.col("__copies") / F.col("__rows")) + F.when(nth <= F.col("__copies") % F.col("__rows"), 1).otherwise(0)
+    return (
+        joined.withColumn("__times", times.cast("int"))
+        .filter("__times > 0")
+        .withColumn("__nth", F.explode(F.sequence(F.lit(1), F.col("__times"))))
+        .select(docs.columns)
     )
