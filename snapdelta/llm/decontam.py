@@ -24,6 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from snapdelta.llm.bitmaps import bit_map, in_map
 from snapdelta.llm.textscan import ALNUM, gram_rows, grams, slabs, word_hashes, words
 from snapdelta.scratch import materialise
 from snapdelta.ship import arrow_map
@@ -71,31 +72,13 @@ def benchmark_windows(items: DataFrame, size: int, gram: int) -> DataFrame:
     return bare.transform(arrow_map, cut, "item_id string, window string, n int, shingles array<long>")
 
 
-def bit_map(hashes: DataFrame, bits: int = MAP_BITS) -> bytes:
-    """Fixed-size bit map of a column of hashes, built from one partial map per 32,768 positions."""
-    place = F.shiftrightunsigned("hash", 64 - bits)
-    parts = hashes.select(F.bitmap_bucket_number(place + 1).alias("part"), F.bitmap_bit_position(place + 1).alias("bit"))
-    rows = parts.groupBy("part").agg(F.bitmap_construct_agg("bit").alias("bits")).collect()  # 2**bits bits at most
-    out = np.zeros(1 << (bits - 3), np.uint8)
-    for part, own in rows:
-        at = (part - 1) * 4096
-        own = np.frombuffer(bytes(own), np.uint8)[: len(out) - at]
-        out[at : at + len(own)] = own
-    return out.tobytes()
-
-
-def in_map(hashes: np.ndarray, table: np.ndarray, bits: int = MAP_BITS) -> np.ndarray:
-    place = hashes >> np.uint64(64 - bits)
-    return (table[place >> np.uint64(3)] >> (place & np.uint64(7)).astype(np.uint8)) & 1 == 1
-
-
 def _gram_hits(hashes: np.ndarray, first: np.ndarray, lengths: list[int], table: np.ndarray) -> list[tuple]:
     """For each gram length: (length, row, place in the row, hash) of the grams that the bit map holds."""
     out = []
     for k in lengths:
         at, begin = gram_rows(first, k)
         own = grams(hashes, k)[at] if len(at) else np.zeros(0, np.uint64)
-        hit = np.flatnonzero(in_map(own, table))
+        hit = np.flatnonzero(in_map(own, table, MAP_BITS))
         row = np.searchsorted(begin, hit, side="right") - 1
         out.append((k, row, at[hit] - first[row], own[hit]))
     return out
@@ -162,7 +145,7 @@ def find_windows(docs: DataFrame, items: DataFrame, size: int = SIZE, gram: int
     found = materialise(benchmark_windows(items, size, gram), "bench-windows")
     each = found.withColumn("hash", F.explode("shingles"))
     lengths = sorted({min(gram, r.n) for r in found.select("n").distinct().collect()})  # at most ``gram`` values
-    all_grams = context.broadcast(bit_map(each.select("hash")))
+    all_grams = context.broadcast(bit_map(each.select("hash"), MAP_BITS))
     df = document_frequency(docs, all_grams, lengths)
     # The rarest shingle of each distinct window and its place in the window.
     windows = found.select("window", "n", "shingles").distinct().select("window", "n", F.posexplode("shingles").alias("offset", "hash"))
@@ -174,7 +157,7 @@ def find_windows(docs: DataFrame, items: DataFrame, size: int = SIZE, gram: int
         .select("window", "n", "best.hash", "best.offset")
     )
     prefix = materialise(prefix, "bench-prefix")
-    rare = context.broadcast(bit_map(prefix.select("hash")))
+    rare = context.broadcast(bit_map(prefix.select("hash"), MAP_BITS))
     rows = candidates(docs, rare, lengths, size).withColumn("row", F.monotonically_increasing_id())
     rows = materialise(rows, "bench-candidates")
 

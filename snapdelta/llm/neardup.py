@@ -30,6 +30,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from snapdelta.llm.bitmaps import possible_rows
 from snapdelta.llm.components import connected_components
 from snapdelta.llm.textscan import SPACED, grams, mix, slabs, word_hashes, words
 from snapdelta.scratch import materialise
@@ -226,6 +227,7 @@ def rep_texts(docs: DataFrame, described: DataFrame, reps: DataFrame) -> DataFra
     wanted = described.join(reps.distinct(), described["row"] == reps["rep"]).select("rep", F.col("doc_id").alias("id"), "print")
     wanted = materialise(wanted, "near-wanted")
     bare = docs.select(docs["doc_id"].cast("long").alias("doc_id"), F.xxhash64("text").alias("own"), "text")
+    bare = possible_rows(bare, "own", wanted.select(F.col("print").alias("hash")))  # few texts travel
     found = bare.join(wanted, bare["doc_id"].eqNullSafe(wanted["id"]) & (bare["own"] == wanted["print"])).select("rep", "text")
     return materialise(found.groupBy("rep").agg(F.first("text").alias("text")), "near-texts")  # repeated rows
 
