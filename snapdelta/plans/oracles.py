@@ -32,7 +32,7 @@ def tree(image: str, stages: str = "two", register: str = "first", first_snapsho
     mv AS (SELECT n.stream_id, n.snap_id, n.lvl, n.idx, {pick} AS src FROM nodes n JOIN rec r USING (stream_id, lvl, digest)
         WHERE n.label = 'SHIFT' AND {pick} IS NOT NULL AND ({pick}) // {BIG} <= n.snap_id {one}),
     fi AS (SELECT * FROM nodes WHERE label = 'FIRST'),
-    reg AS (SELECT 'FIRST' AS kind, stream_id, snap_id, lvl, idx, NULL AS src FROM fi a WHERE NOT EXISTS (SELECT 1 FROM fi b
+    reg AS (SELECT 'FIRST' AS kind, stream_id, snap_id, lvl, idx, CAST(NULL AS BIGINT) AS src FROM fi a WHERE NOT EXISTS (SELECT 1 FROM fi b
         WHERE b.stream_id = a.stream_id AND b.snap_id = a.snap_id AND b.lvl = a.lvl + 1 AND b.idx = a.idx // 2)
         UNION ALL SELECT 'SHIFT', stream_id, snap_id, lvl, idx, src FROM mv a WHERE NOT EXISTS (SELECT 1 FROM mv b
         WHERE b.stream_id = a.stream_id AND b.snap_id = a.snap_id AND b.lvl = a.lvl + 1 AND b.idx = a.idx // 2))"""
