@@ -31,7 +31,7 @@ from snapdelta.ship import arrow_map
 
 SIZE = 13
 GRAM = 4
-MAP_BITS = 26
+MAP_BITS = 24
 _LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 
 

@@ -27,7 +27,7 @@ from snapdelta.llm.textscan import SPACED, mix, slabs, word_hashes, words
 from snapdelta.ship import arrow_map
 
 PER_CLASS = 2500
-BITS = 16
+BITS = 15
 WIDTH = 48
 SPIKES = 4
 REACH = 2
@@ -150,7 +150,7 @@ def train(batches: Iterator[pa.RecordBatch]) -> bytes:
     else:
         net, heat = [np.zeros((WIDTH, HIDDEN)), np.zeros(HIDDEN), np.zeros(HIDDEN), np.zeros(1)], 1.0
     out = io.BytesIO()
-    np.savez(out, vectors=vectors, mean=mean, spread=spread, heat=heat, **{f"p{i}": p for i, p in enumerate(net)})
+    np.savez(out, vectors=vectors.astype(np.float16), mean=mean, spread=spread, heat=heat, **{f"p{i}": p for i, p in enumerate(net)})
     return out.getvalue()
 
 
@@ -165,6 +165,7 @@ def with_scores(docs: DataFrame, model: bytes, columns: list[str | Column], scor
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = np.load(io.BytesIO(shared.value))
         vectors, mean, spread, heat = (held[k] for k in ("vectors", "mean", "spread", "heat"))
+        vectors = vectors.astype(np.float32)
         net = [held[f"p{i}"] for i in range(4)]
         for batch in batches:
             scores = []
