@@ -1,6 +1,6 @@
 """All queries of the engine."""
 
-from snapdelta.plans import catalog, graph_catalog
+from snapdelta.plans import catalog, graph_catalog, store_catalog
 
-QUERIES = catalog.QUERIES | graph_catalog.QUERIES
-ORACLES = catalog.ORACLES | graph_catalog.ORACLES
+QUERIES = catalog.QUERIES | graph_catalog.QUERIES | store_catalog.QUERIES
+ORACLES = catalog.ORACLES | graph_catalog.ORACLES | store_catalog.ORACLES
