@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from snapdelta.llm.chat import Template
+from snapdelta.llm.rules import GAMMA, METRICS, MIN_CELL, SPREADS
 
 _SAID = "</s>[INST] ok [/INST]"
 
@@ -42,4 +43,39 @@ reach AS (SELECT x, y FROM link UNION SELECT r.x, l.y FROM reach r JOIN link l O
 least_of AS (SELECT x AS doc_id, min(y) AS m FROM reach GROUP BY x)
 SELECT doc_id, coalesce(n, 0) AS n_shingles, least(doc_id, coalesce(m, doc_id)) AS component_id, doc_id <= coalesce(m, doc_id) AS kept FROM d LEFT JOIN sz USING (doc_id) LEFT JOIN least_of USING (doc_id)"""
 
-ORACLES = {"op1_chat_format": chat_sql(), "op2_decontaminate": CONTAMINATION, "op5_near_duplicates": NEAR}
+
+
+def rules_sql() -> str:
+    """Base counts, sketches, limits and verdicts."""
+    word = "[^ \\t\\n\\x0b\\f\\r]+"
+    scaled = "CAST(floor({m} * 1000) AS BIGINT)"
+    bucket = f"CASE WHEN {scaled} < 1 THEN 0 ELSE 1 + CAST(floor(ln({scaled}) / ln({GAMMA}) + 1e-9) AS BIGINT) END"
+    stacked = " UNION ALL ".join(f"SELECT lang, source, '{m}' AS metric, {bucket.format(m=m)} AS b FROM r" for m in METRICS)
+    spread = "CASE metric " + " ".join(f"WHEN '{m}' THEN {v}" for m, v in METRICS.items()) + " END"
+    def cell(name: str, keys: str) -> str:
+        by = f"{keys}, metric" if keys else "metric"
+        low, high = (f"min(CASE WHEN upto >= total * {q} THEN b END)" for q in (0.25, 0.75))
+        value = f"CASE WHEN {{}} = 0 THEN 0.0 ELSE pow({GAMMA}, {{}}) / 1000 END"
+        q1, q3 = value.format("lo", "lo"), value.format("up", "up")
+        return f"""{name} AS (SELECT {by}, total, {q3} + {SPREADS} * greatest({q3} - ({q1}), {spread}) AS hi FROM (SELECT {by}, any_value(total) AS total, {low} AS lo, {high} AS up FROM
+        (SELECT {by}, b, sum(n) OVER (PARTITION BY {by} ORDER BY b) AS upto, sum(n) OVER (PARTITION BY {by}) AS total FROM (SELECT {by}, b, sum(n) AS n FROM sk GROUP BY ALL) z) y GROUP BY {by}) x)"""
+
+    within = " AND ".join(f"{m} <= lim.max_{m}" for m in METRICS)
+    tops = ", ".join(f"max(CASE WHEN metric = '{m}' THEN hi END) AS max_{m}" for m in METRICS)
+    return f"""WITH d AS (SELECT doc_id, lang, source, coalesce(text, '') AS text, regexp_extract_all(coalesce(text, ''), '{word}') AS w FROM documents),
+    t3 AS (SELECT doc_id, i, array_to_string(w[i + 1 : i + 3], ' ') AS g FROM d, unnest(range(greatest(len(w) - 2, 0))) t(i)),
+    rep AS (SELECT doc_id, count(DISTINCT p) AS n FROM (SELECT doc_id, unnest(range(i, i + 3)) AS p FROM (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, g) AS c FROM t3) q WHERE c > 1) x GROUP BY doc_id),
+    base AS (SELECT d.doc_id, lang, source, CAST(len(w) AS BIGINT) AS n_words, CAST(length(array_to_string(w, '')) AS BIGINT) AS word_chars, CAST(length(text) - length(translate(text, '#*$%&|<>', '')) AS BIGINT) AS n_symbols,
+        list_filter(string_split(text, chr(10)), lambda x: regexp_matches(x, '{word}')) AS lines, coalesce(rep.n, 0) AS n_repeat_words FROM d LEFT JOIN rep ON rep.doc_id = d.doc_id),
+    f AS (SELECT *, CAST(len(lines) - len(list_distinct(lines)) AS BIGINT) AS n_dup_lines, len(lines) AS n_lines FROM base),
+    r AS (SELECT *, n_symbols / greatest(word_chars, 1) AS symbol_ratio, n_dup_lines / greatest(n_lines, 1) AS dup_line_ratio, n_repeat_words / greatest(n_words, 1) AS repeat_ratio,
+        word_chars / greatest(n_words, 1) AS mean_word_chars, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM f),
+    sk AS (SELECT lang, source, metric, b, count(*) AS n FROM ({stacked}) s GROUP BY ALL),
+    {cell("own", "lang, source")}, {cell("per_lang", "lang")}, {cell("every", "")},
+    lim AS (SELECT lang, source, {tops} FROM (SELECT o.lang, o.source, o.metric, CASE WHEN o.total >= {MIN_CELL} THEN o.hi WHEN l.total >= {MIN_CELL} THEN l.hi ELSE e.hi END AS hi FROM own o
+        JOIN per_lang l ON l.lang IS NOT DISTINCT FROM o.lang AND l.metric = o.metric JOIN every e ON e.metric = o.metric) h GROUP BY ALL)
+    SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND {within} AS kept FROM r
+    JOIN lim ON lim.lang IS NOT DISTINCT FROM r.lang AND lim.source IS NOT DISTINCT FROM r.source"""
+
+
+ORACLES = {"op3_quality_rules": rules_sql(), "op1_chat_format": chat_sql(), "op2_decontaminate": CONTAMINATION, "op5_near_duplicates": NEAR}
