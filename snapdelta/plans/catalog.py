@@ -11,6 +11,7 @@ from pyspark.sql.window import Window
 from snapdelta.functions import columns as fc
 from snapdelta.operators import chunking, classify, regions
 from snapdelta.plans import lineage, oracles
+from snapdelta.scratch import materialise
 from snapdelta.sources import workloads as w
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -199,7 +200,7 @@ for _work in ("dense_orders", "vectors_negated", "vectors_rotated", "vectors_swa
 
 
 def all_methods(spark: SparkSession, sf_dir: str, work: str) -> DataFrame:
-    rows = labelled(spark, sf_dir, work)
+    rows = materialise(labelled(spark, sf_dir, work), "labels")  # four methods read it
     out = lineage.manifest(rows, "full")
     for m in lineage.METHODS[1:]:
         out = out.unionByName(lineage.manifest(rows, m))
@@ -238,7 +239,7 @@ add(
     "io_overhead_model",
     lambda s, d: lineage.io_overhead(all_methods(s, d, "orders"), 1e6, 5e6),
     _ALL + """ SELECT method, round(f / 1e6, 6) AS seconds_full, round(t / 1e6 + e, 6) AS seconds_method, t / 1e6 + e < f / 1e6 AS pays FROM
-    (SELECT method, sum(bytes_full) AS f, sum(bytes_total) AS t, CASE WHEN method = 'full' THEN 0 ELSE sum(bytes_full) / 5e6 END AS e FROM man GROUP BY ALL) q""",
+    (SELECT *, CASE WHEN method = 'full' THEN 0.0 ELSE f / 5e6 END AS e FROM (SELECT method, CAST(sum(bytes_full) AS DOUBLE) AS f, CAST(sum(bytes_total) AS DOUBLE) AS t FROM man GROUP BY method) p) q""",
 )
 add(
     "report_cube",
@@ -295,7 +296,7 @@ add("pack_offsets", lambda s, d: lineage.pack_offsets(labelled(s, d, "documents"
 
 def restored(spark: SparkSession, sf_dir: str, work: str, method: str = "tree", **options) -> DataFrame:
     chunks = chunks_of(spark, sf_dir, work)
-    rows = classify.classify(chunking.leaves(chunks))
+    rows = materialise(classify.classify(chunking.leaves(chunks)), "labels")
     if method == "bitmap":
         out = lineage.restore_bitmap(rows, chunks, options.get("snaps"))
     else:
@@ -344,7 +345,7 @@ add("dirty_orders", lambda s, d: table(s, d, "orders").filter("o_orderdate > TIM
 def sweep(spark: SparkSession, sf_dir: str, series: dict[int, w.Workload], name: str) -> DataFrame:
     out = None
     for k, work in series.items():
-        rows = classify.classify(chunking.leaves(work.spark(spark, sf_dir)))
+        rows = materialise(classify.classify(chunking.leaves(work.spark(spark, sf_dir))), "labels")
         for m in lineage.METHODS:
             own = lineage.dedup_ratio(lineage.manifest(rows, m)).groupBy("method").agg(F.sum("full").cast("long").alias("full"), F.sum("stored").cast("long").alias("stored"))
             own = own.select(F.lit(k).cast("long").alias(name), "method", "full", "stored")

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from snapdelta.operators import chunking, classify, graphs
 from snapdelta.plans import lineage
 from snapdelta.plans.catalog import chunks_of, table
+from snapdelta.scratch import materialise
 from snapdelta.streaming import capture
 
 QUERIES, ORACLES = {}, {}
@@ -72,7 +73,7 @@ def gdv_frequency(spark, sf_dir):
     """Stored bytes of all methods over vectors captured 5, 10 and 20 times."""
     out = None
     for n in (5, 10, 20):
-        rows = classify.classify(chunking.leaves(graphs.gdv_snapshots(BUILD["race"](spark, sf_dir), n)))
+        rows = materialise(classify.classify(chunking.leaves(graphs.gdv_snapshots(BUILD["race"](spark, sf_dir), n))), "labels")
         for m in lineage.METHODS:
             own = lineage.dedup_ratio(lineage.manifest(rows, m)).withColumn("n", F.lit(n))
             out = own if out is None else out.unionByName(own)
