@@ -7,7 +7,7 @@ order of execution: one window over places, one partially aggregated minimum and
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -27,6 +27,19 @@ def origins(rows: DataFrame, scope: str = "stream") -> DataFrame:
     return rows.groupBy(*keys).agg(least.alias("origin"))
 
 
+def verified(chunks: DataFrame, digest: Column) -> DataFrame:
+    """Leaves whose digests are equal exactly where their bytes are: others that collide get a salt by first appearance.
+
+    Each (digest, bytes) is reduced to one row before rows of a digest meet, so frequent chunks do not gather.
+    """
+    rows = chunks.select("stream_id", "snap_id", "pos", "content", digest.alias("weak"), F.col("n_bytes").cast("long").alias("n_bytes"))
+    seen = rows.groupBy("stream_id", "weak", "content").agg(F.min(F.struct("snap_id", "pos")).alias("at"))
+    salt = F.row_number().over(Window.partitionBy("stream_id", "weak").orderBy("at")) - 1
+    seen = seen.select("stream_id", "weak", "content", salt.alias("salt"))
+    name = F.when(F.col("salt") == 0, F.col("weak")).otherwise(F.concat_ws("#", "weak", F.col("salt").cast("string")))
+    return rows.join(seen, ["stream_id", "weak", "content"]).select("stream_id", "snap_id", "pos", name.alias("digest"), "n_bytes")
+
+
 def classify(leaves: DataFrame, first_snapshot: str = "dedup", scope: str = "stream") -> DataFrame:
     """Add label, src_stream, src_snap, src_pos and dup_scope (spatial or temporal) to every chunk.
 

@@ -9,6 +9,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from snapdelta.operators.nearest import nearest
+from snapdelta.operators.order import numbered
 from snapdelta.scratch import materialise
 
 #: orbits of graphlets of 2 to 4 vertices: (vertices, edges, greatest degree, own degree) -> orbit.  Fixed values.
@@ -166,7 +168,79 @@ def gdv_snapshots(edges: DataFrame, n: int, k: int = 4) -> DataFrame:
     )
 
 
+def event_mesh(events: DataFrame) -> DataFrame:
+    """Each event and the user's previous one; even events also link to the latest earlier event of the next user (as-of)."""
+    own = F.lag("event_id").over(Window.partitionBy("user_id").orderBy("ts", "event_id"))
+    program = events.select(F.col("event_id").alias("a"), own.alias("b"))
+    seen = events.select(F.col("user_id").alias("who"), "ts", "event_id", F.col("event_id").alias("held"))
+    asks = events.filter("event_id % 2 = 0").select((F.col("user_id") + 1).alias("who"), "ts", "event_id", F.lit(None).cast("long").alias("held"))
+    before = Window.partitionBy("who").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
+    both = seen.unionByName(asks).withColumn("last", F.last("held", ignorenulls=True).over(before))
+    return undirected(program.unionByName(both.filter("held is null").select(F.col("event_id").alias("a"), F.col("last").alias("b"))).filter("b is not null"))
+
+
+def copurchase(lineitem: DataFrame) -> DataFrame:
+    """Parts that share an order; an order has few lines, so pairs stay few."""
+    line = lineitem.select("l_orderkey", F.col("l_partkey").alias("a")).distinct()
+    return undirected(line.join(line.withColumnRenamed("a", "b"), "l_orderkey").filter("a < b"))
+
+
+def nation_trade(lineitem: DataFrame, orders: DataFrame, customer: DataFrame, supplier: DataFrame) -> DataFrame:
+    """Nations whose suppliers and customers trade."""
+    sold = lineitem.join(orders, F.col("l_orderkey") == F.col("o_orderkey")).select("o_custkey", "l_suppkey")
+    sold = sold.join(customer, F.col("o_custkey") == F.col("c_custkey")).join(supplier, F.col("l_suppkey") == F.col("s_suppkey"))
+    return undirected(sold.select(F.col("c_nationkey").cast("long").alias("a"), F.col("s_nationkey").cast("long").alias("b")))
+
+
+def vector_knn(embeddings: DataFrame, k: int = 10) -> DataFrame:
+    """Each vector and its k nearest by squared distance."""
+    rows = embeddings.select(F.col("vec_id").alias("id"), F.col("embedding").alias("vec"))
+    return undirected(nearest(rows, rows, k, itself=False).select(F.col("query").alias("a"), F.col("id").alias("b")))
+
+
+def vectors_of(counts: DataFrame, k: int = 3) -> DataFrame:
+    """vertex, vec: dense degree vectors from the rows of ``gdv``."""
+    cells = 1 + max(o for s in range(2, k + 1) for _, _, o in orbit_table(s))
+    held = counts.groupBy("vertex").agg(F.map_from_entries(F.collect_list(F.struct("orbit", "n"))).alias("m"))  # one entry per orbit
+    return held.select("vertex", F.transform(F.sequence(F.lit(0), F.lit(cells - 1)), lambda o: F.coalesce(F.element_at("m", o), F.lit(0).cast("long"))).alias("vec"))
+
+
+def match(a: DataFrame, b: DataFrame) -> DataFrame:
+    """vertex, twin, distance: for each vertex of ``a`` the vertex of ``b`` with the nearest vector, the least among equals.
+
+    Equal vectors are compared once: only distinct ones meet.
+    """
+    distinct = lambda df: df.groupBy("vec").agg(F.min("vertex").alias("id"))
+    left = distinct(a)
+    found = nearest(left, distinct(b), 1, metric="l1")
+    twins = left.join(found, F.col("query") == left["id"]).select("vec", found["id"].alias("twin"), "distance")
+    return a.join(twins, "vec").select("vertex", "twin", F.col("distance").cast("long").alias("distance"))
+
+
 def degree_rank(edges: DataFrame) -> DataFrame:
     """vertex, degree, label: relabelling by falling degree, ties by number."""
     d = edges.select(F.explode(F.array("src", "dst")).alias("vertex")).groupBy("vertex").agg(F.count("*").alias("degree"))
-    return d.withColumn("label", (F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(F.desc("degree"), "vertex")) - 1).cast("long"))
+    # One small row per degree is summed in order; numbers within a degree come in blocks.
+    whole = Window.partitionBy(F.lit(0)).orderBy(F.desc("degree")).rowsBetween(Window.unboundedPreceding, -1)
+    base = d.groupBy("degree").agg(F.count("*").alias("n")).select("degree", F.coalesce(F.sum("n").over(whole), F.lit(0)).alias("base"))
+    return numbered(d, "vertex", "own", ("degree",)).join(base, "degree").select("vertex", "degree", (F.col("base") + F.col("own")).cast("long").alias("label"))
+
+
+def breadth_first(edges: DataFrame) -> DataFrame:
+    """vertex, root, level, label: relabelling by distance from the least vertex of the component, ties by number.
+
+    Every vertex keeps the least (root, level) it has heard of from its neighbours until no one changes; ``label`` counts within the component.
+    """
+    both = materialise(edges.unionByName(edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"))), "adjacency")
+    now = both.select(F.col("src").alias("vertex")).distinct().select("vertex", F.struct(F.col("vertex").alias("root"), F.lit(0).alias("level")).alias("best"))
+    while True:
+        told = both.join(now, F.col("src") == F.col("vertex")).groupBy("dst").agg(F.min(F.struct(F.col("best.root").alias("root"), (F.col("best.level") + 1).alias("level"))).alias("heard"))
+        joined = now.join(told, F.col("vertex") == F.col("dst"))
+        now = materialise(joined.select("vertex", F.least("best", "heard").alias("best"), (F.col("heard") < F.col("best")).alias("moved")), "levels")
+        if not now.filter("moved").head(1):
+            break
+        now = now.drop("moved")
+    rows = now.select("vertex", "best.root", F.col("best.level").cast("long").alias("level"))
+    upto = Window.partitionBy("root").orderBy("level").rowsBetween(Window.unboundedPreceding, -1)
+    base = rows.groupBy("root", "level").agg(F.count("*").alias("n")).select("root", "level", F.coalesce(F.sum("n").over(upto), F.lit(0)).alias("base"))
+    return numbered(rows, "vertex", "own", ("root", "level")).join(base, ["root", "level"]).select("vertex", "root", "level", (F.col("base") + F.col("own")).cast("long").alias("label"))

@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from snapdelta.functions import columns as fc
+from snapdelta.functions.murmur import with_murmur128
+from snapdelta.functions.sql import register
 from snapdelta.operators import chunking, classify, regions
 from snapdelta.plans import lineage, oracles
 from snapdelta.scratch import materialise
@@ -42,6 +44,8 @@ WORK = {
     "static": w.customers(),
     "churn": w.customers(churn=True),
     "cross_corpus": w.cross_corpus(),
+    "facts_row": w.facts(),
+    "facts_column": w.facts(layout="column"),
     "example": w.example(),
 }
 
@@ -86,6 +90,23 @@ for _algo, _sql in (("md5", "md5(text)"), ("sha256", "sha256(text)"), ("xx128",
         lambda s, d, a=_algo: table(s, d, "documents").select("doc_id", fc.digest(F.col("text"), a).alias("digest")),
         _sql and f"SELECT doc_id, {_sql} AS digest FROM documents",
     )
+add("digest_murmur128", lambda s, d: with_murmur128(table(s, d, "documents").select("doc_id", "text"), "text").select("doc_id", "digest"))
+
+
+def _in_sql(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Chunks, digests and tree arithmetic by their SQL names."""
+    register(spark)
+    text = """SELECT b.item_id, c.pos, sd_digest(c.content) AS digest, sd_heap_parent(c.pos) AS parent, sd_span(3, c.pos).first_pos AS first_pos
+              FROM {benchmark} b, LATERAL sd_chunks(b.text, 64) c"""
+    return spark.sql(text, benchmark=table(spark, sf_dir, "benchmark"))
+
+
+add(
+    "sql_functions",
+    _in_sql,
+    "SELECT item_id, k AS pos, md5(substring(h, k * 128 + 1, 128)) AS digest, CASE WHEN k > 0 THEN (k - 1) // 2 END AS parent, k * 8 AS first_pos "
+    "FROM (SELECT item_id, hex(text) AS h FROM benchmark) v, unnest(range(CAST(ceil(length(h) / 128.0) AS BIGINT))) t(k)",
+)
 for _work in ("orders", "conversations", "labels"):
     add(
         f"image_{_work}",
@@ -195,7 +216,7 @@ for _method in lineage.METHODS:
             lambda s, d, m=_method, k=_work: lineage.manifest(labelled(s, d, k), m),
             oracles.manifest(WORK[_work].duck(), _method),
         )
-for _work in ("dense_orders", "vectors_negated", "vectors_rotated", "vectors_swapped", "pages", "conversations", "labels", "static", "churn", "cross_corpus"):
+for _work in ("dense_orders", "vectors_negated", "vectors_rotated", "vectors_swapped", "pages", "conversations", "labels", "static", "churn", "cross_corpus", "facts_row", "facts_column"):
     add(f"delta_{_work}", lambda s, d, k=_work: lineage.manifest(labelled(s, d, k), "tree"), oracles.manifest(WORK[_work].duck(), "tree"))
 
 
@@ -315,6 +336,30 @@ add("restore_vectors", lambda s, d: restored(s, d, "vectors_rotated"), _image_sq
 add("restore_range", lambda s, d: restored(s, d, "orders", snaps=[5], places=(100, 999)), _image_sql("orders", "snap_id = 5 AND pos BETWEEN 100 AND 999"))
 add("restore_flat", lambda s, d: restored(s, d, "events", "flat"), _image_sql("events"))
 add("restore_bitmap", lambda s, d: restored(s, d, "events", "bitmap"), _image_sql("events"))
+
+
+def _weakly_hashed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Restored from a lineage hashed to 8 bits, whose equal digests are verified byte by byte."""
+    chunks = chunks_of(spark, sf_dir, "events")
+    weak = F.hex(F.crc32(F.col("content").cast("binary")) % 256)
+    rows = materialise(classify.classify(classify.verified(chunks, weak)), "labels")
+    found = regions.regions_by_digest(regions.build_nodes(rows))
+    out = lineage.restore(found, lineage.payload(rows, chunks), lineage.extents(rows))
+    return out.select("stream_id", _long("snap_id"), "pos", F.md5("content").alias("digest"))
+
+
+add("verify_bytes_weak_digest", _weakly_hashed, _image_sql("events"))
+add(
+    "shared_digests",
+    lambda s, d: _side(s, d, 3).intersect(_side(s, d, 7)),
+    f"SELECT md5(content) AS digest FROM ({WORK['orders'].duck()}) i WHERE snap_id = 3 INTERSECT SELECT md5(content) FROM ({WORK['orders'].duck()}) i WHERE snap_id = 7",
+)
+
+
+def _side(spark: SparkSession, sf_dir: str, snap: int) -> DataFrame:
+    return chunking.leaves(chunks_of(spark, sf_dir, "orders")).filter(F.col("snap_id") == snap).select("digest")
+
+
 add(
     "verify_lineage",
     lambda s, d: _verified(s, d, "vectors_swapped"),

@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from snapdelta.operators import chunking, classify, graphs
 from snapdelta.plans import lineage
-from snapdelta.plans.catalog import chunks_of, table
+from snapdelta.plans.catalog import WORK, chunks_of, table
 from snapdelta.scratch import materialise
 from snapdelta.streaming import capture
 
@@ -36,12 +36,31 @@ EDGES = {
         SELECT p_partkey, lead(p_partkey) OVER (PARTITION BY p_size ORDER BY p_partkey) FROM part"""
     ),
     "supplier_part": _UND.format("SELECT l_partkey * 2 AS a, l_suppkey * 2 + 1 AS b FROM lineitem"),
+    "mesh": _UND.format(
+        """SELECT event_id AS a, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS b FROM events UNION ALL
+        SELECT x.event_id, arg_max(y.event_id, {{'t': y.ts, 'i': y.event_id}}) FROM events x JOIN events y ON y.user_id = x.user_id + 1
+        AND (y.ts < x.ts OR (y.ts = x.ts AND y.event_id < x.event_id)) WHERE x.event_id % 2 = 0 GROUP BY x.event_id""".replace("{{", "{").replace("}}", "}")
+    ),
+    "copurchase": _UND.format("SELECT x.l_partkey AS a, y.l_partkey AS b FROM lineitem x JOIN lineitem y USING (l_orderkey)"),
+    "nation_trade": _UND.format(
+        """SELECT CAST(c_nationkey AS BIGINT) AS a, CAST(s_nationkey AS BIGINT) AS b FROM lineitem JOIN orders ON o_orderkey = l_orderkey
+        JOIN customer ON c_custkey = o_custkey JOIN supplier ON s_suppkey = l_suppkey"""
+    ),
+    "knn": _UND.format(
+        """SELECT a, b FROM (SELECT x.vec_id AS a, y.vec_id AS b, row_number() OVER (PARTITION BY x.vec_id ORDER BY
+        round(list_sum(list_transform(range(1, 65), lambda i: (CAST(x.embedding[i] AS DOUBLE) - y.embedding[i]) ** 2)), 6), y.vec_id) AS r
+        FROM embeddings x JOIN embeddings y ON x.vec_id <> y.vec_id) d WHERE r <= 10"""
+    ),
 }
 BUILD = {
     "race": lambda s, d: graphs.event_race(table(s, d, "events")),
     "road": lambda s, d: graphs.customer_road(table(s, d, "customer")),
     "part": lambda s, d: graphs.part_mesh(table(s, d, "part")),
     "supplier_part": lambda s, d: graphs.supplier_part(table(s, d, "lineitem")),
+    "mesh": lambda s, d: graphs.event_mesh(table(s, d, "events")),
+    "copurchase": lambda s, d: graphs.copurchase(table(s, d, "lineitem")),
+    "nation_trade": lambda s, d: graphs.nation_trade(*(table(s, d, t) for t in ("lineitem", "orders", "customer", "supplier"))),
+    "knn": lambda s, d: graphs.vector_knn(table(s, d, "embeddings")),
 }
 for _name, _sql in EDGES.items():
     add(f"edges_{_name}", BUILD[_name], _sql)
@@ -59,13 +78,48 @@ _K3 = (
 for _name in ("race", "road", "part"):
     add(f"gdv_k3_{_name}", lambda s, d, k=_name: graphs.gdv(BUILD[k](s, d), 3), _NEIGHBOURS.format(EDGES[_name]) + _K3)
 add("gdv_k2", lambda s, d: graphs.gdv(BUILD["supplier_part"](s, d), 2), _NEIGHBOURS.format(EDGES["supplier_part"]) + " SELECT v AS vertex, CAST(0 AS INT) AS orbit, deg AS n FROM d")
-add("gdv_k4", lambda s, d: graphs.gdv(BUILD["road"](s, d), 4))
+_ORBITS = ", ".join(f"({k}, {m}, {top}, {own}, {orbit})" for (k, m, top, own), orbit in graphs.ORBITS.items())
+_K4 = f""", s2 AS (SELECT [src, dst] AS vs FROM e), s3 AS (SELECT DISTINCT list_sort(list_append(vs, n.u)) AS vs FROM s2, unnest(vs) t(w) JOIN n ON n.v = w WHERE NOT list_contains(vs, n.u)),
+    s4 AS (SELECT DISTINCT list_sort(list_append(vs, n.u)) AS vs FROM s3, unnest(vs) t(w) JOIN n ON n.v = w WHERE NOT list_contains(vs, n.u)),
+    g AS (SELECT vs, w, count(*) AS own FROM (SELECT * FROM s2 UNION ALL SELECT * FROM s3 UNION ALL SELECT * FROM s4) s, unnest(vs) t(w) JOIN n ON n.v = w AND list_contains(vs, n.u) GROUP BY ALL),
+    h AS (SELECT *, sum(own) OVER (PARTITION BY vs) // 2 AS m, max(own) OVER (PARTITION BY vs) AS top FROM g)
+    SELECT w AS vertex, CAST(orbit AS INT) AS orbit, count(*) AS n FROM h JOIN (VALUES {_ORBITS}) o(k, m, top, own, orbit) ON o.k = len(vs) AND o.m = h.m AND o.top = h.top AND o.own = h.own GROUP BY ALL"""
+for _name in ("road", "race"):
+    add(f"gdv_k4_{_name}", lambda s, d, k=_name: graphs.gdv(BUILD[k](s, d), 4), _NEIGHBOURS.format(EDGES[_name]) + _K4)
 add("gdv_k5", lambda s, d: graphs.gdv(BUILD["road"](s, d), 5))
 add(
     "orbit_sparsity",
     lambda s, d: graphs.gdv(BUILD["race"](s, d), 3).groupBy("orbit").agg(F.count("*").alias("n_vertices"), F.sum("n").cast("long").alias("total")),
     f"SELECT orbit, count(*) AS n_vertices, CAST(sum(n) AS BIGINT) AS total FROM ({_NEIGHBOURS.format(EDGES['race']) + _K3}) g GROUP BY orbit",
 )
+add(
+    "gdv_duplicates",
+    lambda s, d: graphs.vectors_of(graphs.gdv(BUILD["race"](s, d), 3)).groupBy(F.array_join(F.col("vec").cast("array<string>"), ",").alias("vector")).agg(F.count("*").alias("n_vertices")),
+    f"""SELECT vector, count(*) AS n_vertices FROM (SELECT concat_ws(',', {", ".join(f"coalesce(sum(n) FILTER (orbit = {o}), 0)::BIGINT" for o in range(4))}) AS vector
+    FROM ({_NEIGHBOURS.format(EDGES["race"]) + _K3}) g GROUP BY vertex) v GROUP BY vector""",
+)
+
+
+def _dense_sql(name: str) -> str:
+    cells = ", ".join(f"coalesce(sum(n) FILTER (orbit = {o}), 0)::BIGINT AS c{o}" for o in range(4))
+    return f"(SELECT vertex, {cells} FROM ({_NEIGHBOURS.format(EDGES[name]) + _K3}) g GROUP BY vertex)"
+
+
+add(
+    "gdv_match",
+    lambda s, d: graphs.match(*(graphs.vectors_of(graphs.gdv(BUILD[k](s, d), 3)) for k in ("road", "part"))),
+    f"""SELECT vertex, twin, distance FROM (SELECT a.vertex, b.vertex AS twin, CAST(abs(a.c0 - b.c0) + abs(a.c1 - b.c1) + abs(a.c2 - b.c2) + abs(a.c3 - b.c3) AS BIGINT) AS distance,
+    row_number() OVER (PARTITION BY a.vertex ORDER BY abs(a.c0 - b.c0) + abs(a.c1 - b.c1) + abs(a.c2 - b.c2) + abs(a.c3 - b.c3), b.vertex) AS r FROM {_dense_sql("road")} a CROSS JOIN {_dense_sql("part")} b) m WHERE r = 1""",
+)
+add(
+    "relabel_bfs",
+    lambda s, d: graphs.breadth_first(BUILD["road"](s, d)),
+    # the rings of a nation join all its customers, so its least customer is the root
+    f"""WITH RECURSIVE e AS ({EDGES["road"]}), n AS (SELECT src AS v, dst AS u FROM e UNION ALL SELECT dst, src FROM e),
+    r AS (SELECT c_custkey AS v, c_custkey AS root, 0 AS d FROM (SELECT min(c_custkey) AS c_custkey FROM customer GROUP BY c_nationkey) q
+    UNION SELECT n.u, r.root, r.d + 1 FROM r JOIN n ON n.v = r.v WHERE r.d < 40), l AS (SELECT v, root, min(d) AS d FROM r WHERE v IN (SELECT v FROM n) GROUP BY ALL)
+    SELECT v AS vertex, root, CAST(d AS BIGINT) AS level, row_number() OVER (PARTITION BY root ORDER BY d, v) - 1 AS label FROM l""",
+)
 add("relabel_degree", lambda s, d: graphs.degree_rank(BUILD["part"](s, d)), _NEIGHBOURS.format(EDGES["part"]) + " SELECT v AS vertex, deg AS degree, row_number() OVER (ORDER BY deg DESC, v) - 1 AS label FROM d")
 
 
@@ -98,4 +152,11 @@ add(
     SELECT user_id, min(ts) AS start, count(*) AS n_events FROM h GROUP BY user_id, s""",
 )
 add("stream_append_final", capture.streamed_counters, f"SELECT date_trunc('day', ts) AS start, event_type, {_COUNT} FROM events GROUP BY 1, 2")
+add(
+    "stream_record_first",
+    lambda s, d: capture.streamed_record(chunks_of(s, d, "events").filter("snap_id < 3"), 3),
+    f"""SELECT stream_id, md5(content) AS digest, CAST(min(snap_id) AS BIGINT) AS snap_id, CAST(arg_min(pos, {{'s': snap_id, 'p': pos}}) AS BIGINT) AS pos
+    FROM ({WORK["events"].duck()}) i WHERE snap_id < 3 GROUP BY 1, 2""",
+)
+add("stream_deliveries", capture.deduplicated_counts, "SELECT event_type, count(*) AS n_events FROM events GROUP BY 1")
 add("codec_sizes", lambda s, d: lineage.codec_sizes(chunks_of(s, d, "orders")))

@@ -173,6 +173,28 @@ def label_plane(n: int = 5) -> Workload:
     )
 
 
+def facts(n: int = 7, layout: str = "row") -> Workload:
+    """Fact rows by ship date, zero before it: one 64-byte chunk per row, or a stream per column with four rows to a chunk.
+
+    Rows have no key: within an order they are placed by all their columns, 64 places to an order.
+    """
+    kinds = {"quantity": "l_quantity", "price": "l_extendedprice", "discount": "l_discount", "tax": "l_tax"}
+    number = "lpad(CAST(CAST(round({} * 100) AS BIGINT) AS STRING), 16, '0')"
+    shown = "CAST(r.l_shipdate AS DATE) <= c.cut"
+    ranked = f"""(SELECT l.*, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_shipdate, {", ".join(kinds.values())}, l_partkey, l_suppkey, l_linenumber) - 1 AS rn FROM {{lineitem}} l) r
+            CROSS JOIN (VALUES {cuts("1993-01-01", 365, n)}) c(snap_id, cut)"""
+    if layout == "row":
+        content = ", ".join(number.format(f"r.{c}") for c in kinds.values())
+        sql = f"""SELECT 'facts' AS stream_id, c.snap_id, r.l_orderkey * 64 + r.rn AS pos, CASE WHEN {shown} THEN concat({content}) ELSE repeat('0', 64) END AS content, 64 AS n_bytes FROM {ranked}"""
+    else:
+        value = " ".join(f"WHEN '{k}' THEN r.{c}" for k, c in kinds.items())
+        names = ", ".join(f"('{k}')" for k in kinds)
+        sql = f"""SELECT name AS stream_id, snap_id, l_orderkey * 16 + CAST(floor(place / 4) AS BIGINT) AS pos, {{BYTES}} AS content, 16 * count(*) AS n_bytes FROM
+            (SELECT k.name, c.snap_id, r.l_orderkey, r.rn AS place, CASE WHEN {shown} THEN {number.format(f"(CASE k.name {value} END)")} ELSE repeat('0', 16) END AS b
+            FROM {ranked} CROSS JOIN (VALUES {names}) k(name)) v GROUP BY name, snap_id, l_orderkey, CAST(floor(place / 4) AS BIGINT)"""
+    return Workload(sql, {"lineitem": ("lineitem", None)})
+
+
 def customers(n: int = 3, churn: bool = False) -> Workload:
     """A dimension that never changes, or changes everywhere."""
     mark = "CAST(c.snap_id AS STRING)" if churn else "'0'"

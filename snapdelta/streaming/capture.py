@@ -43,3 +43,47 @@ def streamed_counters(spark: SparkSession, sf_dir: str, length: str = "1 day") -
     query.awaitTermination()
     rows = spark.read.parquet(f"{where}/out")
     return rows.groupBy("start", "event_type").agg(F.sum("n_events").cast("long").alias("n_events"), F.sum("cents").cast("long").alias("cents"))
+
+
+def streamed_record(chunks: DataFrame, snaps: int) -> DataFrame:
+    """stream_id, digest, snap_id, pos: where each digest was first seen, kept as state of a stream of snapshots.
+
+    State is one small row per (stream, digest), spread by key; a trigger that finds digests known changes nothing.  Snapshots arrive as
+    files in their order; every micro-batch writes what changed to a folder of its own, which a repeated delivery replaces.
+    """
+    spark = chunks.sparkSession
+    where = f"{shared_root(spark)}/snapdelta/record-{uuid.uuid4().hex}"
+    leaves = chunks.select("stream_id", "snap_id", "pos", F.md5("content").alias("digest"))
+    source = spark.readStream.schema(leaves.schema).option("maxFilesPerTrigger", 1000).parquet(f"{where}/in/*")
+    state = source.groupBy("stream_id", "digest").agg(F.min(F.struct("snap_id", "pos")).alias("first"))
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{where}/out/batch={number}")
+
+    for k in range(snaps):
+        leaves.filter(F.col("snap_id") == k).write.parquet(f"{where}/in/{k:06d}")
+        query = state.writeStream.outputMode("update").foreachBatch(write).option("checkpointLocation", f"{where}/log").trigger(availableNow=True).start()
+        query.awaitTermination()
+    rows = spark.read.parquet(f"{where}/out").groupBy("stream_id", "digest").agg(F.min("first").alias("first"))
+    return rows.select("stream_id", "digest", F.col("first.snap_id").cast("long").alias("snap_id"), F.col("first.pos").alias("pos"))
+
+
+def deliveries(spark: SparkSession, path: str, schema, delay: str = "1 day") -> DataFrame:
+    """A stream of events without repeated deliveries: ids seen within ``delay`` of the watermark pass once."""
+    source = spark.readStream.schema(schema).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
+    return source.withWatermark("ts", delay).dropDuplicatesWithinWatermark(["event_id"])
+
+
+def deduplicated_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """event_type and n_events of a stream in which every event is delivered twice."""
+    where = f"{shared_root(spark)}/snapdelta/deliveries-{uuid.uuid4().hex}"
+    events = spark.read.parquet(f"{sf_dir}/events.parquet")
+    for copy in ("a", "b"):
+        events.write.parquet(f"{where}/in/{copy}")
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{where}/out/batch={number}")
+
+    once = deliveries(spark, f"{where}/in/*", events.schema, "3650 days")
+    once.writeStream.foreachBatch(write).option("checkpointLocation", f"{where}/log").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(f"{where}/out").groupBy("event_type").agg(F.count("*").alias("n_events"))
