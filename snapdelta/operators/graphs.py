@@ -168,6 +168,34 @@ def gdv_snapshots(edges: DataFrame, n: int, k: int = 4) -> DataFrame:
     )
 
 
+def gdv_buffers(edges: DataFrame, n: int, sizes: tuple[int, ...], k: int = 4, width: int = 73) -> DataFrame:
+    """chunk_size, stream_id, snap_id, pos, content, n_bytes: the vectors as one buffer per snapshot, cut into chunks of each size.
+
+    A buffer holds ``width`` counts of 4 bytes for each vertex in turn.  ``content`` lists the counts of a chunk that are not zero, by
+    their places: equal exactly where the bytes are equal, and empty for the many chunks of zeros, whose bytes never travel.
+    """
+    spark = edges.sparkSession
+    found = materialise(credits(edges, k), "credits")
+    top = found.agg(F.max("vertex")).first()[0]
+    row = materialise(numbered(found.select("vertex").distinct(), "vertex", "row"), "rows")
+    cells = row.count() * width
+    bucket = F.floor(F.col("root") * n / F.lit(top + 1)).cast("int")
+    counts = found.select("vertex", "orbit", "n", F.explode(F.sequence(bucket, F.lit(n - 1))).alias("snap_id")).groupBy("snap_id", "vertex", "orbit").agg(F.sum("n").alias("n"))
+    each = materialise(counts.join(row, "vertex").select("snap_id", (F.col("row") * width + F.col("orbit")).alias("cell"), "n"), "cells")
+    out = None
+    for size in sizes:
+        at = F.floor(F.col("cell") / (size // 4)).cast("long")
+        text = F.array_join(F.transform(F.array_sort(F.collect_list(F.struct((F.col("cell") % (size // 4)).alias("o"), "n"))), lambda x: F.concat_ws(":", x["o"].cast("string"), x["n"].cast("string"))), ",")
+        held = each.groupBy("snap_id", at.alias("pos")).agg(text.alias("content"))  # size / 4 entries at most
+        grid = spark.range(-(-4 * cells // size)).select(F.col("id").alias("pos"), F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias("snap_id"))
+        own = grid.join(held, ["snap_id", "pos"], "left").select(
+            F.lit(size).cast("long").alias("chunk_size"), F.lit("gdv").alias("stream_id"), "snap_id", "pos", F.coalesce("content", F.lit("")).alias("content"),
+            F.least(F.lit(size), 4 * cells - F.col("pos") * size).cast("long").alias("n_bytes"),
+        )
+        out = own if out is None else out.unionByName(own)
+    return out
+
+
 def event_mesh(events: DataFrame) -> DataFrame:
     """Each event and the user's previous one; even events also link to the latest earlier event of the next user (as-of)."""
     own = F.lag("event_id").over(Window.partitionBy("user_id").orderBy("ts", "event_id"))

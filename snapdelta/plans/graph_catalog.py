@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from snapdelta.operators import chunking, classify, graphs
 from snapdelta.plans import lineage
-from snapdelta.plans.catalog import WORK, chunks_of, table
+from snapdelta.plans.catalog import WORK, all_methods_sql, chunks_of, table
 from snapdelta.scratch import materialise
 from snapdelta.streaming import capture
 
@@ -134,6 +134,64 @@ def gdv_frequency(spark, sf_dir):
     return out
 
 
+def _totals(m):
+    rows = m.filter("snap_id > 0").groupBy("method").agg(F.sum("bytes_full").cast("long").alias("full"), F.sum("bytes_total").cast("long").alias("stored"), F.sum("n_entries").cast("long").alias("n_entries"))
+    return rows
+
+
+def gdv_sweep(spark, sf_dir, graph, n=5, sizes=(32, 64, 128, 256, 512), k=4):
+    """What every method stores of the vectors' buffers after the first snapshot, by chunk size."""
+    chunks = materialise(graphs.gdv_buffers(BUILD[graph](spark, sf_dir), n, sizes, k), "buffers")
+    out = None
+    for size in sizes:
+        rows = materialise(classify.classify(chunking.leaves(chunks.filter(F.col("chunk_size") == size))), "labels")
+        for m in lineage.METHODS:
+            own = _totals(lineage.manifest(rows, m)).select(F.lit(size).cast("long").alias("chunk_size"), "method", "full", "stored", "n_entries")
+            out = own if out is None else out.unionByName(own)
+    return out
+
+
+def _credits_sql(graph, n):
+    """WITH clause that ends with cells: snap_id, cell, n of every count that is not zero, and total: the number of cells."""
+    body = _NEIGHBOURS.format(EDGES[graph]) + _K4.partition("SELECT w AS vertex")[0]
+    return body + f""", cr AS (SELECT vs[1] AS root, w AS vertex, orbit, count(*) AS n FROM h JOIN (VALUES {_ORBITS}) o(k, m, top, own, orbit) ON o.k = len(vs) AND o.m = h.m AND o.top = h.top AND o.own = h.own GROUP BY ALL),
+    rw AS (SELECT vertex, row_number() OVER (ORDER BY vertex) - 1 AS r FROM (SELECT DISTINCT vertex FROM cr) q), mx AS (SELECT max(vertex) + 1 AS top FROM rw),
+    cells AS (SELECT s.k AS snap_id, rw.r * 73 + cr.orbit AS cell, CAST(sum(n) AS BIGINT) AS n FROM cr JOIN rw USING (vertex), mx, (SELECT unnest(range({n})) AS k) s WHERE s.k >= floor(cr.root * {n} / mx.top) GROUP BY ALL),
+    total AS (SELECT count(*) * 73 AS t FROM rw)"""
+
+
+def _buffer_sql(graph, n, size):
+    c = size // 4
+    return f"""SELECT 'gdv' AS stream_id, g.snap_id, g.pos, coalesce(x.content, '') AS content, least({size}, 4 * g.t - g.pos * {size}) AS n_bytes FROM
+    (WITH z AS ({_credits_sql(graph, n)} SELECT * FROM total) SELECT z.t, p.pos, s.snap_id FROM z, unnest(range(CAST(ceil(4.0 * z.t / {size}) AS BIGINT))) p(pos), unnest(range({n})) s(snap_id)) g LEFT JOIN
+    ({_credits_sql(graph, n)} SELECT snap_id, cell // {c} AS pos, string_agg(cell % {c} || ':' || n, ',' ORDER BY cell) AS content FROM cells GROUP BY ALL) x USING (snap_id, pos)"""
+
+
+def _sweep_sql(graph, n=5, sizes=(32, 64, 128, 256, 512)):
+    parts = [
+        f"SELECT * FROM ({all_methods_sql(_buffer_sql(graph, n, z))} SELECT CAST({z} AS BIGINT) AS chunk_size, method, CAST(sum(bytes_full) AS BIGINT) AS \"full\", CAST(sum(bytes_total) AS BIGINT) AS stored, "
+        "CAST(sum(n_entries) AS BIGINT) AS n_entries FROM man WHERE snap_id > 0 GROUP BY method)"
+        for z in sizes
+    ]
+    return " UNION ALL ".join(parts)
+
+
+for _name in ("race", "mesh", "road", "part"):
+    add(f"gdv_sweep_{_name}", lambda s, d, k=_name: gdv_sweep(s, d, k), _sweep_sql(_name) if _name != "part" else None)
+
+
+def gdv_codecs(spark, sf_dir):
+    """Each snapshot of the vectors compressed on its own, for series of 5, 10 and 20: what codecs store after the first."""
+    out = None
+    for n in (5, 10, 20):
+        rows = graphs.gdv_snapshots(BUILD["race"](spark, sf_dir), n).withColumn("content", F.concat("content", F.lit("0" * (8 * 58))))
+        own = lineage.codec_sizes(rows, hexed=True).filter("snap_id > 0").groupBy("codec").agg(F.sum("n_bytes").cast("long").alias("full"), F.sum("stored").cast("long").alias("stored"))
+        own = own.withColumn("n", F.lit(n))
+        out = own if out is None else out.unionByName(own)
+    return out
+
+
+add("gdv_codecs", gdv_codecs)
 add("gdv_snapshots_delta", gdv_frequency)
 
 # Time windows in batch form and a stream that must agree ------------------------------------------------------------
