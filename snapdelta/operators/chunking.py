@@ -19,9 +19,10 @@ def chunk(df: DataFrame, column: str, size: int, keys: list[str], guard: bool =
     """
     if guard:
         check_chunk_size(size)
-    rows = df.select(*keys, F.hex(column).alias("__hex")).withColumn("__n", F.ceil(F.length("__hex") / (2 * size)).cast("long"))
+    rows = df.select(*keys, F.col(column).cast("binary").alias("__bytes")).withColumn("__n", n_chunks(F.length("__bytes"), size))
     rows = rows.filter("__n > 0").withColumn("pos", F.explode(F.sequence(F.lit(0).cast("long"), F.col("__n") - 1)))
-    content = F.substring(F.col("__hex"), (F.col("pos") * (2 * size) + 1).cast("int"), F.lit(2 * size))
+    # A slice of bytes costs its own length at any offset; a slice of text is counted from the start.
+    content = F.hex(F.substring(F.col("__bytes"), (F.col("pos") * size + 1).cast("int"), F.lit(size)))
     return rows.select(*keys, "pos", content.alias("content")).withColumn("n_bytes", (F.length("content") / 2).cast("long"))
 
 

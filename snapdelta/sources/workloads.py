@@ -29,11 +29,24 @@ def numbers(n: int) -> str:
 #: places where the two engines spell things differently: Spark, DuckDB
 DIALECT = {
     "ONE": ("0", "1"),
-    "JOINED": ("hex(listagg(t.text, '\n') WITHIN GROUP (ORDER BY t.turn))", "hex(string_agg(t.text, chr(10) ORDER BY t.turn))"),
+    "JOINED": ("CAST(listagg(t.text, '\n') WITHIN GROUP (ORDER BY t.turn) AS BINARY)", "hex(string_agg(t.text, chr(10) ORDER BY t.turn))"),
     "BYTES": ("listagg(b, '') WITHIN GROUP (ORDER BY place)", "string_agg(b, '' ORDER BY place)"),
 }
 
 
+
+def spell(text: str, spark: bool) -> str:
+    """Buffers ``h`` and their chunks: bytes in Spark, where a slice costs its own length at any offset; hex text in DuckDB.
+
+    ``{RAW e}`` is the buffer of a string, ``{COUNT z}`` the number of its chunks of z bytes, ``{CUT z}`` the hex text of chunk k.
+    """
+    unit = 1 if spark else 2
+    piece = lambda m: f"substring(h, CAST(k * {unit * int(m[1])} + 1 AS INT), {unit * int(m[1])})"
+    text = re.sub(r"\{RAW ([^}]*)\}", r"CAST(\1 AS BINARY)" if spark else r"hex(\1)", text)
+    text = re.sub(r"\{CUT (\d+)\}", lambda m: f"hex({piece(m)})" if spark else piece(m), text)
+    return re.sub(r"\{COUNT (\d+)\}", lambda m: f"ceil(length(h) / {float(unit * int(m[1]))})", text)
+
+
 @dataclass(frozen=True)
 class Workload:
     """SQL over ``tables``; a table named with a key is numbered by it (column ``pos``, from 0)."""
@@ -50,14 +63,14 @@ class Workload:
                 df = df.selectExpr(*self.projections[name].split("; ")).distinct()
             frames[name] = numbered(df, key) if key else df
         text = re.sub(
-            r"\{EXPLODE ([^}]*)\}", r"LATERAL VIEW explode(CASE WHEN \1 > 0 THEN sequence(0L, CAST(\1 AS BIGINT) - 1) END) ex AS k", self.sql
+            r"\{EXPLODE ([^}]*)\}", r"LATERAL VIEW explode(CASE WHEN \1 > 0 THEN sequence(0L, CAST(\1 AS BIGINT) - 1) END) ex AS k", spell(self.sql, True)
         )
         for name, (own, _) in DIALECT.items():
             text = text.replace("{" + name + "}", own)
         return spark.sql(text, **frames).select("stream_id", F.col("snap_id").cast("int").alias("snap_id"), F.col("pos").cast("long").alias("pos"), "content", F.col("n_bytes").cast("long").alias("n_bytes"))
 
     def duck(self) -> str:
-        text = re.sub(r"\{EXPLODE ([^}]*)\}", r", unnest(range(CAST(\1 AS BIGINT))) ex(k)", self.sql)
+        text = re.sub(r"\{EXPLODE ([^}]*)\}", r", unnest(range(CAST(\1 AS BIGINT))) ex(k)", spell(self.sql, False))
         for name, (_, own) in DIALECT.items():
             text = text.replace("{" + name + "}", own)
         for name, (table, key) in self.tables.items():
@@ -106,39 +119,36 @@ def event_counters(n: int = 8, days: int = 4, start: str = "2024-01-01") -> Work
 
 
 def document_corpus(n: int = 5, size: int = 64, parts: int = 8) -> Workload:
-    """Growing corpus in ``parts`` streams: slots of 2,048 chunks per document hold its bytes in hex, zero-padded; cuts by id."""
-    w = 2 * size
+    """Growing corpus in ``parts`` streams: slots of 2^20 chunks per document hold its bytes in hex, zero-padded; cuts by id."""
     return Workload(
-        f"""SELECT concat('part', CAST(part AS STRING)) AS stream_id, snap_id, slot * 4096 + k AS pos,
-            rpad(substring(h, CAST(k * {w} + 1 AS INT), {w}), {w}, '0') AS content, {size} AS n_bytes FROM
-            (SELECT d.pos % {parts} AS part, CAST(floor(d.pos / {parts}) AS BIGINT) AS slot, hex(d.text) AS h, c.snap_id FROM {{documents}} d
-            CROSS JOIN (VALUES {numbers(n)}) c(snap_id) WHERE d.pos % {n} <= c.snap_id) v {{EXPLODE ceil(length(h) / {float(w)})}}""",
+        f"""SELECT concat('part', CAST(part AS STRING)) AS stream_id, snap_id, slot * 1048576 + k AS pos,
+            rpad({{CUT {size}}}, {2 * size}, '0') AS content, {size} AS n_bytes FROM
+            (SELECT d.pos % {parts} AS part, CAST(floor(d.pos / {parts}) AS BIGINT) AS slot, {{RAW d.text}} AS h, c.snap_id FROM {{documents}} d
+            CROSS JOIN (VALUES {numbers(n)}) c(snap_id) WHERE d.pos % {n} <= c.snap_id) v {{EXPLODE {{COUNT {size}}}}}""",
         {"documents": ("documents", "doc_id")},
     )
 
 
 def pages_crawl(n: int = 4, size: int = 64) -> Workload:
     """Crawl: one stream per 32 pages; in every re-crawl each tenth page is edited."""
-    w = 2 * size
     return Workload(
         f"""SELECT concat('site', CAST(site AS STRING)) AS stream_id, snap_id, slot * 65536 + k AS pos,
-            rpad(substring(h, CAST(k * {w} + 1 AS INT), {w}), {w}, '0') AS content, {size} AS n_bytes FROM
+            rpad({{CUT {size}}}, {2 * size}, '0') AS content, {size} AS n_bytes FROM
             (SELECT CAST(floor(p.pos / 32) AS BIGINT) AS site, p.pos % 32 AS slot, c.snap_id,
-            hex(CASE WHEN c.snap_id > 0 AND p.pos % 10 = c.snap_id THEN replace(p.html, '<p>', '<p>edited ') ELSE p.html END) AS h
-            FROM {{pages}} p CROSS JOIN (VALUES {numbers(n)}) c(snap_id)) v {{EXPLODE ceil(length(h) / {float(w)})}}""",
+            {{RAW CASE WHEN c.snap_id > 0 AND p.pos % 10 = c.snap_id THEN replace(p.html, '<p>', '<p>edited ') ELSE p.html END}} AS h
+            FROM {{pages}} p CROSS JOIN (VALUES {numbers(n)}) c(snap_id)) v {{EXPLODE {{COUNT {size}}}}}""",
         {"pages": ("pages", "page_id")},
     )
 
 
 def transcripts(n: int = 8, size: int = 64) -> Workload:
     """Transcripts: one stream per conversation, one snapshot per turn; buffers only grow."""
-    w = 2 * size
     return Workload(
-        f"""SELECT concat('conv', CAST(conv_id AS STRING)) AS stream_id, snap_id, k AS pos, substring(h, CAST(k * {w} + 1 AS INT), {w}) AS content,
-            CAST(length(substring(h, CAST(k * {w} + 1 AS INT), {w})) / 2 AS BIGINT) AS n_bytes FROM
+        f"""SELECT concat('conv', CAST(conv_id AS STRING)) AS stream_id, snap_id, k AS pos, {{CUT {size}}} AS content,
+            CAST(length({{CUT {size}}}) / 2 AS BIGINT) AS n_bytes FROM
             (SELECT v.conv_id, c.snap_id, array_to_string_agg AS h FROM (SELECT conv_id, s.snap_id AS upto, {{JOINED}} AS array_to_string_agg
             FROM {{conversations}} t CROSS JOIN (VALUES {numbers(n)}) s(snap_id) WHERE t.turn <= s.snap_id GROUP BY conv_id, s.snap_id
-            HAVING max(t.turn) = s.snap_id) v JOIN (VALUES {numbers(n)}) c(snap_id) ON c.snap_id = v.upto) x {{EXPLODE ceil(length(h) / {float(w)})}}""",
+            HAVING max(t.turn) = s.snap_id) v JOIN (VALUES {numbers(n)}) c(snap_id) ON c.snap_id = v.upto) x {{EXPLODE {{COUNT {size}}}}}""",
         {"conversations": ("conversations", None)},
     )
 
@@ -207,11 +217,10 @@ def customers(n: int = 3, churn: bool = False) -> Workload:
 
 def cross_corpus(size: int = 64) -> Workload:
     """Benchmark items as snapshot 0 and documents as snapshot 1: passages found again are moved chunks only where they are aligned."""
-    w = 2 * size
     return Workload(
-        f"""SELECT 'cross' AS stream_id, snap_id, slot * 4096 + k AS pos, rpad(substring(h, CAST(k * {w} + 1 AS INT), {w}), {w}, '0') AS content, {size} AS n_bytes FROM
-            (SELECT 0 AS snap_id, CAST(b.pos AS BIGINT) AS slot, hex(b.text) AS h FROM {{benchmark}} b UNION ALL
-            SELECT 1 AS snap_id, CAST(d.pos AS BIGINT) AS slot, hex(d.text) AS h FROM {{documents}} d) v {{EXPLODE ceil(length(h) / {float(w)})}}""",
+        f"""SELECT 'cross' AS stream_id, snap_id, slot * 1048576 + k AS pos, rpad({{CUT {size}}}, {2 * size}, '0') AS content, {size} AS n_bytes FROM
+            (SELECT 0 AS snap_id, CAST(b.pos AS BIGINT) AS slot, {{RAW b.text}} AS h FROM {{benchmark}} b UNION ALL
+            SELECT 1 AS snap_id, CAST(d.pos AS BIGINT) AS slot, {{RAW d.text}} AS h FROM {{documents}} d) v {{EXPLODE {{COUNT {size}}}}}""",
         {"benchmark": ("benchmark", "item_id"), "documents": ("documents", "doc_id")},
     )
 
