@@ -1,9 +1,9 @@
-"""Mixing sources to target weights by a low-discrepancy schedule of equal-token blocks.
+"""Mixing sources to target weights by a low-discrepancy schedule of words.
 
-Each source's documents are shuffled by a hash and laid end to end; the stream is cut into blocks of equal
-tokens.  Slot i of the schedule takes the point frac(i * golden ratio) through the cumulative target weights to a
-source, slots are ranked within their source, and the k-th slot takes block k of the source, starting over at the end
-of the stream.  Every prefix of the schedule is close to the weights.
+Each source's documents are shuffled by a hash and laid end to end; the stream starts over at its end.  Word j of a
+source whose share is n words stands at (j + 1/2) / n of the schedule, so every prefix is within a word of each source's
+weight, and the whole schedule takes the first n words of the repeated stream.  That is computed in closed form, without
+a table of slots, so what a source takes differs from its target by less than a word at any size.
 
 Sources by code point, null last, weigh 3, 1, 2, repeating, and share ``budget`` times all tokens; no source
 goes beyond ``max_epochs`` times its own size, what is beyond is shared again by weight.
@@ -21,11 +21,9 @@ from pyspark.sql.window import Window
 from snapdelta.llm.rules import SPACES
 from snapdelta.scratch import materialise
 
-GOLDEN = 0.6180339887498949
 WEIGHTS = (3, 1, 2)
 BUDGET = 1.5
 MAX_EPOCHS = 2
-N_SLOTS = 1 << 19
 CELL_ROWS = 20_000
 
 
@@ -54,52 +52,24 @@ def source_targets(sizes: DataFrame, budget: float = BUDGET, max_epochs: int = M
     return s.select("source", "index", "source_size", target.alias("target"))
 
 
-def schedule(targets: DataFrame, block: int, n_slots: int = N_SLOTS, max_epochs: int = MAX_EPOCHS) -> DataFrame:
-    """index, block, uses: how often the schedule takes each block of each source.
+def shares(targets: DataFrame, max_epochs: int = MAX_EPOCHS) -> DataFrame:
+    """``targets`` with share: the whole words a source takes, rounded along the running sum so that the total is kept."""
+    by_index = Window.partitionBy(F.lit(0)).orderBy("index")
+    run = F.floor(F.sum("target").over(by_index.rowsBetween(Window.unboundedPreceding, 0)) + 0.5)
+    s = targets.withColumn("run", run.cast("long"))
+    share = F.col("run") - F.lag("run", 1, 0).over(by_index)
+    return s.withColumn("share", F.least(share, max_epochs * F.col("source_size"))).drop("run")
 
-    The number of slots is a parameter, so this table and the ranking of slots have a fixed bound.
-    """
-    spark = targets.sparkSession
-    every = Window.partitionBy(F.lit(0))
-    run = F.sum("target").over(every.orderBy("index").rowsBetween(Window.unboundedPreceding, 0))
-    total = F.sum("target").over(every)
-    arcs = targets.withColumns({"to": run / total, "from": (run - F.col("target")) / total}).filter("target > 0")
-    arcs = arcs.select("index", "from", "to", "source_size")
-    point = F.col("id") * F.lit(GOLDEN)
-    slots = spark.range(n_slots, numPartitions=8).select("id", (point - F.floor(point)).alias("at"))
-    # The source of a point: the arc that begins last before it.
-    marks = arcs.select("index", F.col("from").alias("at"), F.lit(-1).cast("long").alias("id"), "source_size").unionByName(
-        slots.select(F.lit(None).cast("long").alias("index"), "at", "id", F.lit(None).cast("long").alias("source_size"))
-    )
-    before = every.orderBy("at", "id").rowsBetween(Window.unboundedPreceding, 0)
-    chosen = (
-        marks.withColumn("arc", F.last(F.when(F.col("id") < 0, F.struct("index", "source_size")), ignorenulls=True).over(before))
-        .filter("id >= 0")
-        .select(F.col("arc.index").alias("index"), F.col("arc.source_size").alias("source_size"), "id")
-    )
-    rank = F.row_number().over(Window.partitionBy("index").orderBy("id")) - 1
-    blocks = F.ceil(F.col("source_size") / block)
-    return (
-        chosen.withColumn("rank", rank)
-        .filter(F.col("rank") < max_epochs * blocks)
-        .groupBy("index", (F.col("rank") % blocks).alias("block"))
-        .agg(F.count("*").alias("uses"))
-    )
 
-
-def mix(docs: DataFrame, budget: float = BUDGET, max_epochs: int = MAX_EPOCHS, n_slots: int = N_SLOTS) -> DataFrame:
+def mix(docs: DataFrame, budget: float = BUDGET, max_epochs: int = MAX_EPOCHS) -> DataFrame:
     """doc_id, print (hash of the text), source, size, source_size, target and taken of every row."""
     rows = docs.select("doc_id", "source", n_words(F.col("text")).alias("size"), F.xxhash64("text").alias("print"))
     rows = materialise(rows.withColumn("row", F.monotonically_increasing_id()), "mix-rows")
-    targets = materialise(source_targets(rows, budget, max_epochs), "mix-targets")
-    facts = targets.agg(F.coalesce(F.sum("target"), F.lit(0.0))).first()[0]
-    n = rows.count()
-    block = max(1, int(-(-facts // n_slots)))
-    slots = max(1, int(-(-facts // block)))
-    parts = max(1, n // CELL_ROWS)
+    targets = materialise(shares(source_targets(rows, budget, max_epochs), max_epochs), "mix-targets")
+    parts = max(1, rows.count() // CELL_ROWS)
 
     keyed = rows.join(targets, rows["source"].eqNullSafe(targets["source"])).select(
-        "doc_id", "print", rows["source"], "size", "row", "index", "source_size", "target", F.xxhash64(F.lit("mix"), "doc_id", "print").alias("order")
+        "doc_id", "print", rows["source"], "size", "row", "index", "source_size", "target", "share", F.xxhash64(F.lit("mix"), "doc_id", "print").alias("order")
     )
     # Shuffled order in two steps, so that a hot source is sorted in parts: parts of a source, then rows of a part.
     keyed = keyed.withColumn("part", F.pmod(F.shiftright("order", 20), F.lit(parts)))
@@ -109,21 +79,10 @@ def mix(docs: DataFrame, budget: float = BUDGET, max_epochs: int = MAX_EPOCHS, n
     inside = Window.partitionBy("index", "part").orderBy("order", "size", "doc_id", "row").rowsBetween(Window.unboundedPreceding, 0)
     laid = keyed.withColumn("end", F.sum("size").over(inside)).join(sums, ["index", "part"])
     laid = laid.withColumn("end", F.col("base") + F.col("end")).withColumn("begin", F.col("end") - F.col("size"))
-    laid = materialise(laid.select("doc_id", "print", "source", "size", "row", "index", "source_size", "target", "begin", "end"), "mix-laid")
-
-    lot = F.lit(block).cast("long")
-    pieces = laid.filter("size > 0").select(
-        "row", "index", "begin", "end", F.explode(F.sequence(F.floor(F.col("begin") / lot), F.floor((F.col("end") - 1) / lot))).alias("block")
-    )
-    length = F.least("end", (F.col("block") + 1) * lot) - F.greatest("begin", F.col("block") * lot)
-    taken = (
-        pieces.join(schedule(targets, block, slots, max_epochs), ["index", "block"])
-        .groupBy("row")
-        .agg(F.sum(length * F.col("uses")).cast("long").alias("taken"))
-    )
-    return laid.join(taken, "row", "left").select(
-        "doc_id", "print", "source", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken")
-    )
+    whole = F.greatest("source_size", F.lit(1))
+    rounds = F.floor(F.col("share") / whole).cast("long")
+    taken = F.col("size") * rounds + F.greatest(F.lit(0), F.least("end", F.col("share") - rounds * whole) - F.col("begin"))
+    return laid.select("doc_id", "print", "source", "size", "source_size", "target", taken.cast("long").alias("taken"))
 
 
 def draw(docs: DataFrame, budget: float = BUDGET, max_epochs: int = MAX_EPOCHS) -> DataFrame:

@@ -68,6 +68,18 @@ def test_mix_odd_rows(spark):
     assert mixing.mix(df.limit(0)).count() == 0
 
 
+def test_mix_small_sources(spark):
+    # 1.5 million words in two sources beside sources of 1, 3 and 60 words: all meet their targets to the word.
+    sizes = {"a": [1500] * 400, "b": [1500] * 600, "c": [1], "d": [1, 0, 2], "e": [20, 40]}
+    df = spark.createDataFrame([(f"{s}{i}", s, " ".join(["w"] * n)) for s, own in sizes.items() for i, n in enumerate(own)], "doc_id string, source string, text string")
+    rows = mixing.mix(df).collect()
+    want = plain.targets({s: sum(own) for s, own in sizes.items()})
+    for s in sizes:
+        own = [r for r in rows if r.source == s]
+        assert abs(sum(r.taken for r in own) - want[s]) < 1 and all(r.taken <= 2 * r["size"] for r in own)
+    assert sum(r.taken for r in rows) == pytest.approx(sum(want.values()), abs=1)
+
+
 def test_secrets(spark, sf, docs):
     got = {r.doc_id: tuple(r)[1:5] for r in queries.op6_secrets(spark, sf).collect()}
     assert got == {d.doc_id: plain.secret_spans(d.text) for d in docs}
