@@ -152,7 +152,7 @@ def gdv(edges: DataFrame, k: int = 5) -> DataFrame:
     return credits(edges, k).groupBy("vertex", "orbit").agg(F.sum("n").cast("long").alias("n"))
 
 
-def gdv_snapshots(edges: DataFrame, n: int, k: int = 4) -> DataFrame:
+def gdv_snapshots(edges: DataFrame, n: int, k: int = 5) -> DataFrame:
     """stream_id, snap_id, pos, content, n_bytes: vectors after the roots of each of n equal ranges, one chunk per vertex."""
     found = materialise(credits(edges, k), "credits")
     top = found.agg(F.max("vertex")).first()[0]
@@ -168,7 +168,7 @@ def gdv_snapshots(edges: DataFrame, n: int, k: int = 4) -> DataFrame:
     )
 
 
-def gdv_buffers(edges: DataFrame, n: int, sizes: tuple[int, ...], k: int = 4, width: int = 73) -> DataFrame:
+def gdv_buffers(edges: DataFrame, n: int, sizes: tuple[int, ...], k: int = 5, width: int = 73) -> DataFrame:
     """chunk_size, stream_id, snap_id, pos, content, n_bytes: the vectors as one buffer per snapshot, cut into chunks of each size.
 
     A buffer holds ``width`` counts of 4 bytes for each vertex in turn.  ``content`` lists the counts of a chunk that are not zero, by

@@ -123,11 +123,11 @@ add(
 add("relabel_degree", lambda s, d: graphs.degree_rank(BUILD["part"](s, d)), _NEIGHBOURS.format(EDGES["part"]) + " SELECT v AS vertex, deg AS degree, row_number() OVER (ORDER BY deg DESC, v) - 1 AS label FROM d")
 
 
-def gdv_frequency(spark, sf_dir):
-    """Stored bytes of all methods over vectors captured 5, 10 and 20 times."""
+def gdv_frequency(spark, sf_dir, graph="race"):
+    """Stored bytes of all methods over vectors of all two- to five-vertex graphlets captured 5, 10 and 20 times."""
     out = None
     for n in (5, 10, 20):
-        rows = materialise(classify.classify(chunking.leaves(graphs.gdv_snapshots(BUILD["race"](spark, sf_dir), n))), "labels")
+        rows = materialise(classify.classify(chunking.leaves(graphs.gdv_snapshots(BUILD[graph](spark, sf_dir), n))), "labels")
         for m in lineage.METHODS:
             own = lineage.dedup_ratio(lineage.manifest(rows, m)).withColumn("n", F.lit(n))
             out = own if out is None else out.unionByName(own)
@@ -177,14 +177,17 @@ def _sweep_sql(graph, n=5, sizes=(32, 64, 128, 256, 512)):
 
 
 for _name in ("race", "mesh", "road", "part"):
-    add(f"gdv_sweep_{_name}", lambda s, d, k=_name: gdv_sweep(s, d, k), _sweep_sql(_name) if _name != "part" else None)
+    add(f"gdv_sweep_{_name}", lambda s, d, k=_name: gdv_sweep(s, d, k, k=5 if k == "part" else 4), _sweep_sql(_name) if _name != "part" else None)
+    # The whole workload: all two- to five-vertex graphlets, which SQL cannot follow.
+    for _n in (5, 10, 20):
+        add(f"gdv_sweep5_{_name}_n{_n}", lambda s, d, k=_name, n=_n: gdv_sweep(s, d, k, n, k=5))
 
 
-def gdv_codecs(spark, sf_dir):
-    """Each snapshot of the vectors compressed on its own, for series of 5, 10 and 20: what codecs store after the first."""
+def gdv_codecs(spark, sf_dir, graph="race"):
+    """Each snapshot of the two- to five-vertex vectors compressed on its own, for series of 5, 10 and 20: what codecs store after the first."""
     out = None
     for n in (5, 10, 20):
-        rows = graphs.gdv_snapshots(BUILD["race"](spark, sf_dir), n).withColumn("content", F.concat("content", F.lit("0" * (8 * 58))))
+        rows = graphs.gdv_snapshots(BUILD[graph](spark, sf_dir), n)
         own = lineage.codec_sizes(rows, hexed=True).filter("snap_id > 0").groupBy("codec").agg(F.sum("n_bytes").cast("long").alias("full"), F.sum("stored").cast("long").alias("stored"))
         own = own.withColumn("n", F.lit(n))
         out = own if out is None else out.unionByName(own)
@@ -193,6 +196,9 @@ def gdv_codecs(spark, sf_dir):
 
 add("gdv_codecs", gdv_codecs)
 add("gdv_snapshots_delta", gdv_frequency)
+for _name in ("mesh", "road", "part"):
+    add(f"gdv_codecs_{_name}", lambda s, d, k=_name: gdv_codecs(s, d, k))
+    add(f"gdv_snapshots_delta_{_name}", lambda s, d, k=_name: gdv_frequency(s, d, k))
 
 # Time windows in batch form and a stream that must agree ------------------------------------------------------------
 _COUNT = "count(*) AS n_events, CAST(sum(round(value * 100)) AS BIGINT) AS cents"

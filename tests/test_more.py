@@ -1,3 +1,4 @@
+import itertools
 import os
 import tempfile
 
@@ -63,6 +64,24 @@ def test_buffers(spark):
     assert cells == want
 
 
+def test_snapshots_of_five_vertices(spark):
+    """By default vectors hold all 73 counts; the five-vertex ones add up to the connected sets of five that hold the vertex."""
+    edges = [(0, 1), (1, 2), (2, 3), (3, 4), (0, 4), (4, 5), (5, 6), (3, 5)]
+
+    def connected(vs):
+        seen = [vs[0]]
+        for v in seen:
+            seen += [u for u in vs if u not in seen and ((u, v) in edges or (v, u) in edges)]
+        return len(seen) == len(vs)
+
+    sets = [vs for vs in itertools.combinations(range(7), 5) if connected(vs)]
+    rows = graphs.gdv_snapshots(spark.createDataFrame(edges, "src long, dst long"), 2).filter("snap_id = 1").collect()
+    assert len(rows) == 7 and {r.n_bytes for r in rows} == {4 * 73}
+    for r in rows:
+        counts = [int(r.content[8 * o : 8 * o + 8], 16) for o in range(73)]
+        assert sum(counts[15:]) == sum(r.pos in vs for vs in sets)
+
+
 @pytest.mark.parametrize("asynchronous", [True, False])
 def test_tiers(spark, asynchronous):
     with tempfile.TemporaryDirectory() as folder:
