@@ -54,6 +54,11 @@ def chunks_of(spark: SparkSession, sf_dir: str, work: str) -> DataFrame:
     return WORK[work].spark(spark, sf_dir)
 
 
+def n_snaps(chunks: DataFrame) -> int:
+    """How many snapshots a series has; they count from 0."""
+    return chunks.agg(F.coalesce(F.max("snap_id") + 1, F.lit(0))).first()[0]
+
+
 def labelled(spark: SparkSession, sf_dir: str, work: str, **options: str) -> DataFrame:
     return classify.classify(chunking.leaves(chunks_of(spark, sf_dir, work)), **options)
 

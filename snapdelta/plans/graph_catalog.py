@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from snapdelta.operators import chunking, classify, graphs
 from snapdelta.plans import lineage
-from snapdelta.plans.catalog import WORK, all_methods_sql, chunks_of, table
+from snapdelta.plans.catalog import WORK, all_methods_sql, chunks_of, n_snaps, table
 from snapdelta.scratch import materialise
 from snapdelta.streaming import capture
 
@@ -216,11 +216,18 @@ add(
     SELECT user_id, min(ts) AS start, count(*) AS n_events FROM h GROUP BY user_id, s""",
 )
 add("stream_append_final", capture.streamed_counters, f"SELECT date_trunc('day', ts) AS start, event_type, {_COUNT} FROM events GROUP BY 1, 2")
+
+
+def stream_record(spark, sf_dir):
+    chunks = chunks_of(spark, sf_dir, "events")
+    return capture.streamed_record(chunks, n_snaps(chunks))
+
+
 add(
     "stream_record_first",
-    lambda s, d: capture.streamed_record(chunks_of(s, d, "events").filter("snap_id < 3"), 3),
+    stream_record,
     f"""SELECT stream_id, md5(content) AS digest, CAST(min(snap_id) AS BIGINT) AS snap_id, CAST(arg_min(pos, {{'s': snap_id, 'p': pos}}) AS BIGINT) AS pos
-    FROM ({WORK["events"].duck()}) i WHERE snap_id < 3 GROUP BY 1, 2""",
+    FROM ({WORK["events"].duck()}) i GROUP BY 1, 2""",
 )
 add("stream_deliveries", capture.deduplicated_counts, "SELECT event_type, count(*) AS n_events FROM events GROUP BY 1")
 add("codec_sizes", lambda s, d: lineage.codec_sizes(chunks_of(s, d, "orders")))

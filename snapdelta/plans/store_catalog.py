@@ -11,13 +11,12 @@ from snapdelta.plans import catalog, oracles
 from snapdelta.scratch import shared_root
 from snapdelta.sources.store import Store
 
-N = 4
 
-
-def built(spark: SparkSession, sf_dir: str, work: str, n: int = N) -> Store:
+def built(spark: SparkSession, sf_dir: str, work: str) -> Store:
+    """A store of all snapshots of the workload."""
     store = Store(spark, f"{shared_root(spark)}/snapdelta/store-{uuid.uuid4().hex}")
     chunks = catalog.chunks_of(spark, sf_dir, work)
-    for k in range(n):
+    for k in range(catalog.n_snaps(chunks)):
         store.append(chunks.filter(F.col("snap_id") == k), k)
     return store
 
@@ -34,7 +33,7 @@ def _forked(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _rebased(spark: SparkSession, sf_dir: str) -> DataFrame:
-    store = built(spark, sf_dir, "events", 3)
+    store = built(spark, sf_dir, "events")
     return digests(store.rebase(2, store.path + "-base").restore())
 
 
@@ -50,12 +49,12 @@ QUERIES = {
     "vacuum_kept": lambda s, d: built(s, d, "vectors_negated").needed([3]),
 }
 ORACLES = {
-    "store_append_each": _image("vectors_rotated", f"snap_id < {N}"),
-    "store_manifest": oracles.manifest_cte(catalog.WORK["events"].duck(), "tree") + f" SELECT stream_id, snap_id, n_entries, bytes_payload, bytes_meta FROM man WHERE snap_id < {N}",
+    "store_append_each": _image("vectors_rotated", "TRUE"),
+    "store_manifest": oracles.manifest_cte(catalog.WORK["events"].duck(), "tree") + " SELECT stream_id, snap_id, n_entries, bytes_payload, bytes_meta FROM man",
     "fork_restore": _image("vectors_swapped", "snap_id <= 2", "'other'"),
     "rebase_restore": _image("events", "snap_id = 2", snap="0::BIGINT"),
     "vacuum_kept": oracles.labels(catalog.WORK["vectors_negated"].duck())
     + """, owner AS (SELECT stream_id, pos, max_by(CASE WHEN label = 'FIRST' THEN snap_id ELSE os END, snap_id) AS s, max_by(CASE WHEN label = 'FIRST' THEN pos ELSE op END, snap_id) AS p FROM lab WHERE snap_id <= 3 AND label <> 'FIXED' GROUP BY ALL),
-    u AS (SELECT DISTINCT stream_id, s AS snap_id, p FROM owner), st AS (SELECT stream_id, snap_id, count(*) AS n FROM lab WHERE label = 'FIRST' AND snap_id <= 3 GROUP BY ALL)
+    u AS (SELECT DISTINCT stream_id, s AS snap_id, p FROM owner), st AS (SELECT stream_id, snap_id, count(*) AS n FROM lab WHERE label = 'FIRST' GROUP BY ALL)
     SELECT st.stream_id, st.snap_id, count(u.p) AS n_needed, any_value(st.n) AS n_stored FROM st LEFT JOIN u USING (stream_id, snap_id) GROUP BY ALL""",
 }

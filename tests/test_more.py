@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from snapdelta.functions.murmur import murmur128, with_murmur128
 from snapdelta.operators import classify, graphs
 from snapdelta.operators.nearest import nearest
+from snapdelta.plans import graph_catalog, store_catalog
 from snapdelta.sources.tiers import TieredSink
 from snapdelta.streaming import capture
 from tests import test_engine
@@ -82,6 +83,14 @@ def test_snapshots_of_five_vertices(spark):
         assert sum(counts[15:]) == sum(r.pos in vs for vs in sets)
 
 
+def test_whole_series(spark, sf):
+    """The streamed record and the store hold all snapshots of their workloads."""
+    seen = {r[0] for r in graph_catalog.QUERIES["stream_record_first"](spark, sf).select("snap_id").distinct().collect()}
+    assert seen == set(range(8))
+    kept = {r[0] for r in store_catalog.QUERIES["store_append_each"](spark, sf).select("snap_id").distinct().collect()}
+    assert kept == set(range(5))
+
+
 @pytest.mark.parametrize("asynchronous", [True, False])
 def test_tiers(spark, asynchronous):
     with tempfile.TemporaryDirectory() as folder:
