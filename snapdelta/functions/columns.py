@@ -1,7 +1,9 @@
-"""Column functions: digests, tree arithmetic, entry sizes.  All of them stay in the JVM."""
+"""Column functions: digests, tree arithmetic, entry sizes.  All but the ``murmur128`` digest stay in the JVM."""
 
 from __future__ import annotations
 
+import warnings
+
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -9,7 +11,7 @@ HEADER_BYTES, NODE_BYTES, SNAP_BYTES, DIGEST_BYTES = 32, 4, 4, 16
 
 
 def digest(content: Column, algo: str = "md5") -> Column:
-    """Digest of a chunk: ``md5`` and ``sha256`` as hex text, ``xx128`` as two seeded 64-bit halves in hex."""
+    """Digest of a chunk in hex: ``md5``, ``sha256``, ``xx128`` (two seeded 64-bit halves) or ``murmur128`` (in Arrow batches)."""
     if algo == "md5":
         return F.md5(content)
     if algo == "sha256":
@@ -17,6 +19,10 @@ def digest(content: Column, algo: str = "md5") -> Column:
     if algo == "xx128":
         halves = (F.xxhash64(content), F.xxhash64(F.lit("second half"), content))
         return F.concat(*(F.lpad(F.lower(F.hex(h)), 16, "0") for h in halves))
+    if algo == "murmur128":
+        from snapdelta.functions.murmur import murmur128_column
+
+        return murmur128_column(content.cast("binary"))
     raise ValueError(f"no digest called {algo!r}")
 
 
@@ -26,11 +32,13 @@ def inner_digest(left: Column, right: Column, algo: str = "md5") -> Column:
 
 
 def check_chunk_size(size: int, digest_bytes: int = DIGEST_BYTES) -> None:
-    """A chunk must be longer than two digests, or inner nodes cost as much as leaves."""
+    """A chunk must be longer than two digests, or inner nodes cost as much as leaves: a warning where it is as long."""
     if size <= 0:
         raise ValueError("a chunk needs at least one byte")
     if size < 2 * digest_bytes:
-        raise ValueError(f"chunks of {size} bytes are not longer than two digests of {digest_bytes}")
+        raise ValueError(f"chunks of {size} bytes are shorter than two digests of {digest_bytes}")
+    if size == 2 * digest_bytes:
+        warnings.warn(f"chunks of {size} bytes are no longer than two digests: inner nodes cost as much as leaves", stacklevel=2)
 
 
 def tree_height(n: Column) -> Column:
@@ -45,6 +53,11 @@ def heap_leaf(pos: Column, n: Column) -> Column:
     return F.when(pos < low, full - 1 + pos).otherwise(n - 1 + pos - low).cast("long")
 
 
+def heap_node(level: Column, idx: Column, height: Column) -> Column:
+    """Array number of the node (level, idx) of a tree of that height whose lowest level is full."""
+    return (F.pow(F.lit(2), height - level).cast("long") - 1 + idx).cast("long")
+
+
 def heap_parent(node: Column) -> Column:
     return F.when(node > 0, F.floor((node - 1) / 2)).cast("long")
 

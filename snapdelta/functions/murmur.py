@@ -2,14 +2,12 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from snapdelta.ship import arrow_map
+from snapdelta.ship import ship
 
 #: Fixed values of the published hash: multipliers of both lanes, addends of both lanes, finaliser.
 C1, C2 = np.uint64(0x87C37B91114253D5), np.uint64(0x4CF5AD432745937F)
@@ -60,15 +58,21 @@ def murmur128(values: list[bytes]) -> list[bytes]:
     return [both[16 * j : 16 * j + 16] for j in range(len(size))]
 
 
-def with_murmur128(df: DataFrame, column: str, name: str = "digest") -> DataFrame:
-    """``df`` and the digest of a string or binary column as 32 hex characters; null stays null."""
+def murmur128_column(content: Column) -> Column:
+    """The digest of a binary column as 32 hex characters; null stays null."""
+    spark = SparkSession.getActiveSession()
+    if spark is not None:
+        ship(spark)
+
+    @F.arrow_udf("string")
+    def run(values: pa.Array) -> pa.Array:
+        plain = values.to_pylist()
+        made = iter(murmur128([v for v in plain if v is not None]))
+        return pa.array([None if v is None else next(made).hex() for v in plain], pa.string())
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            values = batch.column("__bytes").to_pylist()
-            made = iter(murmur128([v for v in values if v is not None]))
-            digests = pa.array([None if v is None else next(made).hex() for v in values], pa.string())
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], digests], names=[*batch.schema.names[:-1], name])
+    return run(content)
 
-    rows = df.select("*", F.col(column).cast("binary").alias("__bytes"))
-    return rows.transform(arrow_map, run, df.select("*").schema.add(name, "string"))
+
+def with_murmur128(df: DataFrame, column: str, name: str = "digest") -> DataFrame:
+    """``df`` and the digest of a string or binary column as 32 hex characters; null stays null."""
+    return df.withColumn(name, murmur128_column(F.col(column).cast("binary")))

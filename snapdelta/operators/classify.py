@@ -2,7 +2,8 @@
 
 A chunk is FIXED when it equals the chunk at its place in the snapshot before.  Otherwise the least
 (snapshot, place) that holds its digest anywhere in the lineage decides: there it is FIRST, elsewhere SHIFT.  This needs no
-order of execution: one window over places, one partially aggregated minimum and one join on digests.
+order of execution: one window over places, one partially aggregated minimum and one join on digests.  Digests of more than a
+thousandth of the rows (the chunk of zeros) join by broadcast, of which there are a thousand at most; the others by shuffling.
 """
 
 from __future__ import annotations
@@ -11,6 +12,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from snapdelta.functions.columns import digest
+from snapdelta.operators.hot import lookup
 
 def mark_fixed(leaves: DataFrame) -> DataFrame:
     """Add ``fixed``."""
@@ -27,12 +30,19 @@ def origins(rows: DataFrame, scope: str = "stream") -> DataFrame:
     return rows.groupBy(*keys).agg(least.alias("origin"))
 
 
-def verified(chunks: DataFrame, digest: Column) -> DataFrame:
+def with_origins(rows: DataFrame, scope: str = "stream") -> DataFrame:
+    """Add ``origin``: the first place of the digest."""
+    keys = ["stream_id", "digest"] if scope == "stream" else ["digest"]
+    least = F.min(F.struct("snap_id", "stream_id", "pos")).alias("origin")
+    return lookup(rows, rows.groupBy(*keys).agg(least, F.count("*").alias("__n")), keys, "origin", F.col("pos"))
+
+
+def verified(chunks: DataFrame, weak_digest: Column) -> DataFrame:
     """Leaves whose digests are equal exactly where their bytes are: others that collide get a salt by first appearance.
 
     Each (digest, bytes) is reduced to one row before rows of a digest meet, so frequent chunks do not gather.
     """
-    rows = chunks.select("stream_id", "snap_id", "pos", "content", digest.alias("weak"), F.col("n_bytes").cast("long").alias("n_bytes"))
+    rows = chunks.select("stream_id", "snap_id", "pos", "content", weak_digest.alias("weak"), F.col("n_bytes").cast("long").alias("n_bytes"))
     seen = rows.groupBy("stream_id", "weak", "content").agg(F.min(F.struct("snap_id", "pos")).alias("at"))
     salt = F.row_number().over(Window.partitionBy("stream_id", "weak").orderBy("at")) - 1
     seen = seen.select("stream_id", "weak", "content", salt.alias("salt"))
@@ -45,10 +55,53 @@ def classify(leaves: DataFrame, first_snapshot: str = "dedup", scope: str = "str
 
     ``first_snapshot="full"`` keeps snapshot 0 whole: all its chunks are FIRST.  ``scope="global"`` lets all streams share the record.
     """
-    marked = mark_fixed(leaves)
+    return label_marked(mark_fixed(leaves), first_snapshot, scope)
+
+
+def changed_blocks(chunks: DataFrame, bits: int = 6) -> DataFrame:
+    """stream_id, snap_id, block, same: one digest over the bytes of every block of 2**bits chunks, compared with the snapshot before."""
+    joined = F.expr("md5(listagg(content, '') WITHIN GROUP (ORDER BY pos))").alias("root")
+    roots = chunks.groupBy("stream_id", "snap_id", F.shiftright("pos", bits).alias("block")).agg(joined, F.sum("n_bytes").alias("size"))
+    before = F.lag(F.struct("snap_id", "root", "size")).over(Window.partitionBy("stream_id", "block").orderBy("snap_id"))
+    same = (before["snap_id"] == F.col("snap_id") - 1) & (before["root"] == F.col("root")) & (before["size"] == F.col("size"))
+    return roots.select("stream_id", "snap_id", "block", F.coalesce(same, F.lit(False)).alias("same"))
+
+
+def mark_fixed_topdown(chunks: DataFrame, blocks: DataFrame, bits: int = 6, algo: str = "md5") -> DataFrame:
+    """What ``mark_fixed`` gives, but only chunks of changed blocks and of the same blocks one snapshot earlier are digested.
+
+    ``hashed`` tells which; chunks of unchanged blocks are FIXED without a look at them and have no digest unless the next snapshot asks.
+    """
+    keys = ["stream_id", "snap_id", "block"]
+    moved = blocks.filter("not same").select(*keys)
+    look = moved.unionByName(moved.withColumn("snap_id", F.col("snap_id") - 1)).distinct()
+    rows = chunks.select("stream_id", "snap_id", "pos", "content", F.col("n_bytes").cast("long").alias("n_bytes"), F.shiftright("pos", bits).alias("block"))
+    seen = rows.join(look, keys, "left_semi").withColumn("digest", digest(F.col("content"), algo)).drop("content")
+    seen = mark_fixed(seen).withColumn("hashed", F.lit(True))
+    seen = seen.join(blocks, keys).withColumn("fixed", F.col("fixed") | F.col("same")).drop("same")
+    rest = rows.drop("content").join(look, keys, "left_anti")
+    rest = rest.withColumns({"digest": F.lit(None).cast("string"), "fixed": F.lit(True), "hashed": F.lit(False)})
+    return seen.unionByName(rest).drop("block")
+
+
+def mark_dirty(chunks: DataFrame, touched: DataFrame, algo: str = "md5") -> DataFrame:
+    """Leaves with ``fixed`` from a change feed (stream_id, snap_id, pos): what was not touched since the snapshot before is FIXED unread.
+
+    Snapshot 0 is touched everywhere.  Touched places count as changed even where they hold the same bytes again.
+    """
+    keys = ["stream_id", "snap_id", "pos"]
+    rows = chunks.select(*keys, "content", F.col("n_bytes").cast("long").alias("n_bytes"))
+    first = F.col("snap_id") == 0
+    seen = rows.filter(first).unionByName(rows.filter(~first).join(touched.select(*keys), keys, "left_semi"))
+    seen = seen.withColumns({"digest": digest(F.col("content"), algo), "fixed": F.lit(False)}).drop("content")
+    rest = rows.filter(~first).join(touched.select(*keys), keys, "left_anti").drop("content")
+    return seen.unionByName(rest.withColumns({"digest": F.lit(None).cast("string"), "fixed": F.lit(True)}))
+
+
+def label_marked(marked: DataFrame, first_snapshot: str = "dedup", scope: str = "stream") -> DataFrame:
+    """Labels of chunks that carry ``fixed``."""
     moving = marked.filter("not fixed")
-    keys = ["stream_id", "digest"] if scope == "stream" else ["digest"]
-    seen = moving.join(origins(moving, scope), keys)
+    seen = with_origins(moving, scope)
     own = F.struct("snap_id", "stream_id", "pos")
     first = F.col("origin") == own
     if first_snapshot == "full":
@@ -64,7 +117,7 @@ def classify(leaves: DataFrame, first_snapshot: str = "dedup", scope: str = "str
     still = marked.filter("fixed").select(
         *columns,
         F.lit("FIXED").alias("label"),
-        *(F.lit(None).cast(t).alias(n) for n, t in (("src_stream", "string"), ("src_snap", leaves.schema["snap_id"].dataType), ("src_pos", "long"), ("dup_scope", "string"))),
+        *(F.lit(None).cast(t).alias(n) for n, t in (("src_stream", "string"), ("src_snap", marked.schema["snap_id"].dataType), ("src_pos", "long"), ("dup_scope", "string"))),
     )
     return seen.unionByName(still)
 

@@ -3,7 +3,7 @@
 ``regions`` is the production path.  In a record that keeps the first place of every digest, a node over moved chunks has its
 digest in the record exactly if its chunks come from consecutive places of one snapshot that form a node themselves.  So nodes follow
 from runs: maximal stretches of FIRST chunks, or of SHIFT chunks with one source snapshot and one distance.  Each run is cut
-into aligned nodes by arithmetic, at most two per level, of a level that the distance allows; no level is ever hashed.
+into aligned nodes by arithmetic, block by block, of a level that the distance allows; no level is ever hashed.
 
 ``build_nodes`` and ``regions_by_digest`` work with real digests, level by level; they serve the variants in which the record holds
 other places (whole first snapshot, one interleaved pass, moved nodes entered as well) and check the fast path.
@@ -20,32 +20,46 @@ from snapdelta.scratch import materialise
 
 MAX_LEVEL = 40
 BLOCK_BITS = 14
+#: rounds of blocks: nodes reach up to level ROUNDS * BLOCK_BITS
+ROUNDS = 3
+_SAME = ["stream_id", "snap_id", "kind", "src_stream", "src_snap", "shift"]
+
+
+def _pieces(rows: DataFrame) -> DataFrame:
+    """block, first_pos, n_chunks: maximal runs of (``_SAME``, pos) within blocks of 2**14 places."""
+    rows = rows.withColumn("block", F.shiftright("pos", BLOCK_BITS))
+    number = F.row_number().over(Window.partitionBy(*_SAME, "block").orderBy("pos"))
+    rows = rows.withColumn("island", F.col("pos") - number)
+    return rows.groupBy(*_SAME, "block", "island").agg(F.min("pos").alias("first_pos"), F.count("*").alias("n_chunks")).drop("island")
+
+
+def _moves(labelled: DataFrame) -> DataFrame:
+    """The chunks that are not FIXED, with the distance to their source."""
+    return labelled.filter("label != 'FIXED'").select(
+        "stream_id", "snap_id", "pos", F.col("label").alias("kind"), "src_stream", "src_snap", (F.col("src_pos") - F.col("pos")).alias("shift")
+    )
 
 
 def runs(labelled: DataFrame) -> DataFrame:
     """stream_id, snap_id, kind, first_pos, n_chunks, src_stream, src_snap, shift: maximal runs of chunks of one kind.
 
-    Runs are found within blocks of 2**14 places, then runs that meet at a block's edge are joined: no task sorts a
-    whole snapshot.
+    Runs are found within blocks of 2**14 places; only those that touch an edge of their block, two to a block at most, are
+    joined with their neighbours.
     """
-    rows = labelled.filter("label != 'FIXED'").select(
-        "stream_id", "snap_id", "pos", F.col("label").alias("kind"), "src_stream", "src_snap", (F.col("src_pos") - F.col("pos")).alias("shift")
-    )
-    same = ["stream_id", "snap_id", "kind", "src_stream", "src_snap", "shift"]
-    rows = rows.withColumn("block", F.shiftright("pos", BLOCK_BITS))
-    number = F.row_number().over(Window.partitionBy(*same, "block").orderBy("pos"))
-    pieces = rows.withColumn("island", F.col("pos") - number).groupBy(*same, "block", "island").agg(
-        F.min("pos").alias("first_pos"), F.count("*").alias("n_chunks")
-    )
-    order = Window.partitionBy(*same).orderBy("first_pos")
+    pieces = _pieces(_moves(labelled))
+    size = F.lit(1 << BLOCK_BITS)
+    edge = (F.col("first_pos") % size == 0) | ((F.col("first_pos") + F.col("n_chunks")) % size == 0)
+    order = Window.partitionBy(*_SAME).orderBy("first_pos")
     fresh = F.coalesce((F.lag(F.col("first_pos") + F.col("n_chunks")).over(order) != F.col("first_pos")).cast("int"), F.lit(1))
-    return (
-        pieces.withColumn("fresh", fresh)
+    joined = (
+        pieces.filter(edge)
+        .withColumn("fresh", fresh)
         .withColumn("run", F.sum("fresh").over(order))
-        .groupBy(*same, "run")
+        .groupBy(*_SAME, "run")
         .agg(F.min("first_pos").alias("first_pos"), F.sum("n_chunks").alias("n_chunks"))
         .drop("run")
     )
+    return pieces.filter(~edge).drop("block").unionByName(joined)
 
 
 def _nodes_of_run(first: Column, end: Column, top: Column) -> Column:
@@ -66,25 +80,41 @@ def _nodes_of_run(first: Column, end: Column, top: Column) -> Column:
 
 
 def regions(labelled: DataFrame) -> DataFrame:
-    """stream_id, snap_id, kind, level, idx, first_pos, n_chunks, src_stream, src_snap, src_pos of every region."""
-    found = runs(labelled)
-    length = F.length(F.bin("n_chunks")) - 1  # no node is longer than its run
-    valuation = F.when(F.coalesce("shift", F.lit(0)) == 0, F.lit(MAX_LEVEL)).otherwise(F.length(F.bin(F.col("shift").bitwiseAND(-F.col("shift")))) - 1)
-    top = F.least(length, valuation).cast("int")
-    nodes = found.withColumn("node", F.explode(_nodes_of_run(F.col("first_pos"), F.col("first_pos") + F.col("n_chunks"), top)))
-    step = F.pow(F.lit(2), F.col("node.level")).cast("long")
-    return nodes.select(
-        "stream_id",
-        "snap_id",
-        "kind",
-        F.col("node.level").alias("level"),
-        F.col("node.idx").alias("idx"),
-        (F.col("node.idx") * step).alias("first_pos"),
-        step.alias("n_chunks"),
-        "src_stream",
-        "src_snap",
-        (F.col("node.idx") * step + F.col("shift")).alias("src_pos"),
-    )
+    """stream_id, snap_id, kind, level, idx, first_pos, n_chunks, src_stream, src_snap, src_pos of every region.
+
+    A run within a block of 2**14 places is cut into nodes; a whole block that moved by whole blocks becomes one row of the next
+    round, in which blocks are the places.  No array is longer than a block and no window wider than one.
+    """
+    rows = _moves(labelled)
+    out = None
+    full = (F.col("n_chunks") == 1 << BLOCK_BITS) & (F.coalesce("shift", F.lit(0)) % (1 << BLOCK_BITS) == 0)
+    for k in range(ROUNDS):
+        last = k == ROUNDS - 1
+        pieces = _pieces(rows)
+        cut = pieces if last else pieces.filter(~full)
+        length = F.length(F.bin("n_chunks")) - 1  # no node is longer than its run
+        valuation = F.when(F.coalesce("shift", F.lit(0)) == 0, F.lit(MAX_LEVEL)).otherwise(F.length(F.bin(F.col("shift").bitwiseAND(-F.col("shift")))) - 1)
+        top = F.least(length, valuation).cast("int")
+        nodes = cut.withColumn("node", F.explode(_nodes_of_run(F.col("first_pos"), F.col("first_pos") + F.col("n_chunks"), top)))
+        level = F.col("node.level") + k * BLOCK_BITS
+        step = F.pow(F.lit(2), level).cast("long")
+        own = nodes.select(
+            "stream_id",
+            "snap_id",
+            "kind",
+            level.alias("level"),
+            F.col("node.idx").alias("idx"),
+            (F.col("node.idx") * step).alias("first_pos"),
+            step.alias("n_chunks"),
+            "src_stream",
+            "src_snap",
+            (F.col("node.idx") * step + F.col("shift") * F.lit(1 << (k * BLOCK_BITS))).alias("src_pos"),
+        )
+        out = own if out is None else out.unionByName(own)
+        rows = pieces.filter(full).select(
+            "stream_id", "snap_id", F.col("block").alias("pos"), "kind", "src_stream", "src_snap", F.shiftright("shift", BLOCK_BITS).alias("shift")
+        )
+    return out
 
 
 def build_nodes(labelled: DataFrame, algo: str = "md5") -> DataFrame:

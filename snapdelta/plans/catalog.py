@@ -43,6 +43,8 @@ WORK = {
     "labels": w.label_plane(),
     "static": w.customers(),
     "churn": w.customers(churn=True),
+    "turnover": w.turnover(),
+    "events_apart": w.event_counters(hours=96),
     "cross_corpus": w.cross_corpus(),
     "facts_row": w.facts(),
     "facts_column": w.facts(layout="column"),
@@ -293,24 +295,50 @@ add(
 )
 add(
     "auto_method",
-    lambda s, d: lineage.auto_method(labelled(s, d, "churn")),
-    oracles.labels(WORK["churn"].duck()) + ", " + oracles.MIX
+    lambda s, d: lineage.auto_method(labelled(s, d, "turnover")),
+    oracles.labels(WORK["turnover"].duck()) + ", " + oracles.MIX
     + " SELECT stream_id, snap_id, n_chunks - n_fixed AS n_changed, CASE WHEN (n_chunks - n_fixed) / n_chunks >= 0.9 THEN 'full' ELSE 'tree' END AS method FROM mix",
 )
+for _work in ("turnover", "events_apart"):
+    add(
+        f"auto_labels_{_work}",
+        lambda s, d, k=_work: lineage.kept_whole(chunking.leaves(chunks_of(s, d, k))).select("stream_id", _long("snap_id"), "pos", "method", "label", _long("src_snap"), "src_pos"),
+        oracles.whole(WORK[_work].duck()) + " SELECT stream_id, snap_id, pos, method, label, CASE WHEN label = 'SHIFT' THEN os END AS src_snap, CASE WHEN label = 'SHIFT' THEN op END AS src_pos FROM lab",
+    )
 add("bitmap_words", lambda s, d: lineage.bitmap_words(labelled(s, d, "orders")),
     oracles.labels(WORK["orders"].duck()) + " SELECT stream_id, snap_id, pos // 32 AS word, CAST(bit_or(CASE WHEN label <> 'FIXED' THEN 1::BIGINT << (pos % 32) ELSE 0 END) AS BIGINT) AS bits FROM lab GROUP BY ALL")
 add(
     "record_bound",
-    lambda s, d: lineage.record_stats(labelled(s, d, "documents")).select("stream_id", "snap_id", "n_chunks", "n_leaf_rows", "n_node_rows", "bound_holds"),
+    lambda s, d: lineage.record_stats(regions.build_nodes(labelled(s, d, "documents"))),
     oracles.tree(WORK["documents"].duck())
-    + """ SELECT l.stream_id, l.snap_id, l.n AS n_chunks, l.f AS n_leaf_rows, coalesce(x.r, 0) AS n_node_rows, coalesce(x.r, 0) <= 2 * l.n - 1 AS bound_holds FROM
-    (SELECT stream_id, snap_id, count(*) AS n, count(*) FILTER (label = 'FIRST') AS f FROM lab GROUP BY ALL) l LEFT JOIN (SELECT stream_id, snap_id, count(*) AS r FROM fi GROUP BY ALL) x USING (stream_id, snap_id)""",
+    + " SELECT stream_id, count(*) FILTER (lvl = 0) AS n_leaf_digests, count(*) AS n_digests, count(*) <= 2 * count(*) FILTER (lvl = 0) AS bound_holds FROM rec WHERE src IS NOT NULL GROUP BY stream_id",
+)
+
+
+def topdown(spark: SparkSession, sf_dir: str, work: str) -> tuple[DataFrame, DataFrame]:
+    chunks = materialise(chunks_of(spark, sf_dir, work), "topdown-chunks")
+    blocks = materialise(classify.changed_blocks(chunks), "topdown-blocks")
+    return blocks, classify.mark_fixed_topdown(chunks, blocks)
+
+
+_ROOTS = f"""WITH i AS ({WORK['orders'].duck()}), b AS (SELECT stream_id, CAST(snap_id AS BIGINT) AS snap_id, pos // 64 AS block, md5(string_agg(content, '' ORDER BY pos)) AS root, count(*) AS n FROM i GROUP BY ALL),
+    c AS (SELECT *, coalesce(lag(snap_id) OVER v = snap_id - 1 AND lag(root) OVER v = root, false) AS same FROM b WINDOW v AS (PARTITION BY stream_id, block ORDER BY snap_id))"""
+add(
+    "topdown_blocks",
+    lambda s, d: classify.changed_blocks(chunks_of(s, d, "orders")).groupBy("stream_id", _long("snap_id")).agg(F.count("*").alias("n_blocks"), F.count(F.when(~F.col("same"), 1)).alias("n_changed")),
+    _ROOTS + " SELECT stream_id, snap_id, count(*) AS n_blocks, count(*) FILTER (NOT same) AS n_changed FROM c GROUP BY ALL",
+)
+add(
+    "topdown_hashed",
+    lambda s, d: topdown(s, d, "orders")[1].groupBy("stream_id", _long("snap_id")).agg(F.count("*").alias("n_chunks"), F.count(F.when(F.col("hashed"), 1)).alias("n_hashed")),
+    _ROOTS + """, l AS (SELECT stream_id, snap_id, block FROM c WHERE NOT same UNION SELECT stream_id, snap_id - 1, block FROM c WHERE NOT same)
+    SELECT stream_id, snap_id, CAST(sum(n) AS BIGINT) AS n_chunks, CAST(coalesce(sum(n) FILTER (l.block IS NOT NULL), 0) AS BIGINT) AS n_hashed FROM c LEFT JOIN l USING (stream_id, snap_id, block) GROUP BY ALL""",
+)
+add(
+    "topdown_delta_tree",
+    lambda s, d: lineage.manifest(classify.label_marked(topdown(s, d, "orders")[1]), "tree"),
+    oracles.manifest(WORK["orders"].duck(), "tree"),
 )
-add("topdown_blocks", lambda s, d: lineage.topdown_blocks(chunking.leaves(chunks_of(s, d, "orders"))),
-    f"""WITH lv AS (SELECT stream_id, CAST(snap_id AS BIGINT) AS snap_id, pos, md5(content) AS digest FROM ({WORK['orders'].duck()}) i),
-    b AS (SELECT stream_id, snap_id, pos // 64 AS block, md5(string_agg(digest, '' ORDER BY pos)) AS root FROM lv GROUP BY ALL),
-    c AS (SELECT *, coalesce(lag(snap_id) OVER v = snap_id - 1 AND lag(root) OVER v = root, false) AS same FROM b WINDOW v AS (PARTITION BY stream_id, block ORDER BY snap_id))
-    SELECT stream_id, snap_id, count(*) AS n_blocks, count(*) FILTER (NOT same) AS n_changed FROM c GROUP BY ALL""")
 add("pack_offsets", lambda s, d: lineage.pack_offsets(labelled(s, d, "documents")),
     oracles.tree(WORK["documents"].duck())
     + """, z AS (SELECT r.stream_id, r.snap_id, r.lvl, r.idx, r.idx * (1::BIGINT << r.lvl) AS first_pos, sum(l.n_bytes) AS n_bytes FROM reg r JOIN lab l ON l.stream_id = r.stream_id AND l.snap_id = r.snap_id
@@ -331,6 +359,13 @@ def restored(spark: SparkSession, sf_dir: str, work: str, method: str = "tree",
     return out.select("stream_id", _long("snap_id"), "pos", F.md5("content").alias("digest"))
 
 
+def auto_restored(spark: SparkSession, sf_dir: str, work: str) -> DataFrame:
+    chunks = chunks_of(spark, sf_dir, work)
+    rows = materialise(lineage.kept_whole(chunking.leaves(chunks)), "labels")
+    out = lineage.restore(regions.regions(rows), lineage.payload(rows, chunks), lineage.extents(rows))
+    return out.select("stream_id", _long("snap_id"), "pos", F.md5("content").alias("digest"))
+
+
 def _image_sql(work: str, where: str = "true") -> str:
     return f"SELECT stream_id, CAST(snap_id AS BIGINT) AS snap_id, CAST(pos AS BIGINT) AS pos, md5(content) AS digest FROM ({WORK[work].duck()}) i WHERE {where}"
 
@@ -338,6 +373,22 @@ def _image_sql(work: str, where: str = "true") -> str:
 add("restore_latest", lambda s, d: restored(s, d, "orders", snaps=[9]), _image_sql("orders", "snap_id = 9"))
 add("restore_each", lambda s, d: restored(s, d, "dense_orders"), _image_sql("dense_orders"))
 add("restore_vectors", lambda s, d: restored(s, d, "vectors_rotated"), _image_sql("vectors_rotated"))
+add("restore_auto", lambda s, d: auto_restored(s, d, "events_apart"), _image_sql("events_apart"))
+
+
+def replayed(spark: SparkSession, sf_dir: str, work: str) -> DataFrame:
+    """Snapshots from the last to the first, with the turn at which each came."""
+    chunks = chunks_of(spark, sf_dir, work)
+    rows = materialise(classify.classify(chunking.leaves(chunks)), "labels")
+    out = None
+    for turn, (k, own) in enumerate(lineage.replay(materialise(regions.regions(rows), "regions"), materialise(lineage.payload(rows, chunks), "payload"), lineage.extents(rows))):
+        own = own.select(F.lit(turn).cast("long").alias("turn"), F.lit(k).cast("long").alias("snap_id"), "stream_id", "pos", F.md5("content").alias("digest"))
+        out = own if out is None else out.unionByName(own)
+    return out
+
+
+add("replay_reverse", lambda s, d: replayed(s, d, "vectors_negated"),
+    f"SELECT max(snap_id) OVER () - snap_id AS turn, snap_id, stream_id, pos, digest FROM ({_image_sql('vectors_negated')}) z")
 add("restore_range", lambda s, d: restored(s, d, "orders", snaps=[5], places=(100, 999)), _image_sql("orders", "snap_id = 5 AND pos BETWEEN 100 AND 999"))
 add("restore_flat", lambda s, d: restored(s, d, "events", "flat"), _image_sql("events"))
 add("restore_bitmap", lambda s, d: restored(s, d, "events", "bitmap"), _image_sql("events"))
@@ -386,8 +437,23 @@ add("snapshot_diff_runs", lambda s, d: lineage.diff_runs(chunking.leaves(chunks_
     x AS (SELECT stream_id, pos FROM (SELECT * FROM lv WHERE snap_id = 3) a FULL JOIN (SELECT * FROM lv WHERE snap_id = 6) b USING (stream_id, pos) WHERE a.digest IS DISTINCT FROM b.digest),
     g AS (SELECT *, pos - row_number() OVER (PARTITION BY stream_id ORDER BY pos) AS island FROM x)
     SELECT stream_id, CAST(min(pos) AS BIGINT) AS first_pos, count(*) AS n_chunks FROM g GROUP BY stream_id, island""")
-add("dirty_orders", lambda s, d: table(s, d, "orders").filter("o_orderdate > TIMESTAMP_NTZ '1998-01-01'").groupBy(F.floor(F.col("o_orderkey") / 64).cast("long").alias("block")).agg(F.count("*").alias("n_dirty")),
-    "SELECT o_orderkey // 64 AS block, count(*) AS n_dirty FROM orders WHERE o_orderdate > TIMESTAMP '1998-01-01' GROUP BY ALL")
+
+
+def dirty(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Labels from source versions: only orders dated or shipped between two cuts are looked at, all others are FIXED unseen."""
+    chunks = chunks_of(spark, sf_dir, "orders")
+    cut = spark.sql(f"SELECT * FROM VALUES {w.cuts('1995-01-01', 240, 10)} c(snap_id, cut)")
+    ships = table(spark, sf_dir, "lineitem").groupBy("l_orderkey").agg(F.max("l_shipdate").cast("date").alias("shipped"))
+    orders = w.numbered(table(spark, sf_dir, "orders"), "o_orderkey").select("pos", F.col("o_orderkey").alias("l_orderkey"), F.col("o_orderdate").cast("date").alias("dated"))
+    versions = orders.join(ships, "l_orderkey", "left").select("pos", F.explode(F.array("dated", F.greatest("shipped", "dated"))).alias("version")).filter("version is not null")
+    spans = cut.withColumn("after", F.lag("cut").over(Window.orderBy("snap_id")))  # one row per cut
+    touched = versions.join(F.broadcast(spans), (F.col("version") <= F.col("cut")) & (F.col("after").isNull() | (F.col("version") > F.col("after"))))
+    return classify.mark_dirty(chunks, touched.select(F.lit("orders").alias("stream_id"), "snap_id", "pos").distinct())
+
+
+add("dirty_orders", lambda s, d: dirty(s, d).groupBy("stream_id", _long("snap_id")).agg(F.count("*").alias("n_chunks"), F.count(F.when(~F.col("fixed"), 1)).alias("n_dirty")),
+    oracles.labels(WORK["orders"].duck()) + """, d AS (SELECT *, CASE WHEN snap_id = 0 THEN true ELSE NOT fixed END AS dirty FROM f) SELECT stream_id, snap_id, count(*) AS n_chunks, count(*) FILTER (dirty) AS n_dirty FROM d GROUP BY ALL""")
+add("dirty_delta_tree", lambda s, d: lineage.manifest(classify.label_marked(dirty(s, d)), "tree"), oracles.manifest(WORK["orders"].duck(), "tree"))
 
 # Sweeps ------------------------------------------------------------------------------------------------------------
 

@@ -19,6 +19,17 @@ def labels(image: str, first_snapshot: str = "dedup", scope: str = "stream") ->
             o.og.s AS os, o.og.p AS op FROM f LEFT JOIN o ON {key})"""
 
 
+def whole(image: str, share: float = 0.9) -> str:
+    """WITH clause as ``labels``, with snapshots kept whole of which the share changed."""
+    head = labels(image)
+    marks, rest = head.split("    o AS (", 1)
+    marks += f"""    m AS (SELECT stream_id, snap_id, CASE WHEN count(*) FILTER (NOT fixed) / count(*) >= {share} THEN 'full' ELSE 'tree' END AS method FROM f GROUP BY ALL),
+    g AS (SELECT f.*, m.method FROM f JOIN m USING (stream_id, snap_id)),
+    o AS ("""
+    rest = rest.replace("FROM f WHERE NOT fixed", "FROM g WHERE method = 'full' OR NOT fixed").replace("FROM f LEFT JOIN", "FROM g AS f LEFT JOIN")
+    return marks + rest.replace("CASE WHEN f.fixed", "CASE WHEN f.method = 'full' THEN 'FIRST' WHEN f.fixed").replace("SELECT f.stream_id", "SELECT f.method, f.stream_id")
+
+
 def tree(image: str, stages: str = "two", register: str = "first", first_snapshot: str = "dedup") -> str:
     """WITH clause that ends with reg: the regions."""
     one = "AND (n.lvl = 0 OR r.src // %d < n.snap_id)" % BIG if stages == "one" else ""

@@ -1,6 +1,8 @@
 """All queries of the engine."""
 
-from snapdelta.plans import catalog, graph_catalog, store_catalog
+from snapdelta.plans import catalog, graph_catalog, pack_catalog, store_catalog
 
-QUERIES = catalog.QUERIES | graph_catalog.QUERIES | store_catalog.QUERIES
-ORACLES = catalog.ORACLES | graph_catalog.ORACLES | store_catalog.ORACLES
+QUERIES, ORACLES = {}, {}
+for _part in (catalog, pack_catalog, graph_catalog, store_catalog):
+    QUERIES |= _part.QUERIES
+    ORACLES |= _part.ORACLES

@@ -13,7 +13,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from snapdelta.operators.order import numbered
+from snapdelta.operators.order import numbered, running
 
 
 def cuts(start: str, days: int, n: int) -> str:
@@ -22,6 +22,12 @@ def cuts(start: str, days: int, n: int) -> str:
     return ", ".join(f"({k}, DATE '{day + datetime.timedelta(days=days * k)}')" for k in range(n))
 
 
+def moments(start: str, hours: int, n: int) -> str:
+    """A VALUES list (snap_id, cut) of times, the first cut one step after the start; ``{{TIME}}`` is the type without a zone."""
+    begin = datetime.datetime.fromisoformat(start)
+    return ", ".join(f"({k}, {{TIME}} '{begin + datetime.timedelta(hours=hours * (k + 1))}')" for k in range(n))
+
+
 def numbers(n: int) -> str:
     return ", ".join(f"({k})" for k in range(n))
 
@@ -29,6 +35,7 @@ def numbers(n: int) -> str:
 #: places where the two engines spell things differently: Spark, DuckDB
 DIALECT = {
     "ONE": ("0", "1"),
+    "TIME": ("TIMESTAMP_NTZ", "TIMESTAMP"),
     "JOINED": ("CAST(listagg(t.text, '\n') WITHIN GROUP (ORDER BY t.turn) AS BINARY)", "hex(string_agg(t.text, chr(10) ORDER BY t.turn))"),
     "BYTES": ("listagg(b, '') WITHIN GROUP (ORDER BY place)", "string_agg(b, '' ORDER BY place)"),
 }
@@ -47,13 +54,27 @@ def spell(text: str, spark: bool) -> str:
     return re.sub(r"\{COUNT (\d+)\}", lambda m: f"ceil(length(h) / {float(unit * int(m[1]))})", text)
 
 
+@dataclass(frozen=True)
+class Laid:
+    """Rows of a table laid end to end: ``base`` is the sum of ``amount`` over the rows before, within the groups ``by`` of ``columns``."""
+
+    amount: str
+    columns: str = ""
+    by: tuple[str, ...] = ()
+
+
 @dataclass(frozen=True)
 class Workload:
-    """SQL over ``tables``; a table named with a key is numbered by it (column ``pos``, from 0)."""
+    """SQL over ``tables``; a table named with a key is numbered by it (column ``pos``, from 0).
+
+    ``projections`` take distinct rows of some columns first (``counted`` ones with their number, ``n``); ``laid`` adds ``base``.
+    """
 
     sql: str
     tables: dict[str, tuple[str, str | None]]
     projections: dict[str, str] = field(default_factory=dict)
+    counted: dict[str, str] = field(default_factory=dict)
+    laid: dict[str, Laid] = field(default_factory=dict)
 
     def spark(self, spark: SparkSession, sf_dir: str) -> DataFrame:
         frames = {}
@@ -61,7 +82,14 @@ class Workload:
             df = spark.read.parquet(f"{sf_dir}/{table}.parquet")
             if name in self.projections:
                 df = df.selectExpr(*self.projections[name].split("; ")).distinct()
-            frames[name] = numbered(df, key) if key else df
+            if name in self.counted:
+                df = df.groupBy(self.counted[name]).agg(F.count("*").alias("n"))
+            df = numbered(df, key) if key else df
+            if name in self.laid:
+                at = self.laid[name]
+                df = df.selectExpr("*", *filter(None, at.columns.split("; ")))
+                df = running(df, "pos", F.expr(at.amount), "base", at.by)
+            frames[name] = df
         text = re.sub(
             r"\{EXPLODE ([^}]*)\}", r"LATERAL VIEW explode(CASE WHEN \1 > 0 THEN sequence(0L, CAST(\1 AS BIGINT) - 1) END) ex AS k", spell(self.sql, True)
         )
@@ -77,7 +105,15 @@ class Workload:
             base = table
             if name in self.projections:
                 base = f"(SELECT DISTINCT {self.projections[name].replace('; ', ', ')} FROM {table})"
+            if name in self.counted:
+                base = f"(SELECT {self.counted[name]}, count(*) AS n FROM {table} GROUP BY 1)"
             where = f"(SELECT *, row_number() OVER (ORDER BY {key}) - 1 AS pos FROM {base})" if key else base
+            if name in self.laid:
+                at = self.laid[name]
+                more = "".join(f", {c}" for c in at.columns.split("; ") if c)
+                amount = at.amount.replace("octet_length(", "strlen(")
+                group = f"PARTITION BY {', '.join(at.by)} " if at.by else ""
+                where = f"(SELECT *, CAST(sum({amount}) OVER ({group}ORDER BY pos ROWS UNBOUNDED PRECEDING) - {amount} AS BIGINT) AS base FROM (SELECT *{more} FROM {where}))"
             text = text.replace("{" + name + "}", where)
         return text
 
@@ -106,37 +142,38 @@ def orders_dense(n: int = 10, days: int = 240, start: str = "1995-01-01") -> Wor
     )
 
 
-def event_counters(n: int = 8, days: int = 4, start: str = "2024-01-01") -> Workload:
-    """Counters: five per user, 8 characters each, up to each cut."""
+def event_counters(n: int = 8, hours: int = 1, start: str = "2024-01-01") -> Workload:
+    """Counters: five per user, 8 characters each, up to each cut.  With hourly cuts few users change, with cuts some days apart all do."""
     kinds = ("view", "signup", "error", "click", "purchase")
-    counter = ", ".join(f"lpad(CAST(sum(CASE WHEN e.event_type = '{k}' AND CAST(e.ts AS DATE) <= c.cut THEN 1 ELSE 0 END) AS STRING), 8, '0')" for k in kinds)
+    counter = ", ".join(f"lpad(CAST(sum(CASE WHEN e.event_type = '{k}' AND e.ts < c.cut THEN 1 ELSE 0 END) AS STRING), 8, '0')" for k in kinds)
     return Workload(
         f"""SELECT 'counters' AS stream_id, c.snap_id, u.pos, concat({counter}) AS content, 40 AS n_bytes FROM {{events}} e
-            JOIN {{users}} u ON u.user_id = e.user_id CROSS JOIN (VALUES {cuts(start, days, n)}) c(snap_id, cut) GROUP BY u.pos, c.snap_id""",
+            JOIN {{users}} u ON u.user_id = e.user_id CROSS JOIN (VALUES {moments(start, hours, n)}) c(snap_id, cut) GROUP BY u.pos, c.snap_id""",
         {"events": ("events", None), "users": ("events", "user_id")},
         {"users": "user_id"},
     )
 
 
 def document_corpus(n: int = 5, size: int = 64, parts: int = 8) -> Workload:
-    """Growing corpus in ``parts`` streams: slots of 2^20 chunks per document hold its bytes in hex, zero-padded; cuts by id."""
+    """Growing corpus in ``parts`` streams: documents by id end to end, each from a chunk of its own on, its bytes in hex and zero-padded."""
     return Workload(
-        f"""SELECT concat('part', CAST(part AS STRING)) AS stream_id, snap_id, slot * 1048576 + k AS pos,
+        f"""SELECT concat('part', CAST(part AS STRING)) AS stream_id, snap_id, base + k AS pos,
             rpad({{CUT {size}}}, {2 * size}, '0') AS content, {size} AS n_bytes FROM
-            (SELECT d.pos % {parts} AS part, CAST(floor(d.pos / {parts}) AS BIGINT) AS slot, {{RAW d.text}} AS h, c.snap_id FROM {{documents}} d
-            CROSS JOIN (VALUES {numbers(n)}) c(snap_id) WHERE d.pos % {n} <= c.snap_id) v {{EXPLODE {{COUNT {size}}}}}""",
-        {"documents": ("documents", "doc_id")},
+            (SELECT d.part, d.base, {{RAW d.text}} AS h, c.snap_id FROM {{documents}} d CROSS JOIN (SELECT count(*) AS n FROM {{everything}}) t
+            CROSS JOIN (VALUES {numbers(n)}) c(snap_id) WHERE d.pos * {n} < t.n * (c.snap_id + 1)) v {{EXPLODE {{COUNT {size}}}}}""",
+        {"documents": ("documents", "doc_id"), "everything": ("documents", None)},
+        laid={"documents": Laid(f"CAST(ceil(octet_length(coalesce(text, '')) / {float(size)}) AS BIGINT)", f"pos % {parts} AS part", ("part",))},
     )
 
 
 def pages_crawl(n: int = 4, size: int = 64) -> Workload:
-    """Crawl: one stream per 32 pages; in every re-crawl each tenth page is edited."""
+    """Crawl: one stream per 32 pages, laid end to end; in every re-crawl each tenth page is edited, which moves those behind it."""
     return Workload(
-        f"""SELECT concat('site', CAST(site AS STRING)) AS stream_id, snap_id, slot * 65536 + k AS pos,
-            rpad({{CUT {size}}}, {2 * size}, '0') AS content, {size} AS n_bytes FROM
-            (SELECT CAST(floor(p.pos / 32) AS BIGINT) AS site, p.pos % 32 AS slot, c.snap_id,
+        f"""SELECT concat('site', CAST(site AS STRING)) AS stream_id, snap_id, base + k AS pos, rpad({{CUT {size}}}, {2 * size}, '0') AS content, {size} AS n_bytes FROM
+            (SELECT site, snap_id, h, CAST(sum({{COUNT {size}}}) OVER w - {{COUNT {size}}} AS BIGINT) AS base FROM
+            (SELECT CAST(floor(p.pos / 32) AS BIGINT) AS site, p.pos AS place, c.snap_id,
             {{RAW CASE WHEN c.snap_id > 0 AND p.pos % 10 = c.snap_id THEN replace(p.html, '<p>', '<p>edited ') ELSE p.html END}} AS h
-            FROM {{pages}} p CROSS JOIN (VALUES {numbers(n)}) c(snap_id)) v {{EXPLODE {{COUNT {size}}}}}""",
+            FROM {{pages}} p CROSS JOIN (VALUES {numbers(n)}) c(snap_id)) b WINDOW w AS (PARTITION BY site, snap_id ORDER BY place ROWS UNBOUNDED PRECEDING)) v {{EXPLODE {{COUNT {size}}}}}""",
         {"pages": ("pages", "page_id")},
     )
 
@@ -154,7 +191,7 @@ def transcripts(n: int = 8, size: int = 64) -> Workload:
 
 
 def vectors(n: int = 5, change: str = "negated") -> Workload:
-    """Matrix drift: 64 numbers in four chunks of 16; rows negated in turn, rotated by 64 places, or permuted in blocks of 32 rows."""
+    """Matrix drift: 64 numbers in four chunks of 16, as text of 97 bytes; rows negated in turn, rotated by 64 places, or permuted in blocks of 32 rows."""
     row = {
         "negated": "v.pos",
         "rotated": "(v.pos + 64 * c.snap_id) % t.n",
@@ -164,7 +201,7 @@ def vectors(n: int = 5, change: str = "negated") -> Workload:
     number = ", ".join(f"lpad(CAST(CAST(floor(v.embedding[{{AT}}{i}] * 1000) AS BIGINT) AS STRING), 6, '_')" for i in range(16))
     part = " ".join(f"WHEN {q} THEN concat({number.replace('{AT}', f'{{ONE}} + {16 * q} + ')})" for q in range(4))
     return Workload(
-        f"""SELECT 'vectors' AS stream_id, c.snap_id, ({row}) * 4 + q.q AS pos, concat({sign}, CASE q.q {part} END) AS content, 64 AS n_bytes
+        f"""SELECT 'vectors' AS stream_id, c.snap_id, ({row}) * 4 + q.q AS pos, concat({sign}, CASE q.q {part} END) AS content, 97 AS n_bytes
             FROM {{embeddings}} v CROSS JOIN (SELECT count(*) AS n FROM {{everyone}}) t CROSS JOIN (VALUES {numbers(n)}) c(snap_id)
             CROSS JOIN (VALUES (0), (1), (2), (3)) q(q)""",
         {"embeddings": ("embeddings", "vec_id"), "everyone": ("embeddings", None)},
@@ -173,7 +210,7 @@ def vectors(n: int = 5, change: str = "negated") -> Workload:
 
 def label_plane(n: int = 5) -> Workload:
     """One byte per document, 32 to a chunk; a hundredth of them flips at each step."""
-    flip = "CASE WHEN c.snap_id > 0 AND (d.doc_id * 7919) % 100 < c.snap_id THEN 3 - v ELSE v END"
+    flip = "CASE WHEN c.snap_id > 0 AND (d.doc_id * 7919) % 100 < c.snap_id AND v < 9 THEN 3 - v ELSE v END"
     return Workload(
         f"""SELECT 'labels' AS stream_id, snap_id, CAST(floor(place / 32) AS BIGINT) AS pos, {{BYTES}} AS content, count(*) AS n_bytes
             FROM (SELECT d.pos AS place, c.snap_id, CAST({flip} AS STRING) AS b FROM (SELECT x.pos, x.doc_id, CASE WHEN l.quality IS NULL THEN 9 ELSE l.quality * 2 + l.toxic END AS v
@@ -186,42 +223,55 @@ def label_plane(n: int = 5) -> Workload:
 def facts(n: int = 7, layout: str = "row") -> Workload:
     """Fact rows by ship date, zero before it: one 64-byte chunk per row, or a stream per column with four rows to a chunk.
 
-    Rows have no key: within an order they are placed by all their columns, 64 places to an order.
+    Rows have no key: orders are laid end to end by their number of rows, within an order rows are placed by all their columns.
     """
     kinds = {"quantity": "l_quantity", "price": "l_extendedprice", "discount": "l_discount", "tax": "l_tax"}
     number = "lpad(CAST(CAST(round({} * 100) AS BIGINT) AS STRING), 16, '0')"
     shown = "CAST(r.l_shipdate AS DATE) <= c.cut"
-    ranked = f"""(SELECT l.*, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_shipdate, {", ".join(kinds.values())}, l_partkey, l_suppkey, l_linenumber) - 1 AS rn FROM {{lineitem}} l) r
-            CROSS JOIN (VALUES {cuts("1993-01-01", 365, n)}) c(snap_id, cut)"""
+    ranked = f"""(SELECT l.*, b.base, row_number() OVER (PARTITION BY l.l_orderkey ORDER BY l_shipdate, {", ".join(kinds.values())}, l_partkey, l_suppkey, l_linenumber) - 1 AS rn
+            FROM {{lineitem}} l JOIN {{bases}} b ON b.l_orderkey = l.l_orderkey) r CROSS JOIN (VALUES {cuts("1993-01-01", 365, n)}) c(snap_id, cut)"""
     if layout == "row":
         content = ", ".join(number.format(f"r.{c}") for c in kinds.values())
-        sql = f"""SELECT 'facts' AS stream_id, c.snap_id, r.l_orderkey * 64 + r.rn AS pos, CASE WHEN {shown} THEN concat({content}) ELSE repeat('0', 64) END AS content, 64 AS n_bytes FROM {ranked}"""
+        sql = f"""SELECT 'facts' AS stream_id, c.snap_id, r.base + r.rn AS pos, CASE WHEN {shown} THEN concat({content}) ELSE repeat('0', 64) END AS content, 64 AS n_bytes FROM {ranked}"""
     else:
         value = " ".join(f"WHEN '{k}' THEN r.{c}" for k, c in kinds.items())
         names = ", ".join(f"('{k}')" for k in kinds)
-        sql = f"""SELECT name AS stream_id, snap_id, l_orderkey * 16 + CAST(floor(place / 4) AS BIGINT) AS pos, {{BYTES}} AS content, 16 * count(*) AS n_bytes FROM
-            (SELECT k.name, c.snap_id, r.l_orderkey, r.rn AS place, CASE WHEN {shown} THEN {number.format(f"(CASE k.name {value} END)")} ELSE repeat('0', 16) END AS b
-            FROM {ranked} CROSS JOIN (VALUES {names}) k(name)) v GROUP BY name, snap_id, l_orderkey, CAST(floor(place / 4) AS BIGINT)"""
-    return Workload(sql, {"lineitem": ("lineitem", None)})
+        sql = f"""SELECT name AS stream_id, snap_id, base + CAST(floor(place / 4) AS BIGINT) AS pos, rpad({{BYTES}}, 64, '0') AS content, 64 AS n_bytes FROM
+            (SELECT k.name, c.snap_id, r.base, r.rn AS place, CASE WHEN {shown} THEN {number.format(f"(CASE k.name {value} END)")} ELSE repeat('0', 16) END AS b
+            FROM {ranked} CROSS JOIN (VALUES {names}) k(name)) v GROUP BY name, snap_id, base, CAST(floor(place / 4) AS BIGINT)"""
+    rows = "n" if layout == "row" else "CAST(ceil(n / 4.0) AS BIGINT)"
+    return Workload(sql, {"lineitem": ("lineitem", None), "bases": ("lineitem", "l_orderkey")}, counted={"bases": "l_orderkey"}, laid={"bases": Laid(rows)})
 
 
-def customers(n: int = 3, churn: bool = False) -> Workload:
-    """A dimension that never changes, or changes everywhere."""
+def customers(n: int = 3, churn: bool = False, seed: str = "") -> Workload:
+    """A dimension that never changes, or changes everywhere; ``seed`` goes into the first customer, for the run of another seed."""
     mark = "CAST(c.snap_id AS STRING)" if churn else "'0'"
+    first = f"CASE WHEN t.pos = 0 THEN rpad('{seed}', 51, '#') ELSE rpad(t.c_mktsegment, 51, {mark}) END" if seed else f"rpad(t.c_mktsegment, 51, {mark})"
     return Workload(
-        f"""SELECT 'customers' AS stream_id, c.snap_id, t.pos, concat(lpad(CAST(t.c_custkey AS STRING), 12, '0'), rpad(t.c_mktsegment, 51, {mark}), {mark}) AS content, 64 AS n_bytes
+        f"""SELECT 'customers' AS stream_id, c.snap_id, t.pos, concat(lpad(CAST(t.c_custkey AS STRING), 12, '0'), {first}, {mark}) AS content, 64 AS n_bytes
             FROM {{customer}} t CROSS JOIN (VALUES {numbers(n)}) c(snap_id)""",
         {"customer": ("customer", "c_custkey")},
     )
 
 
+def turnover(n: int = 4) -> Workload:
+    """A dimension in which each tenth row changes from snapshot to snapshot, and every row before snapshot 2."""
+    return Workload(
+        f"""SELECT 'customers' AS stream_id, c.snap_id, t.pos, concat(lpad(CAST(t.c_custkey AS STRING), 12, '0'), rpad(t.c_mktsegment, 51, CASE WHEN c.snap_id >= 2 THEN '2' ELSE '0' END),
+            CASE WHEN t.pos % 10 = 0 THEN CAST(c.snap_id AS STRING) ELSE '0' END) AS content, 64 AS n_bytes FROM {{customer}} t CROSS JOIN (VALUES {numbers(n)}) c(snap_id)""",
+        {"customer": ("customer", "c_custkey")},
+    )
+
+
 def cross_corpus(size: int = 64) -> Workload:
-    """Benchmark items as snapshot 0 and documents as snapshot 1: passages found again are moved chunks only where they are aligned."""
+    """Benchmark items as snapshot 0 and documents as snapshot 1, laid end to end: passages found again are moved chunks only where they are aligned."""
+    laid = Laid(f"CAST(ceil(octet_length(coalesce(text, '')) / {float(size)}) AS BIGINT)")
     return Workload(
-        f"""SELECT 'cross' AS stream_id, snap_id, slot * 1048576 + k AS pos, rpad({{CUT {size}}}, {2 * size}, '0') AS content, {size} AS n_bytes FROM
-            (SELECT 0 AS snap_id, CAST(b.pos AS BIGINT) AS slot, {{RAW b.text}} AS h FROM {{benchmark}} b UNION ALL
-            SELECT 1 AS snap_id, CAST(d.pos AS BIGINT) AS slot, {{RAW d.text}} AS h FROM {{documents}} d) v {{EXPLODE {{COUNT {size}}}}}""",
+        f"""SELECT 'cross' AS stream_id, snap_id, base + k AS pos, rpad({{CUT {size}}}, {2 * size}, '0') AS content, {size} AS n_bytes FROM
+            (SELECT 0 AS snap_id, b.base, {{RAW b.text}} AS h FROM {{benchmark}} b UNION ALL
+            SELECT 1 AS snap_id, d.base, {{RAW d.text}} AS h FROM {{documents}} d) v {{EXPLODE {{COUNT {size}}}}}""",
         {"benchmark": ("benchmark", "item_id"), "documents": ("documents", "doc_id")},
+        laid={"benchmark": laid, "documents": laid},
     )
 
 
