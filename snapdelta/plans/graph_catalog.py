@@ -215,7 +215,7 @@ add(
     h AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS s FROM g)
     SELECT user_id, min(ts) AS start, count(*) AS n_events FROM h GROUP BY user_id, s""",
 )
-add("stream_append_final", capture.streamed_counters, f"SELECT date_trunc('day', ts) AS start, event_type, {_COUNT} FROM events GROUP BY 1, 2")
+add("stream_counters", capture.streamed_counters, f"SELECT date_trunc('day', ts) AS start, event_type, {_COUNT} FROM events GROUP BY 1, 2")
 
 
 def stream_record(spark, sf_dir):

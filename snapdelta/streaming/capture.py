@@ -45,6 +45,31 @@ def streamed_counters(spark: SparkSession, sf_dir: str, length: str = "1 day") -
     return rows.groupBy("start", "event_type").agg(F.sum("n_events").cast("long").alias("n_events"), F.sum("cents").cast("long").alias("cents"))
 
 
+def stream_append(chunks: DataFrame, store, late: str = "reject", trigger: dict | None = None) -> None:
+    """Store the snapshots of ``chunks`` as they arrive in a stream of files, one folder per snapshot.
+
+    A micro-batch may bring several snapshots, which are appended in their order.  Appending is idempotent on (stream, snapshot), so a batch
+    that is delivered again after a failure stores nothing twice.
+    """
+    spark = chunks.sparkSession
+    where = f"{shared_root(spark)}/snapdelta/arrivals-{uuid.uuid4().hex}"
+    chunks.write.partitionBy("snap_id").parquet(f"{where}/in")
+    source = spark.readStream.schema(chunks.schema).option("maxFilesPerTrigger", 1000).parquet(f"{where}/in")
+    write_stream(source, store, f"{where}/log", late, trigger).awaitTermination()
+
+
+def write_stream(source: DataFrame, store, log: str, late: str = "reject", trigger: dict | None = None):
+    """A running query that appends (stream_id, snap_id, pos, content, n_bytes) to the store; ``trigger`` as ``writeStream.trigger`` takes it."""
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.persist()
+        for k in sorted(row[0] for row in batch.select("snap_id").distinct().collect()):  # the snapshots of one micro-batch
+            store.append(batch.filter(F.col("snap_id") == k), k, late)
+        batch.unpersist()
+
+    return source.writeStream.foreachBatch(write).option("checkpointLocation", log).trigger(**(trigger or {"availableNow": True})).start()
+
+
 def streamed_record(chunks: DataFrame, snaps: int) -> DataFrame:
     """stream_id, digest, snap_id, pos: where each digest was first seen, kept as state of a stream of snapshots.
 
