@@ -9,7 +9,8 @@ and ``unescape`` gives the text back.
 Defined results: null role or text counts as empty; turns are ordered by turn number (null last),
 role and text, repeated rows are kept; null ``conv_id`` forms one conversation; a conversation
 whose order the machine rejects is still formatted, with ``valid`` false and the first bad
-position; an empty table gives an empty table; columns other than the four read are ignored.
+position; an empty table gives an empty table; columns other than the four read are ignored, whatever their names.  Texts of any
+length are formatted whole; a conversation is one row, so all its turns have to fit one value (2 GB).
 """
 
 from __future__ import annotations
@@ -158,10 +159,11 @@ def parse_turns(formatted: Column, template: Template | None = None) -> Column:
 
 
 def chat_digests(chats: DataFrame, template: Template | None = None) -> DataFrame:
-    """Digest columns of formatted conversations, all read back from the formatted output."""
-    turns = parse_turns(F.col("formatted"), template)
+    """Digest columns of formatted conversations, all read back from the formatted string: its turns, and the texts of roles under the loss."""
+    t = template or Template()
+    turns = parse_turns(F.col("formatted"), t)
     said = F.concat_ws("", F.transform("turns", lambda r: F.concat(r["role"], F.lit("\n"), r["text"], F.lit("\n"))))
-    learnt = F.concat_ws("", F.transform(F.filter("segments", lambda s: s["loss"]), lambda s: unescape(s["text"])))
+    learnt = F.concat_ws("", F.transform(F.filter("turns", lambda r: r["role"].isin(*t.loss_roles)), lambda r: r["text"]))
     return (
         chats.withColumn("turns", turns)
         .withColumn("learnt", learnt)

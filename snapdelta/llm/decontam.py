@@ -11,7 +11,8 @@ Only bit maps of a fixed size, never the benchmark itself, are sent to the tasks
 vanish in the join.  Verdicts go by text, so copies agree.
 
 Defined results: null and empty texts have no words and no hits; null item ids count as the empty string's item in the digest,
-null item texts have no window; repeated items count once per id; empty tables give no hits; extra columns are ignored.
+null item texts have no window; repeated items count once per id; empty tables give no hits; extra columns are ignored;
+texts of any length are read whole.  A popular passage joins its hits by a shuffle that adaptive skew handling splits.
 """
 
 from __future__ import annotations

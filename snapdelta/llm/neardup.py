@@ -11,17 +11,23 @@ band's minima name a bucket.  A bucket is never paired with itself as a whole:
    inverted index over the full sets, which returns only links that join what was not joined before.  Larger buckets are first split by
    the minima of further bands, which near copies share in most bands, and at last compared chunk by chunk.
 
-With a similarity of 0.8 a pair misses all 32 bands of 4 minima, or the estimate's lower bound (six standard
-deviations below the threshold), with a probability under one in ten million.  The exact check has no false links.
+With a similarity at the threshold a pair misses all bands with a probability of 5e-8 at most (``shape`` derives their number from the
+threshold: 32 of 4 minima at 0.8), or the estimate's lower bound, six standard deviations below the threshold, with 1e-9.
+In a bucket too large for one task that is split k times, a pair is also lost if it shares no more than k bands: at 0.8 with a
+probability of 1.1e-6, 1.2e-5 or 9.1e-5 for k = 1, 2 or 3.  That matters only where the pair is the sole tie between two components.
+The exact check has no false links.  Frequent band keys, pivots and star centres are reduced before they join; the joins that carry a
+frequent pivot's text to its partners rest on the engine's adaptive splitting of skewed partitions.
 
 Defined results: documents without words are linked with nothing; null ids are linked like others, come last
 in the order of ids and so name a component only where all its ids are null; repeated rows are copies, of which
-``best_row`` names one; an empty table gives an empty table; extra columns are ignored.
+``best_row`` names one; an empty table gives an empty table; extra columns are ignored (``keep_one_of_each`` carries them,
+whatever their names); texts of any length are compared whole.
 """
 
 from __future__ import annotations
 
 import hashlib
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,14 +38,16 @@ from pyspark.sql.window import Window
 
 from snapdelta.llm.bitmaps import possible_rows
 from snapdelta.llm.components import connected_components
+from snapdelta.llm.names import carried, named, restored
 from snapdelta.llm.textscan import SPACED, grams, mix, slabs, word_hashes, words
 from snapdelta.scratch import materialise
 from snapdelta.ship import arrow_map
 
 SHINGLE = 5
 PERCENT = 80
-BANDS = 32
-ROWS = 4
+#: chance to share no band at exactly the threshold, and the most minima spent on that
+MISS = 5e-8
+MINIMA = 256
 #: members of a bucket that are compared in one task; larger buckets are split by further bands
 BLOCK = 2048
 #: shingles of a bucket that are compared in one task
@@ -49,6 +57,18 @@ SPLITS = 3
 _SLICE = 1 << 14
 
 
+def shape(percent: int) -> tuple[int, int]:
+    """Bands and minima in each: the longest bands with which a pair at the threshold misses all of them no oftener than ``MISS``."""
+    if not 0 < percent <= 100:
+        raise ValueError(f"a similarity of {percent} percent is none")
+    for rows in (4, 3, 2, 1):
+        hit = (percent / 100) ** rows
+        bands = 1 if hit == 1 else math.ceil(math.log(MISS) / math.log1p(-hit))
+        if bands * rows <= MINIMA:
+            return bands, rows
+    raise ValueError(f"a similarity of {percent} percent needs more than {MINIMA} minima")
+
+
 def _hash_family(n: int) -> tuple[np.ndarray, np.ndarray]:
     seeds = mix(np.arange(1, 2 * n + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
     return seeds[:n] | np.uint64(1), seeds[n:]
@@ -131,7 +151,7 @@ def band_keys(reps: DataFrame, bands: int, rows: int) -> DataFrame:
     return reps.select("rep", F.posexplode(keys).alias("band", "key"))
 
 
-def estimate_passes(pairs: DataFrame, signs: DataFrame, n: int, least: int) -> DataFrame:
+def estimate_passes(pairs: DataFrame, signs: DataFrame, n: int, least: int, percent: int) -> DataFrame:
     """Pairs whose sizes allow the similarity and whose signatures agree in ``least`` places."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -144,7 +164,7 @@ def estimate_passes(pairs: DataFrame, signs: DataFrame, n: int, least: int) -> D
 
     a = signs.select(F.col("rep").alias("a"), F.col("sign").alias("sign_a"), F.col("n_shingles").alias("n_a"))
     b = signs.select(F.col("rep").alias("b"), F.col("sign").alias("sign_b"), F.col("n_shingles").alias("n_b"))
-    fits = 100 * F.least("n_a", "n_b") >= PERCENT * F.greatest("n_a", "n_b")
+    fits = 100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b")
     return pairs.join(a, "a").join(b, "b").filter(fits).select("a", "b", "sign_a", "sign_b").transform(arrow_map, run, "a long, b long")
 
 
@@ -249,7 +269,7 @@ def unresolved(keys: DataFrame, comps: DataFrame, sizes: DataFrame, least: int)
 
 
 def fits_one_task() -> Column:
-    return (F.col("n") <= BLOCK) & ((F.col("mass") <= MASS) | (F.col("n") <= 64))
+    return (F.col("n") <= BLOCK) & ((F.col("mass") <= MASS) | (F.col("n") <= 2))
 
 
 def deal(rest: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -280,8 +300,9 @@ def split_further(members: DataFrame, keys: DataFrame) -> DataFrame:
     return wide.select(F.xxhash64("key", "key2").alias("key"), F.col("band2").alias("band"), "rep")
 
 
-def link(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
+def link(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """doc_id, print, row, n_shingles, component_id, best_row of every row; ``best_row`` is the row to keep of its component."""
+    bands, rows = shape(percent)
     n = bands * rows
     share = percent / 100
     least = int(n * share - 6 * (n * share * (1 - share)) ** 0.5)
@@ -302,7 +323,7 @@ def link(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, bands: in
     shared = keys.groupBy("key").agg(F.min(pick).alias("pivot"), F.count("*").alias("n")).filter("n > 1").select("key", F.col("pivot.rep").alias("pivot"))
     shared = materialise(keys.join(shared, "key"), "near-shared")
     pairs = shared.filter("rep != pivot").select(F.least("rep", "pivot").alias("a"), F.greatest("rep", "pivot").alias("b")).distinct()
-    pairs = materialise(estimate_passes(pairs, signs, n, least), "near-pairs")
+    pairs = materialise(estimate_passes(pairs, signs, n, least, percent), "near-pairs")
     both = pairs.select(F.col("a").alias("rep")).unionByName(pairs.select(F.col("b").alias("rep")))
     texts = rep_texts(docs, described, both)
     links = materialise(verified(pairs, texts, size, percent), "near-links")
@@ -344,12 +365,14 @@ def link(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, bands: in
 def keep_one_of_each(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` without near-duplicates: of each component the one with the least id, with its own columns."""
     linked = materialise(link(docs), "near-linked")
-    keys = linked.groupBy(F.col("doc_id").alias("__kept_id"), F.col("print").alias("__kept_print")).agg(
-        F.max((F.col("row") == F.col("best_row")).cast("int")).alias("__kept"), F.count("*").alias("__copies")
+    keys = linked.groupBy(F.col("doc_id").alias("kept_id"), F.col("print").alias("kept_print")).agg(
+        F.max((F.col("row") == F.col("best_row")).cast("int")).alias("kept"), F.count("*").alias("copies")
     )
-    keys = materialise(keys.filter("__kept = 1").drop("__kept"), "near-kept")
-    same = docs["doc_id"].cast("long").eqNullSafe(keys["__kept_id"]) & (F.xxhash64(docs["text"]) == keys["__kept_print"])
-    if keys.filter("__copies > 1").isEmpty():
-        return docs.join(keys, same, "left_semi")
-    once = F.row_number().over(Window.partitionBy("__kept_id", "__kept_print").orderBy(F.lit(0)))
-    return docs.join(keys, same).withColumn("__kept", once).filter("__kept = 1").select(docs.columns)
+    keys = materialise(keys.filter("kept = 1").drop("kept"), "near-kept")
+    rows = carried(docs, named("doc_id").cast("long").alias("id"), F.xxhash64(named("text")).alias("print"))
+    same = F.col("id").eqNullSafe(F.col("kept_id")) & (F.col("print") == F.col("kept_print"))
+    if keys.filter("copies > 1").isEmpty():
+        return restored(rows.join(keys, same, "left_semi"), docs)
+    # Rows that share id and text are interchangeable.
+    once = F.row_number().over(Window.partitionBy("kept_id", "kept_print").orderBy(F.lit(0)))
+    return restored(rows.join(keys, same).withColumn("nth", once).filter("nth = 1"), docs)

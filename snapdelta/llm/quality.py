@@ -8,7 +8,8 @@ Labels, language, source and id are never inputs of a score.
 
 The model is fitted on a bounded sample (``PER_CLASS`` documents of each class) in one task; every row is scored.
 Defined results: null and empty texts have the zero vector; without both classes among the labels all scores are
-0.5; repeated rows score alike; an empty table gives an empty table; extra columns are ignored.
+0.5; repeated rows score alike; an empty table gives an empty table; extra columns are ignored (``keep_good`` carries them, whatever
+their names); texts of any length are scored whole.
 """
 
 from __future__ import annotations
@@ -23,6 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from snapdelta.llm.learning import labelled_sample, remainder, train_in_one_task
+from snapdelta.llm.names import carried, named, restored
 from snapdelta.llm.textscan import SPACED, mix, slabs, word_hashes, words
 from snapdelta.ship import arrow_map
 
@@ -189,5 +191,6 @@ def score_quality(docs: DataFrame, labels: DataFrame, modulus: int = 3, held: in
 
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The rows of ``docs`` that the classifier does not reject, with their own columns."""
-    scored = with_scores(docs, quality_model(docs, labels), docs.columns, "__quality")
-    return scored.filter("__quality >= 0.5").select(docs.columns)
+    rows = carried(docs, named("text").alias("text"))
+    scored = with_scores(rows, quality_model(docs, labels), ["row"], "quality")
+    return restored(scored.filter("quality >= 0.5"), docs)

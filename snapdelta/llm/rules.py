@@ -7,7 +7,8 @@ into upper limits (upper quartile plus a multiple of the spread), falling back t
 language and then of everything where a cell is small.  ``judge`` joins the limits to the rows.
 
 Defined results: null text has no words and fails the base rule; null lang and null source are cells of
-their own; repeated rows are judged alike; an empty table gives an empty table; extra columns are ignored.
+their own; repeated rows are judged alike; an empty table gives an empty table; extra columns are ignored;
+texts of any length are read whole.
 """
 
 from __future__ import annotations

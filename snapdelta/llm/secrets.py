@@ -6,7 +6,7 @@ gives what a full scan with the pattern gives.  Runs of hexadecimal digits carry
 array operation over a whole slab.  Kinds with a checksum inside are kept only if it holds.
 
 Spans count code points, end exclusive.  Defined results: null and empty texts hold no secrets; repeated rows
-are scanned alike; an empty table gives an empty table; extra columns are ignored.
+are scanned alike; an empty table gives an empty table; extra columns are ignored, whatever their names; texts of any length are scanned whole.
 """
 
 from __future__ import annotations

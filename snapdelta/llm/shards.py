@@ -11,7 +11,8 @@ the node whose interval of taken bytes holds the row's own running sum.  The tab
 of rows (cells, nodes, size classes); rows are only ever sorted within a cell of the ring, never within a whole shard.
 
 Defined results: null text counts as empty, so its size is 8; null ids and repeated rows are placed like
-any other (equal rows are interchangeable); an empty table gives an empty table; extra columns are ignored.
+any other (equal rows are interchangeable); an empty table gives an empty table; extra columns are ignored; a text of any length is
+one row, so a shard may exceed its limit by the rows that cannot be cut.
 """
 
 from __future__ import annotations

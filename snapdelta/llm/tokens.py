@@ -7,7 +7,8 @@ left; the symbols that survive are counted.  Each token of the vocabulary comes
 never makes a pair of lower rank than its own and the rounds give what one merge at a time gives.
 
 Defined results: null and empty texts have no tokens; special strings inside a text count as one token each, as
-the library treats them by default; repeated rows count alike; an empty table gives an empty table.
+the library treats them by default; repeated rows count alike; an empty table gives an empty table; extra columns are ignored,
+whatever their names; texts of any length are counted whole.
 """
 
 from __future__ import annotations

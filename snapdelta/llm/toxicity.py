@@ -8,7 +8,8 @@ then locate what offends.  Labels, language, source and id are never inputs of a
 
 The model is fitted on a bounded sample (``PER_CLASS`` documents of each class) in one task; every row is scored.
 Defined results: null and empty texts have no sentence and score 0; without both classes among the labels all
-scores are 0; repeated rows score alike; an empty table gives an empty table; extra columns are ignored.
+scores are 0; repeated rows score alike; an empty table gives an empty table; extra columns are ignored;
+texts of any length are read whole.
 """
 
 from __future__ import annotations

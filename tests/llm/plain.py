@@ -130,3 +130,48 @@ def near_groups(docs, size=4, percent=80):
                         x, y = sorted((root(a), root(b)))
                         parent[y] = x
     return {k: (len(s), root(k)) for k, s in sets.items()}
+
+
+def mix_taken(rows, shares, block, golden, points):
+    """rows: (key, source, size) in shuffled order; shares: source -> words, in the order of arcs; key -> words taken, slot by slot."""
+    streams = {s: [k for k, own, n in rows if own == s for _ in range(n)] for s in shares}
+    total, run, arcs = sum(shares.values()), 0, []
+    for s, n in shares.items():
+        arcs.append((run * points // total, points if run + n == total else (run + n) * points // total, s))
+        run += n
+    taken, ranks, given = {k: 0 for k, _, _ in rows}, dict.fromkeys(shares, 0), dict.fromkeys(shares, 0)
+    for slot in range(-(-total // block)):
+        at = slot % points * golden % points
+        own = next(s for a, z, s in arcs if a <= at < z)
+        stream, laps = streams[own], -(-len(streams[own]) // block)
+        lap, k = divmod(ranks[own], laps)
+        ranks[own] += 1
+        if lap * len(stream) + k * block < shares[own]:
+            for key in stream[k * block : (k + 1) * block]:
+                taken[key] += 1
+                given[own] += 1
+    for s, stream in streams.items():  # settle
+        for word in range(min(given[s], shares[s]), max(given[s], shares[s])):
+            taken[stream[word % len(stream)]] += 1 if given[s] < shares[s] else -1
+    return taken
+
+
+def ring_walk(overflow, nodes):
+    """overflow: cell -> bytes; nodes: (cell, node, shard, room); cell -> [(shard, bytes)] of one lap that leaves nothing waiting."""
+    ring = sorted([(c, 0, -1, m, None) for c, m in overflow.items()] + [(c, 1, n, room, shard) for c, n, shard, room in nodes])
+    for turn in range(len(ring)):
+        queue, out = [], {c: [] for c in overflow}
+        for cell, kind, _, amount, shard in ring[turn:] + ring[:turn]:
+            if kind == 0:
+                queue.append([cell, amount])
+                continue
+            while queue and amount:
+                got = min(amount, queue[0][1])
+                out[queue[0][0]].append((shard, got))
+                amount -= got
+                queue[0][1] -= got
+                if not queue[0][1]:
+                    queue.pop(0)
+        if not queue:
+            return out
+    raise AssertionError("no room")

@@ -1,9 +1,11 @@
 import zlib
 
 import pytest
+from pyspark.sql import functions as F
 
 import corpus_pipeline
 from snapdelta.llm import mixing, quality, queries, toxicity
+from tests.llm import plain
 from tests.llm.test_native import odd_docs
 
 LABELS = "doc_id long, quality int, toxic int"
@@ -57,3 +59,40 @@ def test_pipeline(spark, sf):
         seen.append(now.count())
     assert seen[0] > seen[1] > seen[2] >= seen[3] > 0.6 * seen[0] and seen[4] > seen[3]
     assert corpus_pipeline.run(spark, sf).count() == seen[4]
+
+
+def test_schedule(spark, sf):
+    """Words taken are those of a walk through the schedule slot by slot, and a prefix of it is close to the weights."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet").filter("doc_id < 300")
+    order = F.xxhash64(F.lit("mix"), "doc_id", F.xxhash64("text"))
+    rows = [(r.doc_id, r.source, r.size) for r in docs.select("doc_id", "source", mixing.n_words(F.col("text")).alias("size"), order.alias("o")).orderBy("o").collect()]
+    sizes = docs.select("doc_id", "source", mixing.n_words(F.col("text")).alias("size"))
+    targets = mixing.shares(mixing.source_targets(sizes))
+    shares = {r.source: r.share for r in targets.orderBy("index").collect()}
+    for block in (64, 1024):
+        want = plain.mix_taken(rows, shares, block, mixing.GOLDEN, mixing.POINTS)
+        got = mixing.mix(docs, block=block).collect()
+        assert {r.doc_id: r.taken for r in got} == want
+    slots = mixing.slots_of(targets, 64).collect()
+    total = sum(shares.values())
+    names = {r["index"]: r.source for r in targets.collect()}
+    for n in (200, len(slots)):
+        for index, source in names.items():
+            seen = sum(r["index"] == index for r in slots if r.slot < n)
+            assert abs(seen - n * shares[source] / total) <= 3
+
+
+def test_pipeline_of_odd_rows(spark, sf, tmp_path):
+    """The stages on nulls, empty texts, repeated rows and an empty table."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    odd = odd_docs(spark).select(docs.columns)
+    some = docs.filter("doc_id < 100")
+    for name, rows in (("odd", some.unionByName(odd).unionByName(some)), ("none", docs.limit(0))):
+        where = str(tmp_path / name)
+        rows.write.parquet(f"{where}/documents.parquet")
+        for t in ("labels", "benchmark"):
+            spark.read.parquet(f"{sf}/{t}.parquet").write.parquet(f"{where}/{t}.parquet")
+        out = corpus_pipeline.run(spark, where)
+        assert out.columns == ["doc_id", "size", "text_crc32", "shard", "slot"]
+        n = out.count()
+        assert n > 0 if name == "odd" else n == 0

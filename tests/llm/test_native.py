@@ -1,6 +1,10 @@
+import hashlib
+import random
+
 import pytest
+from pyspark.sql import functions as F
 
-from snapdelta.llm import chat, queries, rules, shards
+from snapdelta.llm import chat, decontam, mixing, neardup, quality, queries, rules, shards
 from tests.llm import plain
 
 ODD = ["", None, " ", "a", "a b c a b c", "x\n\nx\n x\n", "é ü ß " * 40, "#*$ |<> a b", "w " * 5000]
@@ -116,9 +120,64 @@ def test_shards_odd_rows(spark):
     assert shards.place(df.limit(0)).count() == 0
 
 
-def test_new_shard_moves_little(spark):
+@pytest.mark.parametrize(("slack", "most"), [(0.2, 0.2), (shards.SLACK, 0.3)])
+def test_new_shard_moves_little(spark, slack, most):
     df = spark.range(20000).selectExpr("id doc_id", "'some text' text")
-    a = shards.place(df, n_shards=8, slack=0.2).select("doc_id", "shard")
-    b = shards.place(df, n_shards=9, slack=0.2).selectExpr("doc_id", "shard shard9")
+    a = shards.place(df, n_shards=8, slack=slack).select("doc_id", "shard")
+    b = shards.place(df, n_shards=9, slack=slack).selectExpr("doc_id", "shard shard9")
     moved = a.join(b, "doc_id").filter("shard != shard9").count()
-    assert moved < 0.5 * 20000  # a plain modulus would move eight ninths
+    assert moved < most * 20000  # a ninth has to move, a plain modulus would move eight ninths
+
+
+def test_production_shards_move_little(spark):
+    """At the production slack a 25th shard has to take 4 % of the bytes; 9 % of the bytes (19 % of the rows, mostly small ones) move."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    a = shards.place(docs, n_shards=24).select("doc_id", "shard", "size")
+    b = shards.place(docs, n_shards=25).selectExpr("doc_id", "shard later")
+    moved, total = a.join(b, "doc_id").selectExpr("sum(if(shard != later, size, 0))", "sum(size)").first()
+    assert moved < 0.12 * total
+
+
+def test_overflow_walks_the_ring(spark):
+    """Overflowing bytes go to the shards that a walk around the ring, node by node, gives them to."""
+    for seed in range(6):
+        rng = random.Random(seed)
+        overflow = {c: rng.randint(1, 50) for c in rng.sample(range(64), 9)}
+        room = [rng.choice((0, 5, 30)) for _ in range(15)]
+        room[0] += max(0, sum(overflow.values()) - sum(room))
+        nodes = [(rng.randrange(64), n, n % 5, room[n]) for n in range(15)]
+        want = plain.ring_walk(overflow, nodes)
+        mass = spark.createDataFrame(list(overflow.items()), "cell int, mass long")
+        found = shards.spans_of(mass, spark.createDataFrame(nodes, "cell int, node long, shard int, room long")).collect()
+        for cell, n in overflow.items():
+            own = sorted((max(r["from"], r.low), min(r["to"], r.low + n), r.shard) for r in found if r.cell == cell)
+            assert [(s, z - a) for a, z, s in own if z > a] == want[cell]
+
+
+def test_loss_flags_agree_with_the_string(spark, sf):
+    """The texts that the segments flag are the texts that the string's roles put under the loss."""
+    made = chat.format_chats(spark.read.parquet(f"{sf}/conversations.parquet"))
+    flagged = made.selectExpr("conv_id", "concat_ws('', transform(filter(segments, s -> s.loss), s -> s.text)) AS flagged")
+    rows = chat.chat_digests(made).join(flagged, "conv_id").select("loss_sha256", chat.unescape(F.col("flagged")).alias("text")).collect()
+    assert rows and all(hashlib.sha256(r.text.encode()).hexdigest() == r.loss_sha256 for r in rows)
+
+
+def clashing(spark):
+    """Documents with copies, nulls and columns whose names an operator might use itself, or that need quoting."""
+    names = ["row", "print", "id", "times", "nth", "copies", "rows", "kept_id", "__times", "__text", "__quality", "__kept_id", "a.b", "c d", "`q`"]
+    base = odd_docs(spark)
+    return base.select("*", *[F.lit(f"{n}!").alias(n) for n in names])
+
+
+@pytest.mark.parametrize("name", ["draw", "keep_good", "keep_one_of_each", "remove_contaminated"])
+def test_columns_are_carried(spark, name):
+    df = clashing(spark)
+    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(9)], "doc_id long, quality int, toxic int")
+    items = spark.createDataFrame([(1, "a b c a b c")], "item_id long, text string")
+    run = {"draw": mixing.draw, "keep_good": lambda d: quality.keep_good(d, labels), "keep_one_of_each": neardup.keep_one_of_each, "remove_contaminated": lambda d: decontam.remove_contaminated(d, items)}[name]
+    out = run(df)
+    assert out.columns == df.columns
+    rows = out.collect()
+    want = {n: f"{n}!" for n in df.columns[8:]}
+    assert all(dict(zip(df.columns, r)) | want == dict(zip(df.columns, r)) for r in rows)
+    assert run(df.limit(0)).count() == 0

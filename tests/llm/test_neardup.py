@@ -1,5 +1,7 @@
 import random
 
+import pytest
+
 from snapdelta.llm import components, neardup, queries
 from tests.llm import plain
 from tests.llm.test_native import odd_docs
@@ -65,3 +67,41 @@ def test_odd_rows(spark):
     texts = [r.text for r in kept.collect() if r.text and r.text.strip()]
     assert len(texts) == len(set(texts))
     assert neardup.link(df.limit(0)).count() == 0
+
+
+def test_other_thresholds(spark):
+    rng = random.Random(5)
+    base = [f"w{i}" for i in range(30)]
+    texts = [" ".join(base), " ".join([*base[:22], *[f"v{i}" for i in range(8)]]), *family(rng, base, 40, 12)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    for percent in (50, 60, 100):
+        got = {r.doc_id: (r.n_shingles, r.component_id) for r in neardup.link(df, size=4, percent=percent).collect()}
+        assert got == plain.near_groups(list(enumerate(texts)), 4, percent)
+    assert neardup.shape(80) == (32, 4)
+    for bad in (0, 3, 101):
+        with pytest.raises(ValueError):
+            neardup.shape(bad)
+
+
+def test_recall(spark):
+    """Documents whose id 50 divides, against all documents: every pair at the threshold or above is linked."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet").select("doc_id", "text").collect()
+    sets = {r.doc_id: plain.shingle_set(r.text, 4) for r in docs}
+    asked = [k for k in sets if k % 50 == 0]
+    wanted = set().union(*(sets[k] for k in asked))
+    holders = {}
+    for k, own in sets.items():
+        for x in own & wanted:
+            holders.setdefault(x, []).append(k)
+    pairs = []
+    for k in asked:
+        shared = {}
+        for x in sets[k]:
+            for other in holders[x]:
+                shared[other] = shared.get(other, 0) + 1
+        pairs += [(k, o) for o, n in shared.items() if o != k and 100 * n >= 80 * (len(sets[k]) + len(sets[o]) - n)]
+    df = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    comp = {r.doc_id: r.component_id for r in neardup.link(df, size=4).collect()}
+    found = sum(comp[a] == comp[b] for a, b in pairs)
+    print(f"{found} of {len(pairs)} pairs linked")
+    assert pairs and found == len(pairs)
