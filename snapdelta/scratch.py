@@ -33,6 +33,10 @@ def _path(spark: SparkSession, name: str):
     return spark.sparkContext._jvm.org.apache.hadoop.fs.Path(name)
 
 
+#: folders written by this session that are not released yet, in order
+_MADE: list[str] = []
+
+
 def materialise(df: DataFrame, tag: str) -> DataFrame:
     """Write ``df`` once to the shared folder and return the table that was written."""
     spark = df.sparkSession
@@ -40,13 +44,31 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     df.write.parquet(where)
     path = _path(spark, where)
     path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(path)
+    _MADE.append(where)
     return spark.read.schema(df.schema).parquet(where)
 
 
+def _delete(spark: SparkSession, where: str) -> None:
+    path = _path(spark, where)
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def release(df: DataFrame) -> None:
     """Delete a table that ``materialise`` wrote, once nothing reads it any more."""
-    spark = df.sparkSession
     for file in {f.rpartition("/")[0] for f in df.inputFiles()}:
         if "/snapdelta/" in file:
-            path = _path(spark, file)
-            path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+            _delete(df.sparkSession, file)
+
+
+def mark() -> int:
+    """How many tables there are; for ``release_since``."""
+    return len(_MADE)
+
+
+def release_since(spark: SparkSession, start: int, keep: DataFrame) -> None:
+    """Delete the tables written since ``mark`` gave ``start``, but for ``keep``, which must be a written table itself."""
+    kept = {f.rpartition("/")[0].rpartition("/")[2] for f in keep.inputFiles()}
+    gone = [w for w in _MADE[start:] if w.rpartition("/")[2] not in kept]
+    for where in gone:
+        _delete(spark, where)
+    _MADE[start:] = [w for w in _MADE[start:] if w not in gone]
