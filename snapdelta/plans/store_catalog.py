@@ -95,11 +95,11 @@ def _image(work: str, where: str = "TRUE", stream: str = "stream_id", snap: str
     return f"SELECT {stream} AS stream_id, {snap} AS snap_id, CAST(pos AS BIGINT) AS pos, md5(content) AS digest FROM ({catalog.WORK[work].duck()}) i WHERE {where}"
 
 
-_SIZES = ["stream_id", F.col("snap_id").cast("long").alias("snap_id"), "n_entries", "bytes_payload", "bytes_meta", "bytes_total"]
+_SIZES = ["stream_id", "CAST(snap_id AS BIGINT) AS snap_id", "n_entries", "bytes_payload", "bytes_meta", "bytes_total"]
 
 QUERIES = {
     "store_append_each": lambda s, d: digests(built(s, d, "vectors_rotated").restore()),
-    "store_manifest": lambda s, d: built(s, d, "events").manifest().select(*_SIZES),
+    "store_manifest": lambda s, d: built(s, d, "events").manifest().selectExpr(*_SIZES),
     "store_two_streams": _two_streams,
     "store_auto_restore": lambda s, d: digests(built(s, d, "turnover", full_threshold=0.9).restore()),
     "store_auto_method": lambda s, d: built(s, d, "turnover", full_threshold=0.9).manifest().select("stream_id", F.col("snap_id").cast("long").alias("snap_id"), "method"),
