@@ -5,7 +5,7 @@ from __future__ import annotations
 from functools import lru_cache
 from itertools import combinations, permutations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -152,48 +152,50 @@ def gdv(edges: DataFrame, k: int = 5) -> DataFrame:
     return credits(edges, k).groupBy("vertex", "orbit").agg(F.sum("n").cast("long").alias("n"))
 
 
-def gdv_snapshots(edges: DataFrame, n: int, k: int = 5) -> DataFrame:
-    """stream_id, snap_id, pos, content, n_bytes: vectors after the roots of each of n equal ranges, one chunk per vertex."""
-    found = materialise(credits(edges, k), "credits")
-    top = found.agg(F.max("vertex")).first()[0]
-    cells = 1 + max(o for s in range(2, k + 1) for _, _, o in orbit_table(s))
-    bucket = F.floor(F.col("root") * n / F.lit(top + 1)).cast("int")
-    each = found.select("vertex", "orbit", "n", F.explode(F.sequence(bucket, F.lit(n - 1))).alias("snap_id"))
-    counts = each.groupBy("snap_id", "vertex", "orbit").agg(F.sum("n").alias("n"))
-    vector = counts.groupBy("snap_id", "vertex").agg(F.map_from_entries(F.collect_list(F.struct("orbit", "n"))).alias("m"))  # one entry per orbit
-    every = found.select("vertex").distinct().select("vertex", F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias("snap_id"))
-    text = F.concat_ws("", F.transform(F.sequence(F.lit(0), F.lit(cells - 1)), lambda o: F.lpad(F.hex(F.coalesce(F.element_at("m", o), F.lit(0))), 8, "0")))
-    return every.join(vector, ["snap_id", "vertex"], "left").select(
-        F.lit("gdv").alias("stream_id"), "snap_id", F.col("vertex").cast("long").alias("pos"), text.alias("content"), F.lit(4 * cells).cast("long").alias("n_bytes")
-    )
+def _four_bytes(n: Column) -> Column:
+    """A count that four bytes hold; a larger one is an error, as a cell cannot tell it."""
+    return F.when(n < 1 << 32, n).otherwise(F.raise_error(F.concat(F.lit("a count does not fit four bytes: "), n.cast("string"))))
+
+
+def cells_of(found: DataFrame, n: int, n_vertices: int, streams: int = 1, width: int = 73) -> DataFrame:
+    """stream, snap_id, cell, n: the counts that are not zero in ``streams`` arrays of ``width`` counts per vertex, at n moments.
+
+    Stream s enumerates the roots s, s + streams, ... in their order; snapshot k comes after the k-th of n equal parts of them.  ``found`` is
+    what ``credits`` gives over labels 0..n_vertices - 1.
+    """
+    stream = F.col("root") % streams
+    share = F.ceil((F.lit(n_vertices) - stream) / streams)
+    bucket = F.floor(F.floor(F.col("root") / streams) * n / share).cast("int")
+    each = found.select(stream.alias("stream"), (F.col("vertex") * width + F.col("orbit")).alias("cell"), "n", F.explode(F.sequence(bucket, F.lit(n - 1))).alias("snap_id"))
+    return each.groupBy("stream", "snap_id", "cell").agg(_four_bytes(F.sum("n")).alias("n"))
 
 
-def gdv_buffers(edges: DataFrame, n: int, sizes: tuple[int, ...], k: int = 5, width: int = 73) -> DataFrame:
-    """chunk_size, stream_id, snap_id, pos, content, n_bytes: the vectors as one buffer per snapshot, cut into chunks of each size.
+def buffers(cells: DataFrame, n: int, n_vertices: int, size: int, streams: int = 1, width: int = 73) -> DataFrame:
+    """chunk_size, stream_id, snap_id, pos, content, n_bytes: the arrays cut into chunks.
 
     A buffer holds ``width`` counts of 4 bytes for each vertex in turn.  ``content`` lists the counts of a chunk that are not zero, by
-    their places: equal exactly where the bytes are equal, and empty for the many chunks of zeros, whose bytes never travel.
+    their places: equal exactly where the bytes are equal, and empty for the many chunks of zeros, whose bytes never travel
+    (``packing.counter_bytes`` makes them).
     """
-    spark = edges.sparkSession
-    found = materialise(credits(edges, k), "credits")
-    top = found.agg(F.max("vertex")).first()[0]
-    row = materialise(numbered(found.select("vertex").distinct(), "vertex", "row"), "rows")
-    cells = row.count() * width
-    bucket = F.floor(F.col("root") * n / F.lit(top + 1)).cast("int")
-    counts = found.select("vertex", "orbit", "n", F.explode(F.sequence(bucket, F.lit(n - 1))).alias("snap_id")).groupBy("snap_id", "vertex", "orbit").agg(F.sum("n").alias("n"))
-    each = materialise(counts.join(row, "vertex").select("snap_id", (F.col("row") * width + F.col("orbit")).alias("cell"), "n"), "cells")
-    out = None
-    for size in sizes:
-        at = F.floor(F.col("cell") / (size // 4)).cast("long")
-        text = F.array_join(F.transform(F.array_sort(F.collect_list(F.struct((F.col("cell") % (size // 4)).alias("o"), "n"))), lambda x: F.concat_ws(":", x["o"].cast("string"), x["n"].cast("string"))), ",")
-        held = each.groupBy("snap_id", at.alias("pos")).agg(text.alias("content"))  # size / 4 entries at most
-        grid = spark.range(-(-4 * cells // size)).select(F.col("id").alias("pos"), F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias("snap_id"))
-        own = grid.join(held, ["snap_id", "pos"], "left").select(
-            F.lit(size).cast("long").alias("chunk_size"), F.lit("gdv").alias("stream_id"), "snap_id", "pos", F.coalesce("content", F.lit("")).alias("content"),
-            F.least(F.lit(size), 4 * cells - F.col("pos") * size).cast("long").alias("n_bytes"),
-        )
-        out = own if out is None else out.unionByName(own)
-    return out
+    spark = cells.sparkSession
+    total = n_vertices * width
+    per = size // 4
+    pair = F.concat_ws(":", (F.col("cell") % per).cast("string"), F.col("n").cast("string"))
+    rows = cells.select("stream", "snap_id", F.floor(F.col("cell") / per).cast("long").alias("pos"), F.struct((F.col("cell") % per).alias("o"), pair.alias("t")).alias("x"))
+    text = F.array_join(F.transform(F.array_sort(F.collect_list("x")), lambda x: x["t"]), ",")  # size / 4 entries at most
+    held = rows.groupBy("stream", "snap_id", "pos").agg(text.alias("content"))
+    places = spark.range(-(-4 * total // size)).select(F.col("id").alias("pos"))
+    grid = places.withColumn("stream", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(streams - 1).cast("long")))).withColumn("snap_id", F.explode(F.sequence(F.lit(0), F.lit(n - 1))))
+    return grid.join(held, ["stream", "snap_id", "pos"], "left").select(
+        F.lit(size).cast("long").alias("chunk_size"), F.concat(F.lit("gdv"), F.col("stream").cast("string")).alias("stream_id"), "snap_id", "pos", F.coalesce("content", F.lit("")).alias("content"),
+        F.least(F.lit(size), 4 * total - F.col("pos") * size).cast("long").alias("n_bytes"),
+    )
+
+
+def reduced(found: DataFrame, streams: int) -> DataFrame:
+    """vertex, orbit, n: the partial vectors of all streams added up at the end."""
+    partial = found.groupBy((F.col("root") % streams).alias("stream"), "vertex", "orbit").agg(F.sum("n").alias("n"))
+    return partial.groupBy("vertex", "orbit").agg(F.sum("n").cast("long").alias("n"))
 
 
 def event_mesh(events: DataFrame) -> DataFrame:

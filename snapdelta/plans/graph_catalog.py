@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+from itertools import combinations
+
 from pyspark.sql import functions as F
 
-from snapdelta.operators import chunking, classify, graphs
-from snapdelta.plans import lineage
+from snapdelta.operators import chunking, classify, graphs, relabel
+from snapdelta.plans import lineage, packing
 from snapdelta.plans.catalog import WORK, all_methods_sql, chunks_of, n_snaps, table
 from snapdelta.scratch import materialise
 from snapdelta.streaming import capture
@@ -86,7 +88,6 @@ _K4 = f""", s2 AS (SELECT [src, dst] AS vs FROM e), s3 AS (SELECT DISTINCT list_
     SELECT w AS vertex, CAST(orbit AS INT) AS orbit, count(*) AS n FROM h JOIN (VALUES {_ORBITS}) o(k, m, top, own, orbit) ON o.k = len(vs) AND o.m = h.m AND o.top = h.top AND o.own = h.own GROUP BY ALL"""
 for _name in ("road", "race"):
     add(f"gdv_k4_{_name}", lambda s, d, k=_name: graphs.gdv(BUILD[k](s, d), 4), _NEIGHBOURS.format(EDGES[_name]) + _K4)
-add("gdv_k5", lambda s, d: graphs.gdv(BUILD["road"](s, d), 5))
 add(
     "orbit_sparsity",
     lambda s, d: graphs.gdv(BUILD["race"](s, d), 3).groupBy("orbit").agg(F.count("*").alias("n_vertices"), F.sum("n").cast("long").alias("total")),
@@ -123,82 +124,166 @@ add(
 add("relabel_degree", lambda s, d: graphs.degree_rank(BUILD["part"](s, d)), _NEIGHBOURS.format(EDGES["part"]) + " SELECT v AS vertex, deg AS degree, row_number() OVER (ORDER BY deg DESC, v) - 1 AS label FROM d")
 
 
-def gdv_frequency(spark, sf_dir, graph="race"):
-    """Stored bytes of all methods over vectors of all two- to five-vertex graphlets captured 5, 10 and 20 times."""
+_ENUMERATED: dict[tuple, tuple] = {}
+
+
+def enumerated(spark, sf_dir, graph, k=5, how="rank"):
+    """(credits over labels, number of vertices) of a graph: enumerated once in a session, as several experiments look at the same vectors."""
+    key = (spark.sparkContext.applicationId, sf_dir, graph, k, how)
+    if key not in _ENUMERATED:
+        edges = materialise(relabel.relabelled(BUILD[graph](spark, sf_dir), how), "edges")
+        n = relabel.vertices(edges).count()
+        _ENUMERATED[key] = (materialise(graphs.credits(edges, k), "credits"), n)
+    return _ENUMERATED[key]
+
+
+def gdv_chunks(spark, sf_dir, graph, n, size, k=5, how="rank", streams=1):
+    found, n_vertices = enumerated(spark, sf_dir, graph, k, how)
+    return graphs.buffers(graphs.cells_of(found, n, n_vertices, streams), n, n_vertices, size, streams)
+
+
+def _stored(rows, methods=lineage.METHODS):
+    """method, full, stored, n_entries after the first snapshot."""
     out = None
-    for n in (5, 10, 20):
-        rows = materialise(classify.classify(chunking.leaves(graphs.gdv_snapshots(BUILD[graph](spark, sf_dir), n))), "labels")
-        for m in lineage.METHODS:
-            own = lineage.dedup_ratio(lineage.manifest(rows, m)).withColumn("n", F.lit(n))
-            out = own if out is None else out.unionByName(own)
+    for m in methods:
+        own = lineage.manifest(rows, m).filter("snap_id > 0").groupBy("method").agg(
+            F.sum("bytes_full").cast("long").alias("full"), F.sum("bytes_total").cast("long").alias("stored"), F.sum("n_entries").cast("long").alias("n_entries")
+        )
+        out = own if out is None else out.unionByName(own)
     return out
 
 
-def _totals(m):
-    rows = m.filter("snap_id > 0").groupBy("method").agg(F.sum("bytes_full").cast("long").alias("full"), F.sum("bytes_total").cast("long").alias("stored"), F.sum("n_entries").cast("long").alias("n_entries"))
-    return rows
+SIZES = (32, 64, 128, 256, 512)
 
 
-def gdv_sweep(spark, sf_dir, graph, n=5, sizes=(32, 64, 128, 256, 512), k=4):
-    """What every method stores of the vectors' buffers after the first snapshot, by chunk size."""
-    chunks = materialise(graphs.gdv_buffers(BUILD[graph](spark, sf_dir), n, sizes, k), "buffers")
+def gdv_sweep(spark, sf_dir, graph, n=10, sizes=SIZES, k=5, how="rank"):
+    """chunk_size, method, full, stored, n_entries: what every method stores of the vectors after the first snapshot, by chunk size."""
     out = None
     for size in sizes:
-        rows = materialise(classify.classify(chunking.leaves(chunks.filter(F.col("chunk_size") == size))), "labels")
-        for m in lineage.METHODS:
-            own = _totals(lineage.manifest(rows, m)).select(F.lit(size).cast("long").alias("chunk_size"), "method", "full", "stored", "n_entries")
-            out = own if out is None else out.unionByName(own)
+        rows = materialise(classify.classify(chunking.leaves(gdv_chunks(spark, sf_dir, graph, n, size, k, how))), "labels")
+        own = _stored(rows).select(F.lit(size).cast("long").alias("chunk_size"), "method", "full", "stored", "n_entries")
+        out = own if out is None else out.unionByName(own)
     return out
 
 
-def _credits_sql(graph, n):
-    """WITH clause that ends with cells: snap_id, cell, n of every count that is not zero, and total: the number of cells."""
-    body = _NEIGHBOURS.format(EDGES[graph]) + _K4.partition("SELECT w AS vertex")[0]
-    return body + f""", cr AS (SELECT vs[1] AS root, w AS vertex, orbit, count(*) AS n FROM h JOIN (VALUES {_ORBITS}) o(k, m, top, own, orbit) ON o.k = len(vs) AND o.m = h.m AND o.top = h.top AND o.own = h.own GROUP BY ALL),
-    rw AS (SELECT vertex, row_number() OVER (ORDER BY vertex) - 1 AS r FROM (SELECT DISTINCT vertex FROM cr) q), mx AS (SELECT max(vertex) + 1 AS top FROM rw),
-    cells AS (SELECT s.k AS snap_id, rw.r * 73 + cr.orbit AS cell, CAST(sum(n) AS BIGINT) AS n FROM cr JOIN rw USING (vertex), mx, (SELECT unnest(range({n})) AS k) s WHERE s.k >= floor(cr.root * {n} / mx.top) GROUP BY ALL),
-    total AS (SELECT count(*) * 73 AS t FROM rw)"""
+def gdv_frequency(spark, sf_dir, graph, counts=(5, 10, 20), size=64, k=5, how="rank"):
+    """n_snaps, method, full, stored, n_entries of series of 5, 10 and 20 snapshots, without the first one."""
+    out = None
+    for n in counts:
+        rows = materialise(classify.classify(chunking.leaves(gdv_chunks(spark, sf_dir, graph, n, size, k, how))), "labels")
+        own = _stored(rows).select(F.lit(n).cast("long").alias("n_snaps"), "method", "full", "stored", "n_entries")
+        out = own if out is None else out.unionByName(own)
+    return out
 
 
-def _buffer_sql(graph, n, size):
-    c = size // 4
-    return f"""SELECT 'gdv' AS stream_id, g.snap_id, g.pos, coalesce(x.content, '') AS content, least({size}, 4 * g.t - g.pos * {size}) AS n_bytes FROM
-    (WITH z AS ({_credits_sql(graph, n)} SELECT * FROM total) SELECT z.t, p.pos, s.snap_id FROM z, unnest(range(CAST(ceil(4.0 * z.t / {size}) AS BIGINT))) p(pos), unnest(range({n})) s(snap_id)) g LEFT JOIN
-    ({_credits_sql(graph, n)} SELECT snap_id, cell // {c} AS pos, string_agg(cell % {c} || ':' || n, ',' ORDER BY cell) AS content FROM cells GROUP BY ALL) x USING (snap_id, pos)"""
+def gdv_codecs(spark, sf_dir, graph, counts=(5, 10, 20), k=5, how="rank"):
+    """n_snaps, codec, full, stored: the same series with every snapshot compressed on its own."""
+    out = None
+    for n in counts:
+        chunks = gdv_chunks(spark, sf_dir, graph, n, 512, k, how)
+        whole = packing.pack(chunks, chunks, "full", encode=packing.counter_bytes).filter("snap_id > 0")
+        own = packing.codec_sizes(whole).groupBy("codec").agg(F.sum("bytes_full").cast("long").alias("full"), F.sum("stored").cast("long").alias("stored"))
+        own = own.select(F.lit(n).cast("long").alias("n_snaps"), "codec", "full", "stored")
+        out = own if out is None else out.unionByName(own)
+    return out
 
 
-def _sweep_sql(graph, n=5, sizes=(32, 64, 128, 256, 512)):
-    parts = [
-        f"SELECT * FROM ({all_methods_sql(_buffer_sql(graph, n, z))} SELECT CAST({z} AS BIGINT) AS chunk_size, method, CAST(sum(bytes_full) AS BIGINT) AS \"full\", CAST(sum(bytes_total) AS BIGINT) AS stored, "
-        "CAST(sum(n_entries) AS BIGINT) AS n_entries FROM man WHERE snap_id > 0 GROUP BY method)"
-        for z in sizes
-    ]
-    return " UNION ALL ".join(parts)
+def gdv_throughput(spark, sf_dir, graph, n=10, size=64, how="rank", methods=("full", "bitmap", "flat", "tree", "codec:zstd")):
+    """method, bytes, seconds and MB per second of making and copying the deltas of a graph's vectors."""
+    chunks = materialise(gdv_chunks(spark, sf_dir, graph, n, size, 5, how), "gdv-chunks")
+    return packing.throughput(lambda c: classify.classify(chunking.leaves(c)), chunks, methods, packing.counter_bytes)
 
 
-for _name in ("race", "mesh", "road", "part"):
-    add(f"gdv_sweep_{_name}", lambda s, d, k=_name: gdv_sweep(s, d, k, k=5 if k == "part" else 4), _sweep_sql(_name) if _name != "part" else None)
-    # The whole workload: all two- to five-vertex graphlets, which SQL cannot follow.
-    for _n in (5, 10, 20):
-        add(f"gdv_sweep5_{_name}_n{_n}", lambda s, d, k=_name, n=_n: gdv_sweep(s, d, k, n, k=5))
+PROCESSES = (1, 2, 4, 8, 16, 32, 64)
 
 
-def gdv_codecs(spark, sf_dir, graph="race"):
-    """Each snapshot of the two- to five-vertex vectors compressed on its own, for series of 5, 10 and 20: what codecs store after the first."""
+def scaling_sizes(spark, sf_dir, graph="knn", processes=PROCESSES, n=10, size=256, k=4):
+    """processes, method, full, stored: all bytes of the first ten snapshots of P processes that share the roots of one graph."""
     out = None
-    for n in (5, 10, 20):
-        rows = graphs.gdv_snapshots(BUILD[graph](spark, sf_dir), n)
-        own = lineage.codec_sizes(rows, hexed=True).filter("snap_id > 0").groupBy("codec").agg(F.sum("n_bytes").cast("long").alias("full"), F.sum("stored").cast("long").alias("stored"))
-        own = own.withColumn("n", F.lit(n))
-        out = own if out is None else out.unionByName(own)
+    for p in processes:
+        rows = materialise(classify.classify(chunking.leaves(gdv_chunks(spark, sf_dir, graph, n, size, k, streams=p))), "labels")
+        for m in ("full", "tree"):
+            own = lineage.total_size(lineage.manifest(rows, m)).select(F.lit(p).cast("long").alias("processes"), "method", "full", "stored")
+            out = own if out is None else out.unionByName(own)
     return out
 
 
-add("gdv_codecs", gdv_codecs)
-add("gdv_snapshots_delta", gdv_frequency)
-for _name in ("mesh", "road", "part"):
-    add(f"gdv_codecs_{_name}", lambda s, d, k=_name: gdv_codecs(s, d, k))
-    add(f"gdv_snapshots_delta_{_name}", lambda s, d, k=_name: gdv_frequency(s, d, k))
+def _ranked(graph):
+    """The edges of a graph over the ranks of its vertices."""
+    return f"""SELECT x.r AS src, y.r AS dst FROM (WITH ed AS MATERIALIZED ({EDGES[graph]}), rk AS (SELECT v, row_number() OVER (ORDER BY v) - 1 AS r FROM (SELECT src AS v FROM ed UNION SELECT dst FROM ed) q)
+    SELECT ed.src, ed.dst, a.r AS ra, b.r AS rb FROM ed JOIN rk a ON a.v = ed.src JOIN rk b ON b.v = ed.dst) z, LATERAL (SELECT z.ra AS r) x, LATERAL (SELECT z.rb AS r) y"""
+
+
+def _credits_sql(edges, k):
+    """WITH clause that ends with cr: root, vertex, orbit, n.  Orbits of five vertices are looked up by the bits of the set's edges."""
+    body = _NEIGHBOURS.format(edges).replace("e AS (", "e AS MATERIALIZED (", 1) + _K4.partition("SELECT w AS vertex")[0].replace("s4 AS (", "s4 AS MATERIALIZED (", 1)
+    body = body.rstrip().rstrip(",")
+    four = f"SELECT vs[1] AS root, w AS vertex, orbit, count(*) AS n FROM h JOIN (VALUES {_ORBITS}) o(k, m, top, own, orbit) ON o.k = len(vs) AND o.m = h.m AND o.top = h.top AND o.own = h.own GROUP BY ALL"
+    if k == 4:
+        return body + f", cr AS MATERIALIZED ({four})"
+    pairs = ", ".join(f"({1 << i}, {a + 1}, {b + 1})" for i, (a, b) in enumerate(combinations(range(5), 2)))
+    table = ", ".join(str(t) for t in graphs.orbit_table(5))
+    return body + f""", s5 AS MATERIALIZED (SELECT DISTINCT list_sort(list_append(vs, n.u)) AS vs FROM s4, unnest(vs) t(w) JOIN n ON n.v = w WHERE NOT list_contains(vs, n.u)),
+    pr AS (SELECT s.vs, p.bit, s.vs[p.i] AS src, s.vs[p.j] AS dst FROM s5 s, (VALUES {pairs}) p(bit, i, j)),
+    m5 AS (SELECT vs, CAST(sum(bit) AS BIGINT) AS mask FROM pr JOIN e ON e.src = pr.src AND e.dst = pr.dst GROUP BY vs),
+    cr AS MATERIALIZED ({four} UNION ALL SELECT vs[1], vs[place + 1], orbit, count(*) FROM m5 JOIN (VALUES {table}) o(mask, place, orbit) USING (mask) GROUP BY ALL)"""
+
+
+def _cells_sql(name, n, streams=1):
+    """A CTE of the counts that are not zero, for a series of n snapshots."""
+    return f"""{name} AS MATERIALIZED (SELECT cr.root % {streams} AS stream, s.k AS snap_id, cr.vertex * 73 + cr.orbit AS cell, CAST(sum(n) AS BIGINT) AS n FROM cr, vn, (SELECT unnest(range({n})) AS k) s
+    WHERE s.k >= floor((cr.root // {streams}) * {n} / ceil((vn.v - cr.root % {streams}) / {float(streams)})) GROUP BY ALL)"""
+
+
+def _image_of(cells, n, size, streams=1):
+    c = size // 4
+    return f"""SELECT concat('gdv', g.stream) AS stream_id, g.snap_id, g.pos, coalesce(x.content, '') AS content, least({size}, 292 * g.v - g.pos * {size}) AS n_bytes FROM
+    (SELECT vn.v, p.pos, s.snap_id, t.stream FROM vn, unnest(range(CAST(ceil(292.0 * vn.v / {size}) AS BIGINT))) p(pos), unnest(range({n})) s(snap_id), unnest(range({streams})) t(stream)) g LEFT JOIN
+    (SELECT stream, snap_id, cell // {c} AS pos, string_agg(cell % {c} || ':' || n, ',' ORDER BY cell) AS content FROM {cells} GROUP BY ALL) x USING (stream, snap_id, pos)"""
+
+
+def _vectors_sql(graph, k, series, streams=(1,)):
+    """WITH clause that ends with the cells of every series: c<n> or, for many streams, c<n>_<streams>."""
+    parts = ", ".join(_cells_sql(f"c{n}_{p}", n, p) for n in series for p in streams)
+    return _credits_sql(_ranked(graph), k) + ", vn AS (SELECT count(DISTINCT vertex) AS v FROM cr), " + parts
+
+
+def _stored_sql(head, name, images, where="snap_id > 0"):
+    parts = [
+        f"SELECT * FROM ({all_methods_sql(image)} SELECT CAST({key} AS BIGINT) AS {name}, method, CAST(sum(bytes_full) AS BIGINT) AS \"full\", CAST(sum(bytes_total) AS BIGINT) AS stored, "
+        f"CAST(sum(n_entries) AS BIGINT) AS n_entries FROM man WHERE {where} GROUP BY method)"
+        for key, image in images.items()
+    ]
+    return head + " " + " UNION ALL ".join(parts)
+
+
+GRAPHS = ("race", "mesh", "road", "part")
+for _name in GRAPHS:
+    add(f"gdv_k5_{_name}", lambda s, d, g=_name: enumerated(s, d, g)[0].groupBy("vertex", "orbit").agg(F.sum("n").cast("long").alias("n")),
+        _credits_sql(_ranked(_name), 5) + " SELECT vertex, CAST(orbit AS INT) AS orbit, CAST(sum(n) AS BIGINT) AS n FROM cr GROUP BY ALL")
+    add(f"gdv_sweep_{_name}", lambda s, d, g=_name: gdv_sweep(s, d, g), _stored_sql(_vectors_sql(_name, 5, (10,)), "chunk_size", {z: _image_of("c10_1", 10, z) for z in SIZES}))
+    add(f"gdv_frequency_{_name}", lambda s, d, g=_name: gdv_frequency(s, d, g), _stored_sql(_vectors_sql(_name, 5, (5, 10, 20)), "n_snaps", {n: _image_of(f"c{n}_1", n, 64) for n in (5, 10, 20)}))
+    add(f"gdv_codecs_{_name}", lambda s, d, g=_name: gdv_codecs(s, d, g))
+    add(f"gdv_sweep_greedy_{_name}", lambda s, d, g=_name: gdv_sweep(s, d, g, sizes=(32, 64, 128), how="greedy"))
+add("gdv_throughput_race", lambda s, d: gdv_throughput(s, d, "race"))
+add("gdv_reduced", lambda s, d: graphs.reduced(enumerated(s, d, "road")[0], 8), _credits_sql(_ranked("road"), 5) + " SELECT vertex, CAST(orbit AS INT) AS orbit, CAST(sum(n) AS BIGINT) AS n FROM cr GROUP BY ALL")
+add(
+    "scaling_sizes",
+    scaling_sizes,
+    "SELECT processes, method, \"full\", stored FROM (" + _stored_sql(_vectors_sql("knn", 4, (10,), PROCESSES), "processes", {p: _image_of(f"c10_{p}", 10, 256, p) for p in PROCESSES}, "snap_id < 10") + ") z WHERE method IN ('full', 'tree')",
+)
+for _how in ("rank", "degree", "greedy"):
+    add(
+        f"relabel_gap_{_how}",
+        lambda s, d, h=_how: relabel.edge_gap(relabel.relabelled(BUILD["part"](s, d), h)),
+        None if _how == "greedy" else _NEIGHBOURS.format(EDGES["part"]) + ", l AS (SELECT v, row_number() OVER (ORDER BY " + ("v" if _how == "rank" else "deg DESC, v") + ") AS l FROM d) SELECT count(*) AS n_edges, round(avg(abs(x.l - y.l)), 6) AS mean_gap FROM e JOIN l x ON x.v = e.src JOIN l y ON y.v = e.dst",
+    )
+add("relabel_greedy", lambda s, d: relabel.greedy(BUILD["road"](s, d)))
+add(
+    "orbit_zeros",
+    lambda s, d: enumerated(s, d, "race")[0].groupBy("vertex", "orbit").agg(F.sum("n").alias("n")).agg(F.countDistinct("orbit").alias("n_orbits"), F.round(1 - F.count("*") / (73 * F.countDistinct("vertex")), 6).alias("zero_share")),
+    _credits_sql(_ranked("race"), 5) + ", v AS (SELECT vertex, orbit FROM cr GROUP BY ALL) SELECT count(DISTINCT orbit) AS n_orbits, round(1 - count(*) / (73 * count(DISTINCT vertex)), 6) AS zero_share FROM v",
+)
 
 # Time windows in batch form and a stream that must agree ------------------------------------------------------------
 _COUNT = "count(*) AS n_events, CAST(sum(round(value * 100)) AS BIGINT) AS cents"
@@ -230,4 +315,3 @@ add(
     FROM ({WORK["events"].duck()}) i GROUP BY 1, 2""",
 )
 add("stream_deliveries", capture.deduplicated_counts, "SELECT event_type, count(*) AS n_events FROM events GROUP BY 1")
-add("codec_sizes", lambda s, d: lineage.codec_sizes(chunks_of(s, d, "orders")))

@@ -2,7 +2,7 @@
 
 All methods share chunking, digests and labels; they differ in what they keep:
 ``full`` every byte, ``bitmap`` one bit per chunk and the changed chunks, ``flat`` one entry per FIRST and SHIFT chunk and the FIRST
-bytes, ``tree`` one entry per region and the FIRST bytes.  ``plans.packing`` writes what they keep; codecs are there and in ``codec_sizes``.
+bytes, ``tree`` one entry per region and the FIRST bytes.  ``plans.packing`` writes what they keep; codecs are there as well.
 """
 
 from __future__ import annotations
@@ -16,7 +16,6 @@ from snapdelta.operators import classify as c
 from snapdelta.operators import regions as r
 from snapdelta.operators.order import running
 from snapdelta.scratch import materialise
-from snapdelta.ship import arrow_map
 
 METHODS = ("full", "bitmap", "flat", "tree")
 
@@ -299,24 +298,3 @@ def io_overhead(m: DataFrame, bandwidth: float, codec_rate: float) -> DataFrame:
     plain = F.col("full") / bandwidth
     own = F.col("stored") / bandwidth + F.when(F.col("method") == "full", 0.0).otherwise(F.col("full") / codec_rate)
     return rows.select("method", F.round(plain, 6).alias("seconds_full"), F.round(own, 6).alias("seconds_method"), (own < plain).alias("pays"))
-
-
-def codec_sizes(chunks: DataFrame, codecs: tuple[str, ...] = ("zstd", "lz4", "snappy", "gzip", "brotli", "bz2"), block: int = 4096, hexed: bool = False) -> DataFrame:
-    """codec, snap_id, n_bytes, stored: each snapshot compressed on its own, block by block of ``block`` chunks; ``hexed`` content stands for bytes."""
-    import bz2
-
-    import pyarrow as pa
-
-    def pack(codec: str, data: bytes) -> bytes:
-        return bz2.compress(data) if codec == "bz2" else pa.compress(data, codec=codec, asbytes=True)
-
-    def run(batches):
-        for batch in batches:
-            rows = [(c, s, len(x), len(pack(c, x))) for s, x in zip(*(batch.column(k).to_pylist() for k in ("snap_id", "bytes")), strict=True) for c in codecs]
-            if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(v) for v in zip(*rows, strict=True)], schema=pa.schema([("codec", pa.string()), ("snap_id", pa.int32()), ("n", pa.int64()), ("m", pa.int64())]))
-
-    text = F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("pos", "content"))), lambda x: x["content"]), "")  # ``block`` chunks
-    blocks = chunks.groupBy("stream_id", "snap_id", F.floor(F.col("pos") / block).alias("b")).agg((F.unhex(text) if hexed else text.cast("binary")).alias("bytes"))
-    sizes = arrow_map(blocks.select("snap_id", "bytes"), run, "codec string, snap_id int, n long, m long")
-    return sizes.groupBy("codec", F.col("snap_id").cast("long").alias("snap_id")).agg(F.sum("n").cast("long").alias("n_bytes"), F.sum("m").cast("long").alias("stored"))

@@ -109,16 +109,14 @@ add(
 )
 
 
-def compressed_payload(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """What compressing the first-time bytes saves on top of the tree: bytes stored, by codec."""
-    plain = materialise(packed(spark, sf_dir, "documents"), "packed")
-    out = packing.sizes(plain).agg(F.sum("bytes_total").alias("stored")).select(F.lit("none").alias("codec"), "stored")
-    for name in packing.CODECS:
-        out = out.unionByName(packing.sizes(packing.compressed(plain, name)).agg(F.sum("bytes_total").alias("stored")).select(F.lit(name).alias("codec"), "stored"))
-    return out
+def whole_compressed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every snapshot compressed on its own, part by part."""
+    chunks = materialise(chunks_of(spark, sf_dir, "orders"), "codec-chunks")
+    return packing.codec_sizes(packing.pack(chunks, chunks, "full")).select("stream_id", _long("snap_id"), "codec", "bytes_full", "stored")
 
 
-add("pack_compressed_sizes", compressed_payload)
+add("codec_sizes", whole_compressed)
+add("pack_compressed_sizes", lambda s, d: packing.codec_sizes(packed(s, d, "documents")).groupBy("codec").agg(F.sum("bytes_full").alias("plain_payload"), F.sum("stored").alias("stored")))
 
 
 def by_file_format(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -14,6 +14,7 @@ Buffers are dense: chunks 0 to n - 1 of one size, the last may be shorter.  The
 
 from __future__ import annotations
 
+import bz2
 import time
 from collections.abc import Iterator
 
@@ -46,7 +47,7 @@ def chunk_bytes(content: Column, n_bytes: Column) -> Column:
 def counter_bytes(content: Column, n_bytes: Column) -> Column:
     """The bytes of a chunk of 4-byte counts that is given as the ``place:count`` pairs that are not zero."""
     held = F.str_to_map(content, F.lit(","), F.lit(":"))
-    number = lambda i: F.lpad(F.hex(F.coalesce(F.element_at(held, i.cast("string")).cast("long"), F.lit(0).cast("long"))), 8, "0")
+    number = lambda i: F.lpad(F.hex(F.coalesce(F.try_element_at(held, i.cast("string")).cast("long"), F.lit(0).cast("long"))), 8, "0")
     return F.unhex(F.array_join(F.transform(F.sequence(F.lit(0), (n_bytes / 4).cast("int") - 1), number), ""))
 
 
@@ -154,23 +155,24 @@ def _heads(facts: DataFrame, entries: DataFrame | None, payload: DataFrame, code
     return rows.select(*keys, F.lit("head").alias("section"), zero.alias("part_no"), head.alias("packed"))
 
 
+def _press(name: str, data: bytes) -> bytes:
+    """A part compressed; its plain length leads where the codec does not keep it."""
+    return bz2.compress(data) if name == "bz2" else len(data).to_bytes(8) + pa.compress(data, codec=name, asbytes=True)
+
+
+def _unpress(name: str, data: bytes) -> bytes:
+    return bz2.decompress(data) if name == "bz2" else pa.decompress(data[8:], decompressed_size=int.from_bytes(data[:8]), codec=name, asbytes=True)
+
+
 def _codec(name: str, back: bool):
     if name not in CODECS:
         raise ValueError(f"no codec called {name!r}")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import bz2
-
-        def one(data: bytes) -> bytes:
-            if name == "bz2":
-                return bz2.decompress(data) if back else bz2.compress(data)
-            if back:  # the plain length leads
-                return pa.decompress(data[8:], decompressed_size=int.from_bytes(data[:8]), codec=name, asbytes=True)
-            return len(data).to_bytes(8) + pa.compress(data, codec=name, asbytes=True)
-
+        one = _unpress if back else _press
         for batch in batches:
             at = batch.schema.get_field_index("packed")
-            made = [one(d) if s == "payload" else d for s, d in zip(batch.column("section").to_pylist(), batch.column("packed").to_pylist(), strict=True)]
+            made = [one(name, d) if s == "payload" else d for s, d in zip(batch.column("section").to_pylist(), batch.column("packed").to_pylist(), strict=True)]
             yield batch.set_column(at, "packed", pa.array(made, pa.binary()))
 
     return run
@@ -185,6 +187,21 @@ def decompressed(deltas: DataFrame, codec: str) -> DataFrame:
     return arrow_map(deltas, _codec(codec, True), deltas.schema)
 
 
+def codec_sizes(whole: DataFrame, codecs: tuple[str, ...] = CODECS) -> DataFrame:
+    """stream_id, snap_id, codec, bytes_full, stored of packed objects under each codec, all in one pass over the parts."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            streams, snaps, sections, parts = (batch.column(c).to_pylist() for c in ("stream_id", "snap_id", "section", "packed"))
+            rows = [(s, k, c, len(d) * (x == "payload"), len(_press(c, d) if x == "payload" else d)) for s, k, x, d in zip(streams, snaps, sections, parts, strict=True) for c in codecs]
+            kinds = (pa.string(), pa.int32(), pa.string(), pa.int64(), pa.int64())
+            columns = [pa.array(v, t) for v, t in zip(zip(*rows, strict=True) if rows else [[]] * 5, kinds, strict=True)]
+            yield pa.RecordBatch.from_arrays(columns, names=["stream_id", "snap_id", "codec", "n", "m"])
+
+    rows = arrow_map(whole.select("stream_id", "snap_id", "section", "packed"), run, "stream_id string, snap_id int, codec string, n long, m long")
+    return rows.groupBy("stream_id", "snap_id", "codec").agg(F.sum("n").cast("long").alias("bytes_full"), F.sum("m").cast("long").alias("stored"))
+
+
 def number_at(packed: Column, at: Column | int, width: int) -> Column:
     """The big-endian number of ``width`` bytes that begins at byte ``at`` (from 0)."""
     at = F.lit(at) if isinstance(at, int) else at
