@@ -112,3 +112,66 @@ def deduplicated_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     once = deliveries(spark, f"{where}/in/*", events.schema, "3650 days")
     once.writeStream.foreachBatch(write).option("checkpointLocation", f"{where}/log").trigger(availableNow=True).start().awaitTermination()
     return spark.read.parquet(f"{where}/out").groupBy("event_type").agg(F.count("*").alias("n_events"))
+
+
+def _run(source: DataFrame, where: str, mode: str = "append", **trigger) -> DataFrame:
+    """Every micro-batch of a query as a folder of its own, which a repeated delivery replaces; what they hold at the end."""
+    spark = source.sparkSession
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{where}/out/batch={number}")
+
+    query = source.writeStream.outputMode(mode).foreachBatch(write).option("checkpointLocation", f"{where}/log").trigger(**(trigger or {"availableNow": True})).start()
+    query.awaitTermination()
+    return spark.read.schema(source.schema).parquet(f"{where}/out/*")
+
+
+def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
+    return spark.readStream.schema(schema).parquet(f"{sf_dir}/events.parquet*").withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def enriched_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events of a stream joined with a table that stands still, counted at the end."""
+    customer = spark.read.parquet(f"{sf_dir}/customer.parquet").select(F.col("c_custkey").alias("user_id"), "c_mktsegment")
+    joined = _events(spark, sf_dir).join(customer, "user_id").select("c_mktsegment", "event_type")
+    rows = _run(joined, f"{shared_root(spark)}/snapdelta/enriched-{uuid.uuid4().hex}")
+    return rows.groupBy("c_mktsegment", "event_type").agg(F.count("*").alias("n_events"))
+
+
+def interval_edges(spark: SparkSession, sf_dir: str, within: str = "12 hours") -> DataFrame:
+    """sent, received: clicks of a stream and the purchases of the same user that follow within a time, from a second stream.
+
+    Both sides have a watermark, so the join forgets what can find no partner any more.
+    """
+    sent = _events(spark, sf_dir).filter("event_type = 'click'").selectExpr("event_id AS sent", "user_id AS who", "ts AS at").withWatermark("at", "1 day")
+    got = _events(spark, sf_dir).filter("event_type = 'purchase'").selectExpr("event_id AS received", "user_id", "ts").withWatermark("ts", "1 day")
+    near = (F.col("who") == F.col("user_id")) & (F.col("ts") >= F.col("at")) & (F.col("ts") <= F.col("at") + F.expr(f"INTERVAL {within}"))
+    return _run(sent.join(got, near).select("sent", "received"), f"{shared_root(spark)}/snapdelta/edges-{uuid.uuid4().hex}")
+
+
+def complete_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Counts written whole by every micro-batch; the last batch holds the result."""
+    where = f"{shared_root(spark)}/snapdelta/complete-{uuid.uuid4().hex}"
+    counts = _events(spark, sf_dir).groupBy("event_type").agg(F.count("*").alias("n_events"))
+    _run(counts, where, "complete")
+    rows = spark.read.parquet(f"{where}/out")
+    return rows.join(rows.agg(F.max("batch").alias("batch")), "batch").select("event_type", "n_events")
+
+
+def evicting_record(spark: SparkSession, chunks: DataFrame, keep: str = "3650 days") -> DataFrame:
+    """stream_id, digest, snap_id: the digests that a stream's record takes in, forgetting each once the watermark is ``keep`` past it.
+
+    A digest that comes again after it was forgotten is entered, and its chunk stored, once more: the state stays bounded and restores stay
+    exact.  Snapshot k counts as day k.
+    """
+    where = f"{shared_root(spark)}/snapdelta/evicting-{uuid.uuid4().hex}"
+    day = F.timestamp_seconds(F.col("snap_id").cast("long") * 86400)
+    leaves = chunks.select("stream_id", "snap_id", F.md5("content").alias("digest"), day.alias("at"))
+    source = spark.readStream.schema(leaves.schema).option("maxFilesPerTrigger", 1000).parquet(f"{where}/in/*")
+    once = source.withWatermark("at", keep).dropDuplicatesWithinWatermark(["stream_id", "digest"]).select("stream_id", "digest", "snap_id")
+    rows = None
+    for k in range(leaves.agg(F.coalesce(F.max("snap_id") + 1, F.lit(0))).first()[0]):
+        leaves.filter(F.col("snap_id") == k).write.parquet(f"{where}/in/{k:06d}")
+        rows = _run(once, where)
+    return rows if rows is not None else leaves.select("stream_id", "digest", "snap_id")
