@@ -14,6 +14,7 @@ from pyspark.sql.window import Window
 
 from snapdelta.functions.columns import digest
 from snapdelta.operators.hot import lookup
+from snapdelta.scratch import materialise
 
 def mark_fixed(leaves: DataFrame) -> DataFrame:
     """Add ``fixed``."""
@@ -55,7 +56,7 @@ def classify(leaves: DataFrame, first_snapshot: str = "dedup", scope: str = "str
 
     ``first_snapshot="full"`` keeps snapshot 0 whole: all its chunks are FIRST.  ``scope="global"`` lets all streams share the record.
     """
-    return label_marked(mark_fixed(leaves), first_snapshot, scope)
+    return label_marked(materialise(mark_fixed(leaves), "marked"), first_snapshot, scope)  # read three times
 
 
 def changed_blocks(chunks: DataFrame, bits: int = 6) -> DataFrame:

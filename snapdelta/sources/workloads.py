@@ -14,6 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from snapdelta.operators.order import numbered, running
+from snapdelta.scratch import materialise
 
 
 def cuts(start: str, days: int, n: int) -> str:
@@ -77,19 +78,7 @@ class Workload:
     laid: dict[str, Laid] = field(default_factory=dict)
 
     def spark(self, spark: SparkSession, sf_dir: str) -> DataFrame:
-        frames = {}
-        for name, (table, key) in self.tables.items():
-            df = spark.read.parquet(f"{sf_dir}/{table}.parquet")
-            if name in self.projections:
-                df = df.selectExpr(*self.projections[name].split("; ")).distinct()
-            if name in self.counted:
-                df = df.groupBy(self.counted[name]).agg(F.count("*").alias("n"))
-            df = numbered(df, key) if key else df
-            if name in self.laid:
-                at = self.laid[name]
-                df = df.selectExpr("*", *filter(None, at.columns.split("; ")))
-                df = running(df, "pos", F.expr(at.amount), "base", at.by)
-            frames[name] = df
+        frames = {name: self._frame(spark.read.parquet(f"{sf_dir}/{table}.parquet"), name, key) for name, (table, key) in self.tables.items()}
         text = re.sub(
             r"\{EXPLODE ([^}]*)\}", r"LATERAL VIEW explode(CASE WHEN \1 > 0 THEN sequence(0L, CAST(\1 AS BIGINT) - 1) END) ex AS k", spell(self.sql, True)
         )
@@ -97,6 +86,22 @@ class Workload:
             text = text.replace("{" + name + "}", own)
         return spark.sql(text, **frames).select("stream_id", F.col("snap_id").cast("int").alias("snap_id"), F.col("pos").cast("long").alias("pos"), "content", F.col("n_bytes").cast("long").alias("n_bytes"))
 
+    def _frame(self, df: DataFrame, name: str, key: str | None) -> DataFrame:
+        """The table with its numbers.  Places are worked out on keys and lengths alone and joined to the rows by key."""
+        if name in self.projections:
+            df = df.selectExpr(*self.projections[name].split("; ")).distinct()
+        if name in self.counted:
+            df = df.groupBy(self.counted[name]).agg(F.count("*").alias("n"))
+        if not key:
+            return df
+        at = self.laid.get(name)
+        narrow = df.select(key, *([F.expr(at.amount).cast("long").alias("__amount")] if at else []))
+        narrow = numbered(narrow, key)
+        if at:
+            narrow = narrow.selectExpr("*", *filter(None, at.columns.split("; ")))
+            narrow = running(materialise(narrow, "numbered"), "pos", F.col("__amount"), "base", at.by).drop("__amount")
+        return df.join(materialise(narrow, "places"), key)
+
     def duck(self) -> str:
         text = re.sub(r"\{EXPLODE ([^}]*)\}", r", unnest(range(CAST(\1 AS BIGINT))) ex(k)", spell(self.sql, False))
         for name, (_, own) in DIALECT.items():

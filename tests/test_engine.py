@@ -3,16 +3,17 @@ import random
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 from snapdelta.functions import columns
 from snapdelta.operators import chunking, classify, graphs, regions
-from snapdelta.plans import catalog, lineage, registry
+from snapdelta.plans import catalog, lineage, packing, registry
 
 SMALL = "/root/testdata/sf0.001"
 EXACT = [
     "chunk_benchmark", "digest_md5", "label_mix_orders", "shift_documents_spatial", "heap_layout", "regions_example", "regions_orders",
     "regions_vectors_rotated", "regions_by_digest", "delta_tree", "delta_bitmap", "pack_offsets", "restore_each", "restore_bitmap",
-    "verify_lineage", "snapshot_diff_runs", "edges_race", "gdv_k3_road", "stream_append_final",
+    "verify_lineage", "snapshot_diff_runs", "edges_race", "gdv_k3_road", "stream_counters",
 ]
 
 
@@ -86,6 +87,9 @@ def test_random_lineages(spark):
     found = regions.regions(labelled).cache()
     got = [(r.stream_id, r.snap_id, r.kind, r.level, r.idx, r.src_snap, None if r.src_pos is None else r.src_pos >> r.level) for r in found.collect()]
     assert sorted(map(str, got)) == sorted(map(str, want))
+    deltas = packing.pack(labelled, chunks, found=found).cache()
+    read = packing.restore(deltas).select("stream_id", "snap_id", "pos", F.col("piece").cast("string"))
+    assert sorted(map(tuple, read.collect())) == sorted(r[:4] for r in rows)
     back = lineage.restore(found, lineage.payload(labelled, chunks), lineage.extents(labelled))
     assert sorted(map(tuple, back.collect())) == sorted(r[:4] for r in rows)
     again = lineage.restore_bitmap(labelled, chunks).select("stream_id", "snap_id", "pos", "content")
@@ -107,5 +111,9 @@ def test_orbits(spark):
 
 
 def test_guard():
-    with pytest.raises(ValueError):
-        columns.check_chunk_size(16)
+    for size in (0, 16, 31):
+        with pytest.raises(ValueError):
+            columns.check_chunk_size(size)
+    with pytest.warns(UserWarning):
+        columns.check_chunk_size(32)
+    columns.check_chunk_size(33)
