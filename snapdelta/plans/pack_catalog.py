@@ -155,7 +155,9 @@ def digest_rates(spark: SparkSession, sf_dir: str, algos: tuple[str, ...] = ("xx
     total = chunks.agg(F.sum("n_bytes")).first()[0] or 0
     rows = []
     for algo in algos:
-        seconds = timed(chunks.select(fc.digest(F.col("content"), algo)))
+        made = chunks.select(fc.digest(F.col("content"), algo))
+        timed(made)  # compiles, starts workers
+        seconds = timed(made)
         rows.append((algo, seconds, total / seconds / 1e6))
     return spark.createDataFrame(rows, "algo string, seconds double, mb_per_second double")
 
