@@ -39,7 +39,7 @@ from pyspark.sql.window import Window
 from snapdelta.llm.bitmaps import possible_rows
 from snapdelta.llm.components import connected_components
 from snapdelta.llm.names import carried, named, restored
-from snapdelta.llm.textscan import SPACED, grams, mix, portions, slabs, word_hashes, words
+from snapdelta.llm.textscan import SPACED, grams, mix, slabs, word_hashes, words
 from snapdelta.scratch import materialise
 from snapdelta.ship import arrow_map
 
@@ -121,7 +121,7 @@ def describe(docs: DataFrame, size: int, bands: int, rows: int) -> DataFrame:
     n = bands * rows
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in portions(batches):
+        for batch in batches:
             counts: list[int] = []
             digests: list[bytes | None] = []
             signs: list[bytes | None] = []
@@ -172,7 +172,7 @@ def verified(pairs: DataFrame, texts: DataFrame, size: int, percent: int) -> Dat
     """Pairs whose full sets have the similarity."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in portions(batches, 128):
+        for batch in batches:
             both = [[s for _, _, d, o in slabs(batch.column(c)) for s in shingle_sets(d, o, size)] for c in ("text_a", "text_b")]
             ok = []
             for x, y in zip(*both, strict=True):
@@ -228,7 +228,7 @@ def across_components(members: DataFrame, texts: DataFrame, size: int, percent:
                     a, b = zip(*links, strict=True)
                     yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
-        for batch in portions(batches):
+        for batch in batches:
             sets = (s for _, _, d, o in slabs(batch.column("text")) for s in shingle_sets(d, o, size))
             columns = (batch.column(c).to_pylist() for c in ("key", "rep", "comp"))
             for k, rep, comp, held in zip(*columns, sets, strict=True):
@@ -269,7 +269,8 @@ def unresolved(keys: DataFrame, comps: DataFrame, sizes: DataFrame, least: int)
 
 
 def fits_one_task() -> Column:
-    return (F.col("n") <= BLOCK) & ((F.col("mass") <= MASS) | (F.col("n") <= 2))
+    """Groups bounded in members and shingles; few members go to one task whatever their length, as splitting them only repeats their texts."""
+    return (F.col("n") <= BLOCK) & ((F.col("mass") <= MASS) | (F.col("n") <= 64))
 
 
 def deal(rest: DataFrame) -> tuple[DataFrame, DataFrame]:

@@ -73,13 +73,6 @@ def slabs(column: pa.Array, limit: int = SLAB) -> Iterator[tuple[int, int, np.nd
         lo = hi
 
 
-def portions(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.RecordBatch]:
-    """The batches in slices of a few rows, so that what is made of a batch is never held for all its rows at once."""
-    for batch in batches:
-        for at in range(0, batch.num_rows, rows):
-            yield batch.slice(at, rows)
-
-
 def words(data: np.ndarray, offsets: np.ndarray, member: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Starts and ends of the words, and for each row the index of its first word (one more at the end)."""
     inside = member[data]
