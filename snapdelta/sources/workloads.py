@@ -183,15 +183,15 @@ def pages_crawl(n: int = 4, size: int = 64) -> Workload:
     )
 
 
-def transcripts(n: int = 8, size: int = 64) -> Workload:
-    """Transcripts: one stream per conversation, one snapshot per turn; buffers only grow."""
+def transcripts(size: int = 64) -> Workload:
+    """Transcripts: one stream per conversation, one snapshot per turn it has, however many; buffers only grow."""
     return Workload(
         f"""SELECT concat('conv', CAST(conv_id AS STRING)) AS stream_id, snap_id, k AS pos, {{CUT {size}}} AS content,
             CAST(length({{CUT {size}}}) / 2 AS BIGINT) AS n_bytes FROM
-            (SELECT v.conv_id, c.snap_id, array_to_string_agg AS h FROM (SELECT conv_id, s.snap_id AS upto, {{JOINED}} AS array_to_string_agg
-            FROM {{conversations}} t CROSS JOIN (VALUES {numbers(n)}) s(snap_id) WHERE t.turn <= s.snap_id GROUP BY conv_id, s.snap_id
-            HAVING max(t.turn) = s.snap_id) v JOIN (VALUES {numbers(n)}) c(snap_id) ON c.snap_id = v.upto) x {{EXPLODE {{COUNT {size}}}}}""",
-        {"conversations": ("conversations", None)},
+            (SELECT t.conv_id, s.snap_id, {{JOINED}} AS h FROM {{conversations}} t JOIN {{turns}} s
+            ON s.conv_id = t.conv_id AND t.turn <= s.snap_id GROUP BY t.conv_id, s.snap_id) x {{EXPLODE {{COUNT {size}}}}}""",
+        {"conversations": ("conversations", None), "turns": ("conversations", None)},
+        {"turns": "conv_id; turn AS snap_id"},
     )
 
 

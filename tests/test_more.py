@@ -10,6 +10,7 @@ from snapdelta.operators import classify, graphs, relabel
 from snapdelta.operators.nearest import nearest
 from snapdelta.plans import graph_catalog, packing
 from snapdelta.sources.tiers import TieredSink
+from snapdelta.sources.workloads import transcripts
 from snapdelta.streaming import capture
 from tests import test_engine
 
@@ -108,3 +109,15 @@ def test_failed_write_is_raised(spark):
 def test_repeated_deliveries(spark):
     rows = {r.event_type: r.n_events for r in capture.deduplicated_counts(spark, SMALL).collect()}
     assert rows == {r.event_type: r["count"] for r in spark.read.parquet(f"{SMALL}/events.parquet").groupBy("event_type").count().collect()}
+
+
+def test_transcripts_of_many_turns(spark, tmp_path):
+    turns = [(1, t, "user", f"turn {t} " + "x" * 40) for t in range(12)] + [(2, t, "user", "é") for t in (0, 3)]
+    spark.createDataFrame(turns, "conv_id long, turn long, role string, text string").write.parquet(f"{tmp_path}/conversations.parquet")
+    got = transcripts().spark(spark, str(tmp_path)).collect()
+    built = {}
+    for r in sorted(got, key=lambda r: (r.stream_id, r.snap_id, r.pos)):
+        assert len(r.content) == 2 * r.n_bytes <= 128
+        built[r.stream_id, r.snap_id] = built.get((r.stream_id, r.snap_id), "") + r.content
+    want = {(f"conv{c}", t): "\n".join(x for k, u, _, x in turns if k == c and u <= t).encode().hex().upper() for c, t, _, _ in turns}
+    assert built == want
