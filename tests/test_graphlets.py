@@ -4,7 +4,7 @@ from itertools import combinations
 import numpy as np
 import pytest
 
-from snapdelta.operators import graphlets, graphs
+from snapdelta.operators import chunking, classify, graphlets, graphs, relabel
 
 
 def sets_of(n, edges, k):
@@ -53,3 +53,15 @@ def test_credits_over_blocks_and_classes(spark, monkeypatch):
         cells = lambda found: {tuple(r) for r in graphs.cells_of(found, n, 40).collect()}  # noqa: B023, E731
         assert cells(parts) == cells(graphs.credits(df, 5))
     assert not hasattr(graphs, "connected_sets")
+
+
+@pytest.mark.parametrize("n", [5, 10, 20])
+def test_changes_are_the_chunks_that_are_not_fixed(spark, n):
+    rng = random.Random(7)
+    edges = spark.createDataFrame(sorted({tuple(sorted(rng.sample(range(30), 2))) for _ in range(40)}), "src long, dst long")
+    edges = relabel.relabelled(edges)
+    v = relabel.vertices(edges).count()
+    whole = chunking.leaves(graphs.buffers(graphs.cells_of(graphs.credits(edges, 4), n, v), n, v, 64))
+    want = classify.mark_fixed(whole).filter("not fixed").select("stream_id", "snap_id", "pos", "digest", "n_bytes")
+    got = chunking.leaves(graphs.changes(graphs.credits(edges, 4, graphs.parts_of(20, v)), n, v, 64))
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
