@@ -5,6 +5,7 @@ import numpy as np
 import pytest
 
 from snapdelta.operators import chunking, classify, graphlets, graphs, relabel
+from snapdelta.operators.nearest import nearest
 
 
 def sets_of(n, edges, k):
@@ -65,3 +66,11 @@ def test_changes_are_the_chunks_that_are_not_fixed(spark, n):
     want = classify.mark_fixed(whole).filter("not fixed").select("stream_id", "snap_id", "pos", "digest", "n_bytes")
     got = chunking.leaves(graphs.changes(graphs.credits(edges, 4, graphs.parts_of(20, v)), n, v, 64))
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_blocks_of_vectors_do_not_pass_the_driver(spark):
+    rows = spark.range(30).selectExpr("id", "array(id * 1.0D, id * 2.0D) AS vec")
+    found = nearest(rows, rows, 1, metric="l1")
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "CartesianProduct" in plan and "BroadcastNestedLoopJoin" not in plan
+    assert all(r["query"] == r["id"] and r["distance"] == 0 for r in found.collect())
