@@ -3,6 +3,7 @@ import pyarrow as pa
 import pyarrow.parquet as pq
 import pytest
 
+from snapdelta.plans import registry
 from snapdelta.plans.catalog import WORK
 from tests.test_engine import rows_of
 
@@ -26,3 +27,8 @@ def against(df, sql, where):
 @pytest.mark.parametrize("work", ["vectors_negated", "vectors_rotated", "vectors_swapped"])
 def test_vectors_round_as_sql_does(spark, close_to_whole, work):
     against(WORK[work].spark(spark, close_to_whole), WORK[work].duck(), close_to_whole)
+
+
+@pytest.mark.parametrize("name", ["restore_vectors", "replay_reverse", "pack_compressed_restore", "fork_restore", "store_append_each"])
+def test_restored_vectors_agree_with_sql(spark, close_to_whole, name):
+    against(registry.QUERIES[name](spark, close_to_whole), registry.ORACLES[name], close_to_whole)
