@@ -68,6 +68,22 @@ def test_changes_are_the_chunks_that_are_not_fixed(spark, n):
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
 
 
+def test_series_are_made_in_one_pass(spark):
+    """Several series at once give what each gives alone, each place whole in snapshot 0."""
+    rng = random.Random(9)
+    edges = relabel.relabelled(spark.createDataFrame(sorted({tuple(sorted(rng.sample(range(30), 2))) for _ in range(40)}), "src long, dst long"))
+    v = relabel.vertices(edges).count()
+    found = graphs.credits(edges, 4, graphs.parts_of(20, v))
+    series = {"a": (5, 64), "b": (10, 32), "c": (10, 512)}
+    got = {tuple(r) for r in graphs.changes_of(found, series, v).collect()}
+    want = set()
+    for name, (n, size) in series.items():
+        whole = classify.mark_fixed(chunking.leaves(graphs.buffers(graphs.cells_of(found, n, v), n, v, size)))
+        moving = whole.filter("not fixed").select("snap_id", "pos")
+        want |= {(name, *r) for r in graphs.buffers(graphs.cells_of(found, n, v), n, v, size).join(moving, ["snap_id", "pos"]).select("snap_id", "pos", "content", "n_bytes").collect()}
+    assert got == want
+
+
 def test_blocks_of_vectors_do_not_pass_the_driver(spark):
     rows = spark.range(30).selectExpr("id", "array(id * 1.0D, id * 2.0D) AS vec")
     found = nearest(rows, rows, 1, metric="l1")
