@@ -6,6 +6,7 @@ import pytest
 
 from snapdelta.operators import chunking, classify, graphlets, graphs, relabel
 from snapdelta.operators.nearest import nearest
+from snapdelta.plans import packing
 
 
 def sets_of(n, edges, k):
@@ -84,6 +85,27 @@ def test_series_are_made_in_one_pass(spark):
     assert got == want
 
 
+def test_codec_sizes_without_packed_bytes(spark, monkeypatch):
+    """Sizes of compressed counts are those of the packed parts, which are not made; parts of zeros count as well."""
+    monkeypatch.setattr(packing, "PART_BYTES", 1024)
+    edges = relabel.relabelled(spark.createDataFrame([(0, 1), (1, 2), (2, 3), (5, 6), (6, 7), (30, 31), (31, 32), (0, 9)], "src long, dst long"))
+    v = relabel.vertices(edges).count()
+    found = graphs.credits(edges, 5)
+    chunks = graphs.buffers(graphs.cells_of(found, 5, v), 5, v, 512)
+    whole = packing.codec_sizes(packing.pack(chunks, chunks, "full", encode=packing.counter_bytes).filter("snap_id > 0"))
+    want = whole.groupBy("codec").agg({"bytes_full": "sum", "stored": "sum"}).select("codec", "sum(bytes_full)", "sum(stored)").collect()
+    told = found.selectExpr("5 AS n_snaps", f"CAST(floor(root * 5 / {v}) AS INT) AS snap_id", "vertex * 73 + orbit AS cell", "n")
+    got = packing.counter_codec_sizes(told, 73 * v, (5,))
+    assert sorted(map(tuple, got.select("codec", "full", "stored").collect())) == sorted(map(tuple, want))
+    assert {r[0] for r in got.select("n_snaps").collect()} == {5}
+
+
+def test_bytes_of_counts(spark):
+    rows = spark.createDataFrame([("", 16), ("0:7", 16), ("3:4294967295", 16), ("0:1,2:258", 12)], "content string, n_bytes long")
+    got = [bytes(r[0]).hex() for r in rows.select(packing.counter_bytes(rows.content, rows.n_bytes)).collect()]
+    assert got == ["00" * 16, "00000007" + "00" * 12, "00" * 12 + "ffffffff", "000000010000000000000102"]
+
+
 def test_blocks_of_vectors_do_not_pass_the_driver(spark):
     rows = spark.range(30).selectExpr("id", "array(id * 1.0D, id * 2.0D) AS vec")
     found = nearest(rows, rows, 1, metric="l1")
