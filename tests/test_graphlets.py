@@ -6,7 +6,7 @@ import pytest
 
 from snapdelta.operators import chunking, classify, graphlets, graphs, relabel
 from snapdelta.operators.nearest import nearest
-from snapdelta.plans import packing
+from snapdelta.plans import graph_catalog, packing
 
 
 def sets_of(n, edges, k):
@@ -112,3 +112,11 @@ def test_blocks_of_vectors_do_not_pass_the_driver(spark):
     plan = found._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" in plan and "BroadcastNestedLoopJoin" not in plan
     assert all(r["query"] == r["id"] and r["distance"] == 0 for r in found.collect())
+
+
+def test_five_vertex_counts_keep_no_parts(spark, monkeypatch):
+    """``gdv_k5`` adds its counts up at once: none is kept apart by the part of a series."""
+    asked = []
+    monkeypatch.setattr(graph_catalog, "enumerated", lambda *a, **k: asked.append(a))
+    graph_catalog.QUERIES["gdv_k5_part"](spark, "/root/testdata/sf0.001")
+    assert not asked
