@@ -5,7 +5,7 @@ import random
 import pytest
 
 from snapdelta.operators import classify, graphs, regions, relabel
-from snapdelta.plans import graph_catalog
+from snapdelta.plans import graph_catalog, packing
 
 
 def small(spark, n=30, m=40, seed=9):
@@ -65,3 +65,21 @@ def test_sweeps_make_no_contents(spark, monkeypatch):
     for module, name in ((graphs, "changes_of"), (regions, "regions")):
         monkeypatch.setattr(module, name, lambda *a, **k: pytest.fail("made by rows"))
     assert len(graph_catalog.gdv_sweep(spark, "/root/testdata/sf0.001", "part", n=5, sizes=(32, 64), k=4).collect()) == 8
+
+
+def test_moments_that_series_share_are_compressed_once(spark, tmp_path, monkeypatch):
+    """Series of 2 and 4 snapshots: the former's second moment is the latter's last; sizes are those of each series alone."""
+    told = spark.createDataFrame([(m, k * m // 4, k, 5 + k) for m in (2, 4) for k in range(4)], "n_snaps int, snap_id int, cell long, n long").coalesce(1)
+    alone = {tuple(r) for m in (2, 4) for r in packing.counter_codec_sizes(told.filter(f"n_snaps = {m}"), 8, (m,)).collect()}
+    press, log = packing._press, str(tmp_path / "pressed")
+
+    def logged(codec, data):
+        with open(log, "a") as out:
+            out.write(codec + "\n")
+        return press(codec, data)
+
+    monkeypatch.setattr(packing, "_press", logged)
+    codec = packing.CODECS[0]
+    got = packing.counter_codec_sizes(told, 8, (2, 4), (codec,)).collect()
+    assert {tuple(r) for r in got} == {r for r in alone if r[1] == codec}
+    assert len(open(log).read().split()) == 3
