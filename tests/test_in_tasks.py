@@ -4,7 +4,7 @@ import random
 
 import pytest
 
-from snapdelta.operators import classify, graphs, regions, relabel
+from snapdelta.operators import chunking, classify, graphs, regions, relabel
 from snapdelta.plans import graph_catalog, packing
 
 
@@ -83,3 +83,32 @@ def test_moments_that_series_share_are_compressed_once(spark, tmp_path, monkeypa
     got = packing.counter_codec_sizes(told, 8, (2, 4), (codec,)).collect()
     assert {tuple(r) for r in got} == {r for r in alone if r[1] == codec}
     assert len(open(log).read().split()) == 3
+
+
+@pytest.mark.parametrize("size", [64, 12])
+def test_counter_chunks_hold_the_bytes_of_buffers(spark, monkeypatch, size):
+    """The bytes that ``packing.counter_bytes`` makes of ``buffers``, chunk by chunk, the short last one included."""
+    monkeypatch.setattr(graphs, "HELD_VERTICES", 8)
+    edges = small(spark)
+    v = relabel.vertices(edges).count()
+    found = graphs.credits(edges, 4, graphs.parts_of(20, v))
+    rows = graphs.buffers(graphs.cells_of(found, 5, v), 5, v, size)
+    want = rows.select("stream_id", "snap_id", "pos", packing.counter_bytes(rows.content, rows.n_bytes), "n_bytes").collect()
+    got = graphs.counter_chunks(found, 5, v, size)
+    assert {len(r.content) for r in got.collect()} == {size}
+    assert sorted(map(tuple, got.select("stream_id", "snap_id", "pos", graphs.counter_piece(got.content, got.n_bytes), "n_bytes").collect())) == sorted(map(tuple, want))
+
+
+def test_throughput_takes_bytes_as_they_are(spark, monkeypatch):
+    """No bytes are spelled from text while the clock runs, and what is stored is what text would store."""
+    found, v = graph_catalog.enumerated(spark, "/root/testdata/sf0.001", "part", 3)
+    rows = [graphs.counter_chunks(found, 5, v, 64), graphs.buffers(graphs.cells_of(found, 5, v), 5, v, 64).drop("chunk_size")]
+    ways = [graphs.counter_piece, packing.counter_bytes]
+    label = lambda c: classify.classify(chunking.leaves(c))
+    first, second = ([tuple(r)[:3] for r in packing.throughput(label, c, ("full", "tree"), w).collect()] for c, w in zip(rows, ways, strict=True))
+    assert first == second
+    asked = []
+    monkeypatch.setattr(graph_catalog, "enumerated", lambda *a: (found, v))
+    monkeypatch.setattr(packing, "throughput", lambda labelled, chunks, methods, encode: asked.append((dict(chunks.dtypes)["content"], encode)))
+    graph_catalog.gdv_throughput(spark, "/root/testdata/sf0.001", "part", n=5)
+    assert asked == [("binary", graphs.counter_piece)]
